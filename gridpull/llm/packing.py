@@ -115,8 +115,8 @@ class Packer:
         """(step group, pieces) of every window that can be filled; what is left waits."""
         for tier in self.tiers:
             floor = tier // 2 if tier != self.tiers[-1] else 0
-            while self.there >> (floor + 1):
-                pieces = [self._take(self.there.bit_length() - 1)]
+            while (own := self.there & ((1 << (tier + 1)) - 1)) >> (floor + 1):
+                pieces = [self._take(own.bit_length() - 1)]
                 gap = tier - pieces[0][2]
                 while gap:
                     fits = (self.there & ((1 << (gap + 1)) - 1)).bit_length() - 1

@@ -7,10 +7,18 @@ from collections.abc import Callable
 from gridpull import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from gridpull.llm import bpe, exact_dedup, packing, quality_rules
+from gridpull.llm import bpe, exact_dedup, packing, quality_lm, quality_rules, toxicity
 from gridpull.sources.tables import table
 
 
+def op1_quality_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_lm.classified(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.scored(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.copies(table(spark, sf_dir, "documents")).drop("rid")
 
@@ -68,6 +76,8 @@ FROM x
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_quality_lm": op1_quality_lm,
+        "op2_toxicity": op2_toxicity,
         "op4_exact_dedup": op4_exact_dedup,
         "op5_packing": op5_packing,
         "op9_quality_rules": op9_quality_rules,
