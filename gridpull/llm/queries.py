@@ -7,7 +7,7 @@ from collections.abc import Callable
 from gridpull import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from gridpull.llm import bpe, exact_dedup, packing, quality_lm, quality_rules, toxicity
+from gridpull.llm import bpe, exact_dedup, near_dedup, packing, quality_lm, quality_rules, sharding, toxicity, warc
 from gridpull.sources.tables import table
 
 
@@ -19,6 +19,10 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scored(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.classes(table(spark, sf_dir, "documents")).drop("rid")
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.copies(table(spark, sf_dir, "documents")).drop("rid")
 
@@ -27,6 +31,14 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.sharded(table(spark, sf_dir, "documents"))
+
+
+def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archived(table(spark, sf_dir, "pages"))
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.verdicts(table(spark, sf_dir, "documents")).drop("rejected_by")
 
@@ -78,8 +90,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_lm": op1_quality_lm,
         "op2_toxicity": op2_toxicity,
+        "op3_near_dedup": op3_near_dedup,
         "op4_exact_dedup": op4_exact_dedup,
         "op5_packing": op5_packing,
+        "op7_sharding": op7_sharding,
+        "op8_warc": op8_warc,
         "op9_quality_rules": op9_quality_rules,
         "op10_bpe": op10_bpe,
     }
