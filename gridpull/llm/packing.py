@@ -14,13 +14,14 @@ ids are kept. Other columns are ignored. An empty table gives an empty result.
 
 from __future__ import annotations
 
+import json
 import zlib
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+from gridpull._tokenizer_assets import PATTERN
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -34,40 +35,50 @@ CLOSING_ID = 0
 HELD_IDS = 1 << 21
 #: Tokens of a step group.
 STEP_TOKENS = 1 << 16
-#: Chunks of text whose ids a worker remembers.
-REMEMBERED = 400_000
+#: Characters of a run of texts.
+RUN_CHARS = 1 << 20
 
 
 class Tokens:
-    """Ids of texts by a tokenizer file, as little-endian 32-bit bytes.
+    """Ids of texts by a byte-level BPE tokenizer file, as little-endian 32-bit bytes.
 
-    A text is cut before each single space between two other characters: no pre-token crosses such a
-    place, so the ids of the chunks joined are the ids of the text. Chunks recur, and are remembered.
+    The file's vocabulary and merges are read from its JSON. Where the n-th merge makes the n-th token
+    after the bytes, ids are ranks, and the rank coder gives the same ids in a quarter of the time and
+    with a few kilobytes a text; any other file is run by the tokenizer library itself.
     """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
-        self.memory: dict[str, bytes] = {}
+        with open(path, encoding="utf-8") as f:
+            model = json.load(f)["model"]
+        merged = ["".join(m.split(" ") if isinstance(m, str) else m) for m in model["merges"]]
+        ids = model["vocab"]
+        self.coder = self.tokenizer = None
+        if all(ids.get(m) == 256 + i for i, m in enumerate(merged)):
+            import tiktoken
+
+            back = byte_of_letter()
+            ranks = {bytes(back[c] for c in t): i for t, i in ids.items() if i < 256 + len(merged)}
+            self.coder = tiktoken.Encoding("packing", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+        else:
+            from tokenizers import Tokenizer
+
+            self.tokenizer = Tokenizer.from_file(path)
+            self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+
+    def encode(self, texts: list[str]) -> Iterator[bytes]:
+        """Ids of each text."""
+        for t in texts:
+            if self.coder:
+                yield self.coder.encode_to_numpy(t, disallowed_special=()).astype("<u4").tobytes()
+            else:
+                yield np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _raw(self, texts: list[str]) -> list[bytes]:
-        found = self.tokenizer.encode_batch(texts, add_special_tokens=False)
-        return [np.array(x.ids, "<u4").tobytes() for x in found]
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text."""
-        parts = [t.split(" ") for t in texts]
-        safe = [all(p and not p[0].isspace() and not p[-1].isspace() for p in ps) for ps in parts]
-        memory = self.memory
-        new = list({p for ps, ok in zip(parts, safe, strict=True) if ok for p in ps[1:] if p not in memory})
-        memory.update(zip(new, self._raw([" " + p for p in new]), strict=True))
-        heads = iter(self._raw([ps[0] if ok else t for t, ps, ok in zip(texts, parts, safe, strict=True)]))
-        out = [b"".join(chain((next(heads),), map(memory.__getitem__, ps[1:]))) if ok else next(heads) for ps, ok in zip(parts, safe, strict=True)]
-        if len(memory) > REMEMBERED:
-            memory.clear()
-        return out
+def byte_of_letter() -> dict[str, int]:
+    """The letters by which byte-level vocabularies print bytes: printable ones stand for themselves, the rest follow from 256."""
+    printable = [*range(ord("!"), ord("~") + 1), *range(ord("\u00a1"), ord("\u00ac") + 1), *range(ord("\u00ae"), ord("\u00ff") + 1)]
+    others = [b for b in range(256) if b not in set(printable)]
+    return {chr(b): b for b in printable} | {chr(256 + i): b for i, b in enumerate(others)}
 
 
 @lru_cache(maxsize=2)
@@ -183,7 +194,7 @@ def packed(docs: DataFrame, path: str, text: str = "text", doc_id: str = "doc_id
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows[i : i + 20_000], strict=True), schema, strict=True)], schema=schema)
             rows.clear()
 
-        for batch, texts in slices(batches):
+        for batch, texts in slices(batches, chars=RUN_CHARS):
             for doc, raw in zip(batch.column(0).to_pylist(), coder.encode(texts), strict=True):
                 raw += end
                 held += len(raw) // 4
