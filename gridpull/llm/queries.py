@@ -7,7 +7,7 @@ from collections.abc import Callable
 from gridpull import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from gridpull.llm import bpe, exact_dedup, near_dedup, packing, quality_lm, quality_rules, sharding, toxicity, warc
+from gridpull.llm import bpe, exact_dedup, line_dedup, near_dedup, packing, quality_lm, quality_rules, sharding, toxicity, warc
 from gridpull.sources.tables import table
 
 
@@ -31,6 +31,10 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.removals(table(spark, sf_dir, "documents"))
+
+
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.sharded(table(spark, sf_dir, "documents"))
 
@@ -60,6 +64,25 @@ r AS (
 SELECT doc_id, keep_id, CAST(group_size AS BIGINT) AS group_size, doc_id = keep_id AS kept, digest AS text_sha256 FROM r
 """
 
+OP6_SQL = r"""
+WITH l AS (SELECT doc_id, u.i - 1 AS line_no, u.line AS line
+           FROM (SELECT doc_id, unnest(list_transform(string_split(coalesce(text, ''), chr(10)), lambda x, i: {'i': i, 'line': x})) AS u FROM documents)),
+t AS (SELECT doc_id, line_no, list_sort(list_distinct(list_filter(regexp_split_to_array(lower(line), '[\x20\x09-\x0D]+'), lambda x: x <> ''))) AS ws FROM l),
+s AS (SELECT ws, len(ws) AS n, min({'d': doc_id, 'l': line_no}) AS f FROM t WHERE len(ws) >= 5 GROUP BY ws),
+df AS (SELECT w, count(*) AS c FROM (SELECT unnest(ws) AS w FROM s) GROUP BY w),
+p AS (SELECT f, n, ws, w FROM (SELECT f, n, ws, s1.w, row_number() OVER (PARTITION BY f ORDER BY c, s1.w) AS r
+        FROM (SELECT f, n, ws, unnest(ws) AS w FROM s) s1 JOIN df ON df.w = s1.w)
+      WHERE r <= n - ceil(n * 4 / 5.0) + 1),
+c AS (SELECT DISTINCT a.f AS fa, b.f AS fb, a.ws AS wa, b.ws AS wb FROM p a JOIN p b ON a.w = b.w AND a.f < b.f
+      AND 5 * least(a.n, b.n) >= 4 * greatest(a.n, b.n)),
+g AS (SELECT DISTINCT fb FROM c WHERE 9 * len(list_intersect(wa, wb)) >= 4 * (len(wa) + len(wb))),
+r AS (SELECT t.doc_id, t.line_no, s.f IS NOT NULL AND ({'d': t.doc_id, 'l': t.line_no} <> s.f OR g.fb IS NOT NULL) AS removed
+      FROM t LEFT JOIN s ON s.ws = t.ws LEFT JOIN g ON g.fb = s.f)
+SELECT doc_id, count(*) AS n_lines, CAST(count(*) FILTER (WHERE removed) AS BIGINT) AS n_removed,
+       coalesce(string_agg(CAST(line_no AS VARCHAR), ',' ORDER BY line_no) FILTER (WHERE removed), '') AS removed_lines
+FROM r GROUP BY doc_id
+"""
+
 OP9_SQL = r"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
 w AS (SELECT doc_id, t, list_filter(regexp_split_to_array(t, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws,
@@ -93,6 +116,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_near_dedup": op3_near_dedup,
         "op4_exact_dedup": op4_exact_dedup,
         "op5_packing": op5_packing,
+        "op6_line_dedup": op6_line_dedup,
         "op7_sharding": op7_sharding,
         "op8_warc": op8_warc,
         "op9_quality_rules": op9_quality_rules,
@@ -101,4 +125,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_exact_dedup": OP4_SQL, "op9_quality_rules": OP9_SQL}
+    return {"op4_exact_dedup": OP4_SQL, "op6_line_dedup": OP6_SQL, "op9_quality_rules": OP9_SQL}
