@@ -27,6 +27,11 @@ def slices(batches: Iterable[pa.RecordBatch], text: str = "text", chars: int = S
             yield batch.slice(start), [x or "" for x in texts[start:]]
 
 
-def row_ids(docs: DataFrame, *columns: str, name: str = "rid") -> DataFrame:
-    """The named columns and a row number that tells repeated rows apart."""
-    return docs.select(*columns, F.monotonically_increasing_id().alias(name))
+#: Most ids (8 bytes each) that are broadcast to pick rows; beyond it rows and ids are joined by shuffle.
+BROADCAST_IDS = 4_000_000
+
+
+def picked(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
+    """The rows whose ``key`` is among ``ids`` (a written table). Wide rows stay where they are while the ids are few."""
+    few = ids.count() <= BROADCAST_IDS
+    return rows.join(F.broadcast(ids) if few else ids, key, "left_semi")

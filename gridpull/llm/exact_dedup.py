@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gridpull.llm.common import picked
 from gridpull.sources.ship import ship
 from gridpull.sources.workspace import materialise
 
@@ -217,5 +218,5 @@ def drop_copies(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") ->
     numbered = materialise(docs.select(F.struct("*").alias("row"), F.monotonically_increasing_id().alias("row_no")), "numbered")
     plain = numbered.select(F.col("row")[doc_id].alias("doc_id"), F.col("row")[text].alias("text"), "row_no")
     table = digests(plain, row_no="row_no")
-    kept = indexed(table).select(F.col("rid").alias("row_no"))
-    return numbered.join(kept, "row_no", "left_semi").select("row.*")
+    kept = materialise(indexed(table).select(F.col("rid").alias("row_no")), "kept_rows")
+    return picked(numbered, kept, "row_no").select("row.*")

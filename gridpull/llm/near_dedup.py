@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridpull.llm.common import slices
+from gridpull.llm.common import picked, slices
 from gridpull.operators.graph import components
 from gridpull.sources.ship import ship
 from gridpull.sources.workspace import materialise
@@ -41,8 +41,6 @@ ESTIMATE = SIMILARITY - 4 * (SIMILARITY * (1 - SIMILARITY) / REGISTERS) ** 0.5
 #: Bytes of text in one side of a block of a bucket.
 BLOCK_BYTES = 8 << 20
 BLOCK_ROWS = 1500
-#: Most candidate nodes that are broadcast (8 bytes each) to pick their texts; beyond it they are joined.
-BROADCAST_NODES = 4_000_000
 #: Texts that a partition remembers to have sketched.
 REMEMBERED = 500_000
 
@@ -214,16 +212,17 @@ def _across(table: pa.Table) -> pa.Table:
     return pa.table({"src": pa.array([x[0] for x in links], pa.int64()), "dst": pa.array([x[1] for x in links], pa.int64())})
 
 
-def links(nodes: DataFrame) -> DataFrame:
-    """src, dst: links that connect every class of nodes (node, bands, registers, text)."""
+def links(nodes: DataFrame, sketches: DataFrame) -> DataFrame:
+    """src, dst: links that connect every class of nodes (node, bands); registers and texts are in the sketches, by rid.
+
+    Texts are moved only for nodes that share a bucket with another.
+    """
     buckets = nodes.select(F.explode("bands").alias("key"), "node")
     heads = buckets.groupBy("key").agg(F.min("node").alias("head"), F.count("*").alias("n")).where("n > 1")
     heads = materialise(heads, "heads")
     members = materialise(buckets.join(heads, "key"), "members")
     candidates = materialise(members.select("node").distinct(), "candidates")
-    few = candidates.count() <= BROADCAST_NODES
-    texts = nodes.select("node", "registers", "text").join(F.broadcast(candidates) if few else candidates, "node", "left_semi")
-    texts = materialise(texts, "candidate_texts")
+    texts = materialise(picked(sketches.select(F.col("rid").alias("node"), "registers", "text"), candidates, "node"), "candidate_texts")
     star = members.where("node <> head").select("head", "node").distinct()
     pairs = star.join(texts.select("node", F.col("text").alias("t")), "node").join(texts.select(F.col("node").alias("head"), F.col("text").alias("s")), "head")
     first = materialise(pairs.select("head", "node", "s", "t").mapInArrow(_verify, "src long, dst long"), "star_links")
@@ -247,11 +246,10 @@ def classes(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Data
     ship(docs.sparkSession)
     narrow = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("rid"), F.col(text).alias("text"))
     sketches = materialise(narrow.mapInArrow(_sketch, "doc_id long, rid long, print binary, registers binary, bands array<long>, text string"), "sketches")
-    folded = sketches.groupBy("print").agg(F.min(F.when(F.col("text").isNotNull(), F.col("rid"))).alias("node"))
+    folded = sketches.groupBy("print").agg(F.min(F.when(F.col("bands").isNotNull(), F.col("rid"))).alias("node"))
     folded = materialise(folded, "folded")
-    nodes = sketches.where("text IS NOT NULL").select(F.col("rid").alias("node"), "bands", "registers", "text").join(folded.select("node"), "node", "left_semi")
-    nodes = materialise(nodes, "nodes")
-    found = components(links(nodes))
+    nodes = sketches.where("bands IS NOT NULL").select(F.col("rid").alias("node"), "bands").join(folded.select("node"), "node", "left_semi")
+    found = components(links(materialise(nodes, "nodes"), sketches))
     classed = folded.join(found, "node", "left").select("print", F.coalesce("component", "node").alias("class"))
     rows = materialise(sketches.select("doc_id", "rid", "print").join(classed, "print").select("doc_id", "rid", "class"), "classed")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rid"))
@@ -267,4 +265,4 @@ def drop_near(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Da
     ids = numbered.select("row_no", F.col("row")[doc_id].alias("own_id"))
     rows = materialise(found.join(ids, "row_no"), "class_rows")
     keep = rows.groupBy("class_id").agg(F.min(F.struct(F.col("own_id").isNull().alias("none"), "own_id", "row_no")).alias("head")).select(F.col("head.row_no").alias("row_no"))
-    return numbered.join(materialise(keep, "kept_rows"), "row_no", "left_semi").select("row.*")
+    return picked(numbered, materialise(keep, "kept_rows"), "row_no").select("row.*")
