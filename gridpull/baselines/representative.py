@@ -88,7 +88,7 @@ def fit(p: PointSet, k: int, alpha: float, r: int, sample: int = SAMPLE) -> Data
         return pd.concat([out, pd.DataFrame([(-1, *x) for x in rows], columns=["pid", "cluster", *xs])])
 
     schema = "pid long, cluster long, " + ", ".join(f"{x} double" for x in xs)
-    found = chosen.select("pid", *(F.col(x).cast("double").alias(x) for x in xs)).groupBy(F.lit(0)).applyInPandas(group, schema)
+    found = chosen.select("pid", *(F.col(x).cast("double").alias(x) for x in xs)).groupBy().applyInPandas(group, schema)
     if few:
         return found.where("pid >= 0").select("pid", "cluster", F.lit(False).alias("sampled"))
     rows = found.where("pid < 0").collect()  # k * r representatives

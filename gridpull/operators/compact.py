@@ -154,7 +154,7 @@ def delaunay_edges(p: PointSet) -> DataFrame:
         rows = [(int(pid[a]), int(pid[b]), float(((x[a] - x[b]) ** 2).sum() ** 0.5)) for a, b in sorted(triangulate(x))]
         return pd.DataFrame(rows, columns=["src", "dst", "w"])
 
-    return p.df.groupBy(F.lit(0)).applyInPandas(build, "src long, dst long, w double")
+    return p.df.groupBy().applyInPandas(build, "src long, dst long, w double")
 
 
 def nodes_after(comps: DataFrame, d: int, merge_twins: bool = False) -> DataFrame:

@@ -18,14 +18,17 @@ BROADCAST_CELLS = 500_000
 
 def key_base(p: PointSet, side: float) -> int:
     """Base of the packed cell number: cells a dimension and room for moved points."""
-    return int(p.one / side) + 16
+    return int(p.one / side) + 8
 
 
 def dense_union(p: PointSet, side: float, rule: Rule | None = None, offset: float = 0.5, grids: int = 2) -> DataFrame:
     """Dense cells of both grids with a packed number: grid, g0.., n, s0.., cell_key."""
     c = grid.both_cells(p, side, offset)
-    c = c if grids == 2 else c.where("grid = 0")
-    return grid.dense(c, rule).withColumn("cell_key", grid.packed(p.d, key_base(p, side), F.col("grid")))
+    c = grid.dense(c if grids == 2 else c.where("grid = 0"), rule)
+    if grid.fits(p.d, key_base(p, side)):
+        return c.withColumn("cell_key", grid.packed(p.d, key_base(p, side), F.col("grid")))
+    listed = materialise(c.orderBy("grid", *keys(p.d)), "dense_cells")  # too many dimensions for one number: cells are numbered in order
+    return materialise(listed.withColumn("cell_key", F.monotonically_increasing_id()), "dense_keys")
 
 
 def edges(dense: DataFrame, d: int, kind: str = "cross", strategy: str = "auto") -> DataFrame:

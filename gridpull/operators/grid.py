@@ -196,9 +196,14 @@ def separable_sums(c: DataFrame, d: int) -> DataFrame:
     return now
 
 
+def fits(d: int, base: int) -> bool:
+    """Whether a cell of so many dimensions packs into 63 bits."""
+    return 2 * base**d < 1 << 63
+
+
 def packed(d: int, base: int, grid: Column | None = None) -> Column:
     """One BIGINT for a cell of indices in (-4, base - 4); exact, for base^d * 2 below 2^63."""
-    if 2 * base**d >= 1 << 63:
+    if not fits(d, base):
         raise ValueError("cell index does not fit 63 bits")
     out = grid.cast("long") if grid is not None else F.lit(0).cast("long")
     for k in keys(d):

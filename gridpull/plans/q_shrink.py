@@ -93,7 +93,7 @@ _extent("extent_trace_disc", X.DISC)
 
 def _components(name, fixture, side, kind, pulled=0):
     d = fixture.d
-    base = 1_000_000 // side + 16
+    base = 1_000_000 // side + 8
     source = f"p{pulled}"
     sql = f"WITH RECURSIVE {S.shrunk(fixture.sql(), d, side, pulled)}, {S.dense_union(source, d, side, base)}, {S.edges(d, kind)}, {S.components()} SELECT grid, {', '.join(f'g{i}' for i in range(d))}, n, cell_key, component FROM u JOIN comp USING (cell_key)"
     cols = ["grid", *grid.keys(d), "n", "cell_key", "component"]
@@ -114,7 +114,7 @@ def components_star(spark, sf):
 
 
 def _labelled(fixture, side, k):
-    base = 1_000_000 // side + 16
+    base = 1_000_000 // side + 8
     return f"WITH RECURSIVE {S.shrunk(fixture.sql(), fixture.d, side, k)}, {S.dense_union(f'p{k}', fixture.d, side, base)}, {S.edges(fixture.d, 'cross')}, {S.components()}, lb AS ({S.labels(f'p{k}', fixture.d, side)}) "
 
 
