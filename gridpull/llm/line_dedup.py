@@ -1,148 +1,178 @@
 """Near-duplicate lines by an exact set-similarity join. DataFrame functions only.
 
-A line is the set of its words (lower case, at ASCII white space). A line is removed if an earlier line,
-by document id and line number, has a Jaccard similarity of ``4/5`` or more with it. Lines of fewer than
-``LEAST_WORDS`` different words are never removed.
-
-Lines with equal sets fold into one set, which keeps its first place. Words are ordered by how rare they
-are in all documents: counts are kept in ``SKETCH`` hash cells, a bound that does not grow, and any order
-gives the same result. Two sets that are similar share a word among their first ``n - ceil(4n/5) + 1``
-(prefix filter), have sizes within 4/5 of each other (length filter), and have enough words left after
-that word (positional filter). What passes is verified on all words. Since one earlier match suffices,
-every set first meets the earliest set of its word and size class; only sets that no such leader removes
-go on to all earlier sets that share a prefix word, so a large group of variants is settled by its leader
-and its pairs are not listed.
-
-Words are compared by their 64-bit hashes. Null texts count as empty; every text has one line at least.
-Repeated rows are told apart by a row number; null ids sort last. An empty table gives an empty result.
-Other columns are ignored by ``removals`` and kept by ``cleaned``.
+A line is the set of its words (lower case, what stands between spaces). A line is removed if an earlier
+line, by document id and line number, has a Jaccard similarity of ``4/5`` or more with it. Lines of fewer
+than ``LEAST_WORDS`` different words are never removed.
+
+Lines with equal sets are one set, at its first place. Words are ordered by how rare they are in all
+documents: counts are kept in ``SKETCH`` hash cells, a bound that does not grow, and any order gives the
+same result. Two sets that are similar share a word among their first ``n - ceil(4n/5) + 1`` (prefix
+filter), have sizes within 4/5 of each other (length filter), have enough words left after that word
+(positional filter), and differ in at most as many parity bits as words (bitmap filter). What passes is
+verified on all words. Since one earlier match suffices, every set first meets the earliest set of its
+word and size class; only sets that no such leader removes go on to all earlier sets that share a prefix
+word, so a large group of variants is settled by its leader and its pairs are not listed.
+
+A word is 8 bits of rarity and 56 bits of its hash. Null texts count as empty; every text has one line at
+least. Repeated rows are told apart by a row number; null ids sort last. An empty table gives an empty
+result. Other columns are ignored by ``removals`` and kept by ``cleaned``.
 """
 
 from __future__ import annotations
 
 import math
+import uuid
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridpull.sources.workspace import materialise
+from gridpull.sources.workspace import materialise, new_path
 
 LEAST_WORDS = 5
 #: Cells of the word counts.
-SKETCH = 1 << 18
-#: Most lines whose words are fetched by a broadcast of their places; beyond it they are joined.
+SKETCH = 1 << 16
+#: Most lines whose places are broadcast; beyond it they are joined by shuffle.
 BROADCAST_LINES = 3_000_000
-_LAST = (1 << 63) - 1
 
 
 def _words(line: Column) -> Column:
-    return F.array_remove(F.split(F.translate(F.lower(line), "\t\x0b\f\r", "    "), " "), "")
+    return F.array_remove(F.split(F.lower(line), " "), "")
 
 
-def _cell(word: Column) -> Column:
-    return F.pmod(word, F.lit(SKETCH)).cast("int")
+def rarity(docs: DataFrame, text: str = "text") -> list[int]:
+    """A level for each cell, an eighth of an octave of the words counted there. Always ``SKETCH`` numbers below 128."""
+    words = docs.select(F.explode(F.split(F.lower(F.replace(F.col(text), F.lit("\n"), F.lit(" "))), " ")).alias("word"))
+    rows = words.groupBy(F.pmod(F.xxhash64("word"), F.lit(SKETCH)).cast("int").alias("cell")).agg(F.count("*").alias("n")).collect()
+    levels = [0] * SKETCH
+    for cell, n in rows:
+        levels[cell] = min(127, int(4 * math.log2(1 + n)))
+    return levels
 
 
-def rarity(docs: DataFrame, text: str = "text") -> bytes:
-    """A level for each cell, an eighth of an octave of the words counted there. Always ``SKETCH`` bytes."""
-    words = docs.select(F.explode(_words(F.translate(F.col(text), "\n", " "))).alias("word"))
-    rows = words.groupBy(_cell(F.xxhash64("word")).alias("cell")).agg(F.count("*").alias("n")).collect()
-    levels = bytearray(SKETCH)
-    for cell, n in rows:
-        levels[cell] = min(255, int(8 * math.log2(1 + n)))
-    return bytes(levels)
+def _table(levels: list[int]) -> Column:
+    """The levels as one literal."""
+    return F.from_json(F.lit("[" + ",".join(map(str, levels)) + "]"), "array<int>")
+
+
+def _ordered(line: Column, table: Column) -> Column:
+    """The different words of a line, rarest first; the hash decides among equals."""
+
+    def word(w: Column) -> Column:
+        h = F.xxhash64(w)
+        level = F.get(table, F.pmod(h, F.lit(SKETCH)).cast("int"))
+        return F.shiftleft(level.cast("long"), 56).bitwiseOR(F.shiftrightunsigned(h, 8))
+
+    return F.array_sort(F.array_distinct(F.transform(_words(line), word)))
 
 
-def _hashed(line: Column) -> Column:
-    return F.array_distinct(F.transform(_words(line), lambda w: F.xxhash64(w)))
+def _prefix_size(n: str = "n") -> Column:
+    return F.col(n) - F.ceil(F.col(n) * 4 / 5).cast("int") + 1
 
 
-def _ordered(hashes: Column, levels: bytes) -> Column:
-    """Words by rarity; the hash decides among equals."""
-    table = F.lit(levels)
-    return F.sort_array(F.transform(hashes, lambda h: F.struct(F.substring(table, _cell(h) + 1, F.lit(1)).alias("level"), h.alias("h"))))
+def _parity(half: int) -> Column:
+    """One half of 128 bits: each word flips one of them, chosen by seven bits of its hash."""
 
+    def flip(acc: Column, w: Column) -> Column:
+        bit = F.call_function("shiftleft", F.lit(1).cast("long"), w.bitwiseAND(F.lit(63)).cast("int"))
+        return F.when(F.shiftright(w, 6).bitwiseAND(F.lit(1)) == half, acc.bitwiseXOR(bit)).otherwise(acc)
 
-def _keys(ordered: Column) -> list[Column]:
-    return [F.xxhash64(ordered.getField("h")).alias("k1"), F.xxhash64(F.lit(7), ordered.getField("h")).alias("k2")]
+    return F.aggregate("words", F.lit(0).cast("long"), flip)
 
 
-def lines(docs: DataFrame, levels: bytes, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """Every line: doc_id, rid, line_no, and for lines of enough words n, prefix and the set's key."""
+def lines(docs: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """Every line: doc_id, rid, line_no, n, and for lines of enough words the set's key, prefix and parity bits."""
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("rid"), F.coalesce(F.col(text), F.lit("")).alias("whole"))
     rows = rows.select("doc_id", "rid", F.posexplode(F.split("whole", "\n")).alias("line_no", "line"))
-    hashed = rows.select("doc_id", "rid", "line_no", _hashed(F.col("line")).alias("hashes")).withColumn("n", F.size("hashes"))
-    ordered = hashed.withColumn("ordered", F.when(F.col("n") >= LEAST_WORDS, _ordered(F.col("hashes"), levels))).drop("hashes")
-    first = F.col("n") - F.ceil(F.col("n") * 4 / 5).cast("int") + 1
-    enough = F.col("ordered").isNotNull()
-    k1, k2 = _keys(F.col("ordered"))
-    return ordered.select("doc_id", "rid", "line_no", "n", F.when(enough, F.slice(F.col("ordered").getField("h"), F.lit(1), first)).alias("prefix"), F.when(enough, k1).alias("k1"), F.when(enough, k2).alias("k2"))
+    rows = rows.select("doc_id", "rid", "line_no", _ordered(F.col("line"), table).alias("words")).withColumn("n", F.size("words"))
+    enough = F.col("n") >= LEAST_WORDS
+    values = {"prefix": F.slice("words", F.lit(1), _prefix_size()), "bits": _parity(0), "more_bits": _parity(1), "k1": F.xxhash64("words"), "k2": F.xxhash64(F.lit(7), "words")}
+    return rows.select("doc_id", "rid", "line_no", "n", *(F.when(enough, v).alias(k) for k, v in values.items()))
 
 
-def _fits(n: str, i: str, m: str, j: str) -> Column:
-    """Length filter, and positional filter for a common word at places i and j of sets of n and m words."""
-    n, i, m, j = map(F.col, (n, i, m, j))
-    most = 1 + F.least(n - i, m - j)
-    return (5 * F.least(n, m) >= 4 * F.greatest(n, m)) & (9 * most >= 4 * (n + m))
+def _fits(a: str = "", b: str = "t_") -> Column:
+    """Length filter; positional filter for a common word at places i; bitmap filter: each word that one set lacks flips one bit."""
+    n, m = F.col(f"{a}n"), F.col(f"{b}n")
+    most = 1 + F.least(n - F.col(f"{a}i"), m - F.col(f"{b}i"))
+    flipped = sum((F.bit_count(F.col(f"{a}{c}").bitwiseXOR(F.col(f"{b}{c}"))) for c in ("bits", "more_bits")), F.lit(0))
+    return (5 * F.least(n, m) >= 4 * F.greatest(n, m)) & (9 * most >= 4 * (n + m)) & (9 * flipped <= n + m)
 
 
 def _verified(pairs: DataFrame, words: DataFrame) -> DataFrame:
-    """The pairs (earlier, later) whose sets are similar."""
-    one = words.select(F.col("sid").alias("earlier"), F.col("hashes").alias("a"))
-    two = words.select(F.col("sid").alias("later"), F.col("hashes").alias("b"))
+    """The pairs (earlier, later) of places whose sets are similar."""
+    one = words.select(F.col("place").alias("earlier"), F.col("words").alias("a"))
+    two = words.select(F.col("place").alias("later"), F.col("words").alias("b"))
     common = F.size(F.array_intersect("a", "b"))
     return pairs.join(one, "earlier").join(two, "later").where(9 * common >= 4 * (F.size("a") + F.size("b"))).select("earlier", "later")
 
 
-def _fetched(docs: DataFrame, sets: DataFrame, wanted: DataFrame, levels: bytes, text: str, doc_id: str) -> DataFrame:
-    """sid, hashes of the wanted sets, read from the lines where they first stand."""
-    places = materialise(sets.join(wanted, "sid", "left_semi").select("sid", F.col("first.doc").alias("doc"), F.col("first.line_no").alias("line_no"), "k1", "k2"), "places")
-    few = places.count() <= BROADCAST_LINES
-    rows = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(_LAST)).alias("doc"), F.posexplode(F.split(F.coalesce(F.col(text), F.lit("")), "\n")).alias("line_no", "line"))
-    found = rows.join(F.broadcast(places) if few else places, ["doc", "line_no"]).withColumn("hashes", _hashed(F.col("line"))).withColumn("ordered", _ordered(F.col("hashes"), levels))
-    k1, k2 = _keys(F.col("ordered"))
-    return found.where((F.col("k1") == k1) & (F.col("k2") == k2)).select("sid", "hashes").dropDuplicates(["sid"])
-
-
-def matched(docs: DataFrame, sets: DataFrame, levels: bytes, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """sid of every set that an earlier set is similar to."""
-    postings = sets.select("sid", F.col("first.doc").alias("doc"), F.col("first.line_no").alias("line_no"), "n", F.posexplode("prefix").alias("i", "word")).withColumn("i", F.col("i") + 1)
-    size_class = F.floor(F.log("n") / math.log(1.25)).cast("int")
-    leader = F.min(F.struct("doc", "line_no", "sid", "n", "i")).alias("lead")
-    postings = postings.withColumn("size_class", size_class)
-    heads = postings.groupBy("word", "size_class").agg(leader, F.count("*").alias("in_class"))
-    heads = materialise(heads, "line_heads")
-    shared = heads.groupBy("word").agg(F.sum("in_class").alias("in_list")).where("in_list > 1")
-    live = materialise(postings.join(shared.select("word"), "word", "left_semi"), "line_postings")
-    led = live.join(heads.where("in_class > 1").select("word", "size_class", F.col("lead.sid").alias("earlier"), F.col("lead.n").alias("m"), F.col("lead.i").alias("j")), ["word", "size_class"])
-    led = materialise(led.where((F.col("sid") != F.col("earlier")) & _fits("n", "i", "m", "j")).select("earlier", F.col("sid").alias("later")).distinct(), "led_pairs")
-    ids = led.select(F.explode(F.array("earlier", "later")).alias("sid")).distinct()
-    words = materialise(_fetched(docs, sets, ids, levels, text, doc_id), "led_words")
-    by_leader = materialise(_verified(led, words).select(F.col("later").alias("sid")).distinct(), "by_leader")
-    mine = live.join(by_leader, "sid", "left_anti").alias("s")
-    theirs = live.select("word", *(F.col(c).alias(f"t_{c}") for c in ("sid", "doc", "line_no", "n", "i")))
-    before = F.struct("t_doc", "t_line_no", "t_sid") < F.struct("doc", "line_no", "sid")
-    rest = mine.join(theirs, "word").where(before & _fits("n", "i", "t_n", "t_i")).select(F.col("t_sid").alias("earlier"), F.col("sid").alias("later")).distinct()
+def _near(rows: DataFrame, small: DataFrame, on: list[str], how: str) -> DataFrame:
+    """A join with a written table of places, broadcast while it is small."""
+    return rows.join(F.broadcast(small) if small.count() <= BROADCAST_LINES else small, on, how)
+
+
+def _fetched(docs: DataFrame, wanted: DataFrame, table: Column, text: str, doc_id: str) -> DataFrame:
+    """place, words of the wanted places."""
+    places = materialise(wanted.select("place.doc_id", "place.line_no"), "places")
+    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.posexplode(F.split(F.coalesce(F.col(text), F.lit("")), "\n")).alias("line_no", "line"))
+    found = _near(rows, places, ["doc_id", "line_no"], "inner")
+    return materialise(found.select(F.struct("doc_id", "line_no").alias("place"), _ordered(F.col("line"), table).alias("words")), "fetched")
+
+
+def _stored(sets: DataFrame) -> DataFrame:
+    """A row for each prefix word of each set, in a table dealt out by word, so that lists of a word are read without a shuffle."""
+    spark = sets.sparkSession
+    rows = sets.select("doc_id", "line_no", "n", "bits", "more_bits", F.posexplode("prefix").alias("i", "word")).withColumn("i", F.col("i") + 1)
+    name = f"gridpull_postings_{uuid.uuid4().hex}"
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 16)
+    rows.write.option("compression", "zstd").option("path", new_path(spark, "line_postings")).bucketBy(buckets, "word").saveAsTable(name)
+    return spark.table(name).withColumn("size_class", F.floor(F.log("n") / math.log(1.25)).cast("int"))
+
+
+def matched(docs: DataFrame, sets: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """doc_id, line_no of every set that an earlier set is similar to. ``sets``: doc_id, line_no, n, prefix, bits, more_bits."""
+    live = _stored(sets)
+    place, values = F.struct("doc_id", "line_no").alias("place"), ("n", "i", "bits", "more_bits")
+    leader = F.min(F.struct("doc_id", "line_no", "n", "i", "bits", "more_bits")).alias("lead")
+    heads = live.groupBy("word", "size_class").agg(leader, F.count("*").alias("in_class")).where("in_class > 1").drop("in_class")
+    led = live.join(heads, ["word", "size_class"]).select(place, *values, F.struct("lead.doc_id", "lead.line_no").alias("earlier"), *(F.col(f"lead.{c}").alias(f"t_{c}") for c in values))
+    led = led.where((F.col("place") != F.col("earlier")) & _fits()).select("earlier", F.col("place").alias("later")).distinct()
+    led = materialise(led, "led_pairs")
+    words = _fetched(docs, led.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), table, text, doc_id)
+    by_leader = materialise(_verified(led, words).select("later.*").distinct(), "by_leader")
+    mine = _near(live, by_leader, ["doc_id", "line_no"], "left_anti").select("word", place, *values)
+    theirs = live.select("word", F.struct("doc_id", "line_no").alias("other"), *(F.col(c).alias(f"t_{c}") for c in values))
+    rest = mine.join(theirs, "word").where((F.col("other") < F.col("place")) & _fits())
+    rest = rest.select(F.col("other").alias("earlier"), F.col("place").alias("later")).distinct()
     rest = materialise(rest.join(led, ["earlier", "later"], "left_anti"), "rest_pairs")
-    ids = rest.select(F.explode(F.array("earlier", "later")).alias("sid")).distinct()
-    words = words.unionByName(_fetched(docs, sets, ids.join(words.select("sid"), "sid", "left_anti"), levels, text, doc_id))
-    by_rest = _verified(rest, materialise(words, "rest_words")).select(F.col("later").alias("sid"))
+    ids = rest.select(F.explode(F.array("earlier", "later")).alias("place")).distinct()
+    more = _fetched(docs, ids.join(words.select("place"), "place", "left_anti"), table, text, doc_id)
+    by_rest = _verified(rest, words.unionByName(more)).select("later.*")
     return by_leader.union(by_rest).distinct()
 
 
 def judged(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """Every line: doc_id, rid, line_no, removed."""
-    levels = rarity(docs, text)
-    every = materialise(lines(docs, levels, text, doc_id), "lines")
+    """Every line: doc_id, rid, line_no, removed. Ids that are null or repeat are first replaced by places in their order."""
+    ids = docs.agg(F.count("*").alias("n"), F.count_distinct(doc_id).alias("d")).first()
+    if ids["n"] == ids["d"]:
+        return _judged(docs, text, doc_id)
+    own = materialise(docs.select(F.col(doc_id).cast("long").alias("own_id"), F.col(text).alias("text"), F.monotonically_increasing_id().alias("own_rid")), "repeated_ids")
+    order = own.select("own_id", "own_rid").orderBy(F.col("own_id").isNull(), "own_id", "own_rid").select("own_id", "own_rid", F.monotonically_increasing_id().alias("doc_id"))
+    order = materialise(order, "order_of_ids")
+    found = _judged(own.join(order.select("own_rid", "doc_id"), "own_rid").select("doc_id", "text"), "text", "doc_id")
+    return found.drop("rid").join(order, "doc_id").select(F.col("own_id").alias("doc_id"), F.col("doc_id").alias("rid"), "line_no", "removed")
+
+
+def _judged(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
+    table = _table(rarity(docs, text))
+    every = materialise(lines(docs, table, text, doc_id), "lines")
     some = every.where("k1 IS NOT NULL")
-    first = F.min(F.struct(F.coalesce("doc_id", F.lit(_LAST)).alias("doc"), "line_no", "rid")).alias("first")
-    sets = some.groupBy("k1", "k2").agg(first, F.first("n").alias("n"), F.first("prefix").alias("prefix"))
-    sets = materialise(sets.withColumn("sid", F.monotonically_increasing_id()), "line_sets")
-    later = materialise(matched(docs, sets, levels, text, doc_id), "matched_sets").withColumn("later", F.lit(True))
-    known = materialise(sets.select("k1", "k2", "sid", "first").join(later, "sid", "left").select("k1", "k2", "first", F.coalesce("later", F.lit(False)).alias("later")), "known_sets")
-    stands = (F.coalesce(F.col("doc_id"), F.lit(_LAST)) == F.col("first.doc")) & (F.col("line_no") == F.col("first.line_no")) & (F.col("rid") == F.col("first.rid"))
-    placed = some.select("doc_id", "rid", "line_no", "k1", "k2").join(known, ["k1", "k2"]).select("doc_id", "rid", "line_no", (F.col("later") | ~stands).alias("removed"))
-    return placed.unionByName(every.where("k1 IS NULL").select("doc_id", "rid", "line_no", F.lit(False).alias("removed")))
+    firsts = materialise(some.groupBy("k1", "k2").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("rows")).where("rows > 1"), "firsts")
+    again = some.select("k1", "k2", "doc_id", "line_no").join(firsts, ["k1", "k2"]).where("doc_id <> first.doc_id OR line_no <> first.line_no").select("doc_id", "line_no")
+    again = materialise(again, "repeated_lines")
+    sets = _near(some, again, ["doc_id", "line_no"], "left_anti").select("doc_id", "line_no", "n", "prefix", "bits", "more_bits")
+    removed = again.union(matched(docs, sets, table, text, doc_id))
+    removed = materialise(removed.withColumn("removed", F.lit(True)), "removed_lines")
+    return _near(every.select("doc_id", "rid", "line_no"), removed, ["doc_id", "line_no"], "left").withColumn("removed", F.coalesce("removed", F.lit(False)))
 
 
 def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
@@ -155,11 +185,10 @@ def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Dat
 def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """The documents without their removed lines, with all their columns."""
     numbered = materialise(docs.select(F.struct("*").alias("row"), F.monotonically_increasing_id().alias("row_no")), "numbered")
-    plain = numbered.select(F.col("row_no").alias("doc_id"), F.col("row")[doc_id].alias("own_id"), F.col("row")[text].alias("text"))
-    ranked = plain.select("doc_id", "text", F.coalesce(F.col("own_id").cast("long"), F.lit(_LAST)).alias("own"))
-    order = materialise(ranked.select("own", "doc_id").orderBy("own", "doc_id").select("doc_id", F.monotonically_increasing_id().alias("place")), "places_in_order")
-    found = judged(ranked.join(order, "doc_id").select(F.col("place").alias("doc_id"), "text"))
-    gone = found.where("removed").groupBy(F.col("doc_id").alias("place")).agg(F.collect_set("line_no").alias("gone"))
-    both = numbered.join(order.select(F.col("doc_id").alias("row_no"), "place"), "row_no").join(gone, "place", "left")
+    ids = numbered.select("row_no", F.col("row")[doc_id].cast("long").alias("own"))
+    order = materialise(ids.orderBy(F.col("own").isNull(), "own", "row_no").select("row_no", F.monotonically_increasing_id().alias("doc_id")), "places_in_order")
+    placed = numbered.join(order, "row_no")
+    found = judged(placed.select("doc_id", F.col("row")[text].alias("text")))
+    gone = found.where("removed").groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
     kept = F.array_join(F.filter(F.split(F.col("row")[text], "\n"), lambda x, i: F.coalesce(~F.array_contains("gone", i), F.lit(True))), "\n")
-    return both.select(*((kept.alias(c) if c == text else F.col("row")[c].alias(c)) for c in docs.columns))
+    return placed.join(gone, "doc_id", "left").select(*((kept.alias(c) if c == text else F.col("row")[c].alias(c)) for c in docs.columns))
