@@ -5,13 +5,15 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from gridpull.baselines import feature_tree, others, reachability, representative
-from gridpull.operators import compact, detect, grid, measures, scales, select, shrink
+from gridpull.operators import compact, detect, grid, measures, select
+from gridpull.operators.points import normalise
 from gridpull.plans import experiments, pipeline
 from gridpull.plans import sqltext as S
 from gridpull.plans.q_points import doubles
 from gridpull.plans.q_shrink import DOCS_SIDE, SIDE, _labelled, iterated, labelled
 from gridpull.plans.registry import query
 from gridpull.sources import fixtures as X
+from gridpull.sources.workspace import materialise
 
 #: A small weighted graph on a line, and node sets in it (fixed values of the worked example).
 LINE_NODES = (0, 1, 2, 5, 6)
@@ -185,25 +187,40 @@ def flagship(spark, sf):
 query("pipeline_documents")(flagship)
 
 
-@query("accuracy_documents13")
-def accuracy_documents13(spark, sf):
-    p = X.DOCS13.load(spark, sf)
-    labels, _, _ = select.one_scale(p, 0.5, 0)
-    return experiments.accuracy(p, labels)
+def spread(spark, sf, fixture):
+    """A fixture's features over the whole of [0,1): percentiles of 1 and 99, then micro-units."""
+    p = normalise(fixture.load(spark, sf), "clip").fixed()
+    return p.on(materialise(p.df, "spread"))
 
 
-@query("accuracy_labelled7")
-def accuracy_labelled7(spark, sf):
-    p = X.DOCS7.load(spark, sf)
-    labels, _, _ = select.one_scale(p, 0.5, 0)
-    return experiments.accuracy(p, labels, "per_class_best")
+def _accuracy(name, fixture, share, how):
+    def run(spark, sf):
+        p = spread(spark, sf, fixture)
+        labels, _, _ = select.one_scale(p, share, 0)
+        return experiments.accuracy(p, labels, how)
 
+    query(name)(run)
 
-@query("accuracy_documents16")
-def accuracy_documents16(spark, sf):
-    p = X.DOCS16.load(spark, sf)
-    labels, _, _ = select.one_scale(p, 0.5, 0)
-    return experiments.accuracy(p, labels, "per_class_best")
+
+#: Sides of the three labelled sets, as shares of 1.
+SIDE13, SIDE7, SIDE16 = 0.3, 0.26, 0.3
+_accuracy("accuracy_documents13", X.DOCS13, SIDE13, "greedy")
+_accuracy("accuracy_labelled7", X.DOCS7, SIDE7, "per_class_best")
+_accuracy("accuracy_documents16", X.DOCS16, SIDE16, "greedy")
+
+
+@query("agreement_with_without")
+def agreement_with_without(spark, sf):
+    """The three labelled sets clustered with and without the pull: agreement with the classes, and clusters found."""
+    out = None
+    for name, fixture, share in (("documents13", X.DOCS13, SIDE13), ("labelled7", X.DOCS7, SIDE7), ("documents16", X.DOCS16, SIDE16)):
+        p = spread(spark, sf, fixture)
+        for pulled in (True, False):
+            labels, _, _ = select.one_scale(p, share, 0, select.Settings(pulled=pulled))
+            one = measures.agreement(p.df.select("pid", "truth").join(labels, "pid", "left")).crossJoin(labels.agg(F.count_distinct("cluster").alias("clusters")))
+            one = one.withColumns({"data": F.lit(name), "pulled": F.lit(pulled)})
+            out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query("accuracy_embeddings_control")
@@ -239,13 +256,13 @@ def agglomerate_cup(spark, sf):
 
 @query("agglomerate_docs")
 def agglomerate_docs(spark, sf):
-    p = X.DOCS13.load(spark, sf)
+    p = spread(spark, sf, X.DOCS13)
     return experiments.accuracy(p, representative.fit(p, 3, 0.3, 30, sample=400))
 
 
 @query("agglomerate_sweep")
 def agglomerate_sweep(spark, sf):
-    return representative.sweep(X.DOCS13.load(spark, sf), 3, [0.0, 0.3, 0.5, 0.9, 1.0], [5, 10, 30], sample=200)
+    return representative.sweep(spread(spark, sf, X.DOCS13), 3, [0.0, 0.3, 0.5, 0.9, 1.0], [5, 10, 30], sample=200)
 
 
 _CORE = f"WITH f AS ({X.DOCS2.sql()}), d AS (SELECT a.pid, sqrt(pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2)) AS d, b.pid AS q FROM f a JOIN f b ON pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2) <= 900000000e0), r AS (SELECT pid, d, row_number() OVER (PARTITION BY pid ORDER BY d, q) AS k FROM d) SELECT f.pid, round(r.d, 3) AS core FROM f LEFT JOIN r ON r.pid = f.pid AND r.k = 10"
@@ -258,7 +275,7 @@ def core_distance(spark, sf):
 
 @query("reachability_order")
 def reachability_order(spark, sf):
-    return reachability.order(X.DOCS13.load(spark, sf), 2_000_000, 10)
+    return reachability.order(spread(spark, sf, X.DOCS13), 4_000_000, 10)
 
 
 @query("reachability_extract")
@@ -274,12 +291,13 @@ def feature_tree_cf(spark, sf):
 
 @query("feature_tree_docs")
 def feature_tree_docs(spark, sf):
-    return measures.sizes(feature_tree.fit(doubles(X.DOCS7.load(spark, sf)), 0.08, 8))
+    return measures.sizes(feature_tree.fit(doubles(spread(spark, sf, X.DOCS7)), 0.2, 8))
 
 
 @query("kmeans_control")
 def kmeans_control(spark, sf):
-    return experiments.accuracy(X.DOCS13.load(spark, sf), others.kmeans(X.DOCS13.load(spark, sf), 3))
+    p = spread(spark, sf, X.DOCS13)
+    return experiments.accuracy(p, others.kmeans(p, 3))
 
 
 @query("hill_climb_attractors")
@@ -290,18 +308,18 @@ def hill_climb_attractors(spark, sf):
 
 @query("with_without_agglomerate")
 def with_without_agglomerate(spark, sf):
-    p = X.DOCS13.load(spark, sf)
-    return experiments.with_and_without(p, lambda q: experiments.accuracy(q, representative.fit(q, 3, 0.3, 30, sample=400)), 0.5)
+    p = spread(spark, sf, X.DOCS13)
+    return experiments.with_and_without(p, lambda q: experiments.accuracy(q, representative.fit(q, 8, 0.3, 30, sample=400)), SIDE13)
 
 
 @query("with_without_order")
 def with_without_order(spark, sf):
-    return experiments.with_and_without(X.DOCS13.load(spark, sf), lambda q: measures.sharpness(reachability.order(q, 2_000_000, 10), 120_000), 0.5)
+    return experiments.with_and_without(spread(spark, sf, X.DOCS13), lambda q: measures.sharpness(reachability.order(q, 4_000_000, 10), 400_000), SIDE13)
 
 
 @query("with_without_feature_tree")
 def with_without_feature_tree(spark, sf):
-    return experiments.with_and_without(X.DOCS7.load(spark, sf), lambda q: measures.sizes(feature_tree.fit(doubles(q), 0.08, 8)), 0.5)
+    return experiments.with_and_without(spread(spark, sf, X.DOCS7), lambda q: measures.sizes(feature_tree.fit(doubles(q), 0.2, 8)), SIDE7)
 
 
 @query("validity_overall")
