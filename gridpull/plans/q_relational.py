@@ -115,9 +115,9 @@ def flagged(spark, sf):
     return docs_at(spark, sf).join(docs_dense(spark, sf).select("g0", "g1", F.lit(True).alias("dense")), ["g0", "g1"], "left").withColumn("dense", F.coalesce("dense", F.lit(False)))
 
 
-@query("rel_cube_accuracy", f"WITH {_DENSE_FLAG} SELECT truth, dense, count(*) AS n FROM d GROUP BY CUBE (truth, dense)")
+@query("rel_cube_accuracy", f"WITH {_DENSE_FLAG} SELECT truth, kind, count(*) AS n FROM (SELECT truth, CASE WHEN dense THEN 'dense' ELSE 'sparse' END AS kind FROM d) GROUP BY CUBE (truth, kind)")
 def rel_cube_accuracy(spark, sf):
-    return flagged(spark, sf).cube("truth", "dense").agg(F.count("*").alias("n"))
+    return flagged(spark, sf).withColumn("kind", F.when(F.col("dense"), "dense").otherwise("sparse")).cube("truth", "kind").agg(F.count("*").alias("n"))
 
 
 @query("rel_rollup_source", "SELECT source, lang, count(*) AS n, round(avg(n_chars), 3) AS chars FROM documents GROUP BY ROLLUP (source, lang)")
