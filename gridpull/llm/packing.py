@@ -120,7 +120,7 @@ class Packer:
     def _window(self, tier: int, pieces: list[tuple]) -> tuple[int, list[tuple]]:
         group = self.made[tier] * tier // self.step_tokens
         self.made[tier] += 1
-        return tier * (1 << 32) + group, pieces
+        return (self.tiers.index(tier) << 36) + group, pieces
 
     def pack(self) -> Iterator[tuple[int, list[tuple]]]:
         """(step group, pieces) of every window that can be filled; what is left waits."""

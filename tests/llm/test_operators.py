@@ -564,3 +564,12 @@ def test_pipeline_by_stages(spark, sf, docs, labels):
         now = spark.createDataFrame(rows, docs.schema)
     packed = c.run(spark, sf)
     assert {r.doc_id for r in packed.select("doc_id").distinct().collect()} == {r.doc_id for r in want}
+
+
+def test_step_groups_are_of_one_tier_and_partition(spark, docs):
+    rows = packing.packed(docs.repartition(6), P.path("byte_bpe_50k.json")).collect()
+    groups = {}
+    for r in rows:
+        groups.setdefault(r.step_group, {}).setdefault(r.sequence_id, r.sequence_tokens)
+    for own in groups.values():
+        assert len({s >> 40 for s in own}) == 1 and sum(own.values()) <= packing.STEP_TOKENS
