@@ -265,12 +265,12 @@ def agglomerate_sweep(spark, sf):
     return representative.sweep(spread(spark, sf, X.DOCS13), 3, [0.0, 0.3, 0.5, 0.9, 1.0], [5, 10, 30], sample=200)
 
 
-_CORE = f"WITH f AS ({X.DOCS2.sql()}), d AS (SELECT a.pid, sqrt(pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2)) AS d, b.pid AS q FROM f a JOIN f b ON pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2) <= 900000000e0), r AS (SELECT pid, d, row_number() OVER (PARTITION BY pid ORDER BY d, q) AS k FROM d) SELECT f.pid, round(r.d, 3) AS core FROM f LEFT JOIN r ON r.pid = f.pid AND r.k = 10"
+_CORE = f"WITH f AS ({X.DOCS2.sql()}), d AS (SELECT a.pid, sqrt(pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2)) AS d, b.pid AS q FROM f a JOIN f b ON pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2) <= 225000000e0), r AS (SELECT pid, d, row_number() OVER (PARTITION BY pid ORDER BY d, q) AS k FROM d) SELECT f.pid, round(r.d, 3) AS core FROM f LEFT JOIN r ON r.pid = f.pid AND r.k = 10"
 
 
 @query("core_distance", _CORE)
 def core_distance(spark, sf):
-    return reachability.core_distance(X.DOCS2.load(spark, sf), 30_000, 10).select("pid", F.round("core", 3).alias("core"))
+    return reachability.core_distance(X.DOCS2.load(spark, sf), 15_000, 10).select("pid", F.round("core", 3).alias("core"))
 
 
 @query("reachability_order")
