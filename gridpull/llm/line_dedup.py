@@ -26,7 +26,7 @@ import uuid
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridpull.sources.workspace import materialise, new_path
+from gridpull.sources.workspace import discard, materialise, new_path
 
 LEAST_WORDS = 5
 #: Cells of the word counts.
@@ -128,9 +128,8 @@ def _stored(sets: DataFrame) -> DataFrame:
     return spark.table(name).withColumn("size_class", F.floor(F.log("n") / math.log(1.25)).cast("int"))
 
 
-def matched(docs: DataFrame, sets: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id, line_no of every set that an earlier set is similar to. ``sets``: doc_id, line_no, n, prefix, bits, more_bits."""
-    live = _stored(sets)
+def matched(docs: DataFrame, live: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """doc_id, line_no of every set that an earlier set is similar to; ``live`` are the stored postings."""
     place, values = F.struct("doc_id", "line_no").alias("place"), ("n", "i", "bits", "more_bits")
     leader = F.min(F.struct("doc_id", "line_no", "n", "i", "bits", "more_bits")).alias("lead")
     heads = live.groupBy("word", "size_class").agg(leader, F.count("*").alias("in_class")).where("in_class > 1").drop("in_class")
@@ -170,9 +169,12 @@ def _judged(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
     again = some.select("k1", "k2", "doc_id", "line_no").join(firsts, ["k1", "k2"]).where("doc_id <> first.doc_id OR line_no <> first.line_no").select("doc_id", "line_no")
     again = materialise(again, "repeated_lines")
     sets = _near(some, again, ["doc_id", "line_no"], "left_anti").select("doc_id", "line_no", "n", "prefix", "bits", "more_bits")
-    removed = again.union(matched(docs, sets, table, text, doc_id))
+    live = _stored(sets)
+    names = materialise(every.select("doc_id", "rid", "line_no"), "line_names")
+    discard(every)  # its prefixes are in the postings now
+    removed = again.union(matched(docs, live, table, text, doc_id))
     removed = materialise(removed.withColumn("removed", F.lit(True)), "removed_lines")
-    return _near(every.select("doc_id", "rid", "line_no"), removed, ["doc_id", "line_no"], "left").withColumn("removed", F.coalesce("removed", F.lit(False)))
+    return _near(names, removed, ["doc_id", "line_no"], "left").withColumn("removed", F.coalesce("removed", F.lit(False)))
 
 
 def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
