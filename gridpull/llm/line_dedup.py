@@ -1,6 +1,6 @@
 """Near-duplicate lines by an exact set-similarity join. DataFrame functions only.
 
-A line is the set of its words (lower case, what stands between spaces). A line is removed if an earlier
+A line is the set of its words (lower case, at ASCII white space). A line is removed if an earlier
 line, by document id and line number, has a Jaccard similarity of ``4/5`` or more with it. Lines of fewer
 than ``LEAST_WORDS`` different words are never removed.
 
@@ -35,13 +35,21 @@ SKETCH = 1 << 16
 BROADCAST_LINES = 3_000_000
 
 
+def _spaced(text: Column) -> Column:
+    """Lower case, with a space for every other white space but the line feed."""
+    text = F.lower(text)
+    for c in "\t\x0b\f\r":
+        text = F.replace(text, F.lit(c), F.lit(" "))
+    return text
+
+
 def _words(line: Column) -> Column:
-    return F.array_remove(F.split(F.lower(line), " "), "")
+    return F.array_remove(F.split(_spaced(line), " "), "")
 
 
 def rarity(docs: DataFrame, text: str = "text") -> list[int]:
     """A level for each cell, an eighth of an octave of the words counted there. Always ``SKETCH`` numbers below 128."""
-    words = docs.select(F.explode(F.split(F.lower(F.replace(F.col(text), F.lit("\n"), F.lit(" "))), " ")).alias("word"))
+    words = docs.select(F.explode(F.split(_spaced(F.replace(F.col(text), F.lit("\n"), F.lit(" "))), " ")).alias("word"))
     rows = words.groupBy(F.pmod(F.xxhash64("word"), F.lit(SKETCH)).cast("int").alias("cell")).agg(F.count("*").alias("n")).collect()
     levels = [0] * SKETCH
     for cell, n in rows:

@@ -417,7 +417,7 @@ def test_near_on_odd_rows(odd):
 
 
 def brute_lines(rows):
-    places = [(i, k, frozenset(w for w in line.lower().split(" ") if w)) for i, t in rows for k, line in enumerate((t or "").split("\n"))]
+    places = [(i, k, frozenset(re.findall(r"[^\x20\x09-\x0D]+", line.lower()))) for i, t in rows for k, line in enumerate((t or "").split("\n"))]
     gone = set()
     for a, (i, k, s) in enumerate(places):
         if len(s) >= line_dedup.LEAST_WORDS and any(len(z) >= line_dedup.LEAST_WORDS and 5 * len(s & z) >= 4 * len(s | z) for _, _, z in places[:a]):
@@ -435,7 +435,7 @@ def test_lines_by_brute_force(spark, seed):
         own = rng.choice(base).split(" ")
         for _ in range(rng.randrange(4)):
             own[rng.randrange(len(own))] = rng.choice(words)
-        return " ".join(own)
+        return rng.choice((" ", "\t", " \r", "\x0b\f")).join(own)
 
     rows = [(i, "\n".join(line() for _ in range(rng.randrange(1, 8)))) for i in range(40)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
