@@ -2,7 +2,7 @@
 
 A line is the set of its words (lower case, at ASCII white space). A line is removed if an earlier
 line, by document id and line number, has a Jaccard similarity of ``4/5`` or more with it. Lines of fewer
-than ``LEAST_WORDS`` different words are never removed.
+than ``least_words`` different words are never removed; with 1, every line that has a word takes part.
 
 Lines with equal sets are one set, at its first place. Words are ordered by how rare they are in all
 documents: counts are kept in ``SKETCH`` hash cells, a bound that does not grow, and any order gives the
@@ -28,7 +28,10 @@ from pyspark.sql import functions as F
 
 from gridpull.sources.workspace import discard, materialise, new_path
 
+#: Least different words of a line that takes part, unless the caller names another number.
 LEAST_WORDS = 5
+#: Sets of fewer words are similar only to equal ones: 3 of 4 words are less than 4/5, 4 of 5 are not.
+LEAST_PARTNERS = 4
 #: Cells of the word counts.
 SKETCH = 1 << 16
 #: Most lines whose places are broadcast; beyond it they are joined by shuffle.
@@ -87,12 +90,12 @@ def _parity(half: int) -> Column:
     return F.aggregate("words", F.lit(0).cast("long"), flip)
 
 
-def lines(docs: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def lines(docs: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
     """Every line: doc_id, rid, line_no, n, and for lines of enough words the set's key, prefix and parity bits."""
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("rid"), F.coalesce(F.col(text), F.lit("")).alias("whole"))
     rows = rows.select("doc_id", "rid", F.posexplode(F.split("whole", "\n")).alias("line_no", "line"))
     rows = rows.select("doc_id", "rid", "line_no", _ordered(F.col("line"), table).alias("words")).withColumn("n", F.size("words"))
-    enough = F.col("n") >= LEAST_WORDS
+    enough = F.col("n") >= max(1, least_words)
     values = {"prefix": F.slice("words", F.lit(1), _prefix_size()), "bits": _parity(0), "more_bits": _parity(1), "k1": F.xxhash64("words"), "k2": F.xxhash64(F.lit(7), "words")}
     return rows.select("doc_id", "rid", "line_no", "n", *(F.when(enough, v).alias(k) for k, v in values.items()))
 
@@ -157,26 +160,26 @@ def matched(docs: DataFrame, live: DataFrame, table: Column, text: str = "text",
     return by_leader.union(by_rest).distinct()
 
 
-def judged(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def judged(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
     """Every line: doc_id, rid, line_no, removed. Ids that are null or repeat are first replaced by places in their order."""
     ids = docs.agg(F.count("*").alias("n"), F.count_distinct(doc_id).alias("d")).first()
     if ids["n"] == ids["d"]:
-        return _judged(docs, text, doc_id)
+        return _judged(docs, text, doc_id, least_words)
     own = materialise(docs.select(F.col(doc_id).cast("long").alias("own_id"), F.col(text).alias("text"), F.monotonically_increasing_id().alias("own_rid")), "repeated_ids")
     order = own.select("own_id", "own_rid").orderBy(F.col("own_id").isNull(), "own_id", "own_rid").select("own_id", "own_rid", F.monotonically_increasing_id().alias("doc_id"))
     order = materialise(order, "order_of_ids")
-    found = _judged(own.join(order.select("own_rid", "doc_id"), "own_rid").select("doc_id", "text"), "text", "doc_id")
+    found = _judged(own.join(order.select("own_rid", "doc_id"), "own_rid").select("doc_id", "text"), "text", "doc_id", least_words)
     return found.drop("rid").join(order, "doc_id").select(F.col("own_id").alias("doc_id"), F.col("doc_id").alias("rid"), "line_no", "removed")
 
 
-def _judged(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
+def _judged(docs: DataFrame, text: str, doc_id: str, least_words: int) -> DataFrame:
     table = _table(rarity(docs, text))
-    every = materialise(lines(docs, table, text, doc_id), "lines")
+    every = materialise(lines(docs, table, text, doc_id, least_words), "lines")
     some = every.where("k1 IS NOT NULL")
     firsts = materialise(some.groupBy("k1", "k2").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("rows")).where("rows > 1"), "firsts")
     again = some.select("k1", "k2", "doc_id", "line_no").join(firsts, ["k1", "k2"]).where("doc_id <> first.doc_id OR line_no <> first.line_no").select("doc_id", "line_no")
     again = materialise(again, "repeated_lines")
-    sets = _near(some, again, ["doc_id", "line_no"], "left_anti").select("doc_id", "line_no", "n", "prefix", "bits", "more_bits")
+    sets = _near(some.where(F.col("n") >= LEAST_PARTNERS), again, ["doc_id", "line_no"], "left_anti").select("doc_id", "line_no", "n", "prefix", "bits", "more_bits")
     live = _stored(sets)
     names = materialise(every.select("doc_id", "rid", "line_no"), "line_names")
     discard(every)  # its prefixes are in the postings now
@@ -185,20 +188,20 @@ def _judged(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
     return _near(names, removed, ["doc_id", "line_no"], "left").withColumn("removed", F.coalesce("removed", F.lit(False)))
 
 
-def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
     """One row per document: doc_id, n_lines, n_removed, removed_lines (numbers from 0, joined by commas)."""
     gone = F.array_sort(F.collect_list(F.when(F.col("removed"), F.col("line_no"))))
-    found = judged(docs, text, doc_id).groupBy("rid", "doc_id").agg(F.count("*").alias("n_lines"), F.sum(F.col("removed").cast("long")).alias("n_removed"), gone.alias("gone"))
+    found = judged(docs, text, doc_id, least_words).groupBy("rid", "doc_id").agg(F.count("*").alias("n_lines"), F.sum(F.col("removed").cast("long")).alias("n_removed"), gone.alias("gone"))
     return found.select("doc_id", "n_lines", "n_removed", F.array_join("gone", ",").alias("removed_lines"))
 
 
-def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
     """The documents without their removed lines, with all their columns."""
     numbered = materialise(docs.select(F.struct("*").alias("row"), F.monotonically_increasing_id().alias("row_no")), "numbered")
     ids = numbered.select("row_no", F.col("row")[doc_id].cast("long").alias("own"))
     order = materialise(ids.orderBy(F.col("own").isNull(), "own", "row_no").select("row_no", F.monotonically_increasing_id().alias("doc_id")), "places_in_order")
     placed = numbered.join(order, "row_no")
-    found = judged(placed.select("doc_id", F.col("row")[text].alias("text")))
+    found = judged(placed.select("doc_id", F.col("row")[text].alias("text")), least_words=least_words)
     gone = found.where("removed").groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
     kept = F.array_join(F.filter(F.split(F.col("row")[text], "\n"), lambda x, i: F.coalesce(~F.array_contains("gone", i), F.lit(True))), "\n")
     return placed.join(gone, "doc_id", "left").select(*((kept.alias(c) if c == text else F.col("row")[c].alias(c)) for c in docs.columns))

@@ -445,6 +445,17 @@ def test_lines_by_brute_force(spark, seed):
     assert {r.doc_id: r.text for r in line_dedup.cleaned(docs).collect()} == want
 
 
+def test_short_lines_take_part(spark):
+    rng = random.Random(4)
+    rows = [(i, "\n".join(" ".join(rng.sample("abcdefgh", rng.randint(0, 6))) for _ in range(6))) for i in range(12)]
+    rows += [(90, "one two three four"), (91, "four one two three five"), (92, "six seven"), (93, "seven " * 100 + "six"), (94, "")]
+    places = [(i, k, frozenset(line.split())) for i, t in rows for k, line in enumerate(t.split("\n"))]
+    want = {(i, k) for a, (i, k, s) in enumerate(places) if any(s and 5 * len(s & z) >= 4 * len(s | z) for _, _, z in places[:a])}
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {(r.doc_id, k) for r in line_dedup.removals(docs, least_words=1).collect() for k in map(int, filter(None, r.removed_lines.split(",")))}
+    assert found == want and {(91, 0), (93, 0)} <= found
+
+
 def test_lines_run_no_python(spark, odd):
     plan = line_dedup.removals(odd)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
