@@ -40,12 +40,14 @@ TOXIC_DOCS, ORDINARY_DOCS = 4_000, 8_000
 SHARE = 0.02
 #: Words whose ratio a worker remembers.
 REMEMBERED = 300_000
+#: Longest word read as one.
+WORD_CHARS = 200
 _WORD = re.compile(r"\w+")
 
 
 def words_of(text: str) -> set[str]:
-    """Distinct words in lower case; a word of more than 200 characters counts by its first 200."""
-    return {w[:200] for w in _WORD.findall(text.lower())}
+    """Distinct words in lower case; longer runs are cut into pieces of ``WORD_CHARS``, all of which count."""
+    return {w[i : i + WORD_CHARS] for w in _WORD.findall(text.lower()) for i in range(0, len(w), WORD_CHARS)}
 
 
 def features(ratios: np.ndarray) -> tuple[float, float, float]:

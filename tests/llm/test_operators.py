@@ -339,6 +339,17 @@ def test_toxicity_without_labels_and_on_odd_rows(spark, odd):
     assert toxicity.scored(odd.limit(0), none).count() == 0
 
 
+def test_long_runs_are_judged_to_their_end():
+    assert toxicity.words_of("X" * 450 + "_zokk y") == {"x" * 200, "x" * 50 + "_zokk", "y"}
+
+
+def test_toxic_word_behind_200_characters(spark):
+    rows = toxic_set(900, 5)
+    model = toxicity.train(spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string"), spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int"))
+    clean, toxic = toxicity.scorer(model)(["kalomi" * 50, ("kalomi" * 50)[:200] + "grobar" * 20])
+    assert toxic > clean
+
+
 # near dedup
 
 
