@@ -1,17 +1,21 @@
 """Interpolated modified Kneser-Ney over the characters of words.
 
 A word is read as its characters between boundary marks; an n-gram is the last n characters of a word's
-prefix. Words recur far more often than texts, so a text's likelihood is a sum over its words, and a
-word's n-grams are looked up once for all its occurrences in a run of texts.
+prefix. A whole text can be read in the same way, as one unit whose n-grams run across its words; it is
+then cut into pieces that carry the characters before them, so that no n-gram is lost at a cut.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 
 #: Boundary marks: before a word (order - 1 times) and after it (fixed values).
 BEGIN, END = "\x02", "\x03"
 _STEP = 0x9E3779B97F4A7C15
+#: Most characters of units that are hashed at once.
+RUN_CHARS = 1 << 20
 
 
 def powers(order: int) -> list[np.uint64]:
@@ -19,12 +23,16 @@ def powers(order: int) -> list[np.uint64]:
 
 
 class Grams:
-    """Hashes of the n-grams of a list of words; every character of a word and its end is one position."""
+    """Hashes of the n-grams of a list of words; every character of a word and its end is one position.
+
+    Words that are ``padded`` have their marks, or the ``order - 1`` characters before them, already.
+    """
 
-    def __init__(self, words: list[str], order: int):
-        line = "".join([BEGIN * (order - 1) + w + END for w in words])
+    def __init__(self, words: list[str], order: int, padded: bool = False):
+        words = words if padded else [BEGIN * (order - 1) + w + END for w in words]
+        line = "".join(words)
         self.codes = np.frombuffer(line.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64) + np.uint64(1)
-        lengths = np.fromiter((len(w) + order for w in words), np.int64, len(words))
+        lengths = np.fromiter(map(len, words), np.int64, len(words))
         inside = np.ones(len(self.codes), bool)
         first = np.cumsum(lengths) - lengths
         for j in range(order - 1):
@@ -41,6 +49,24 @@ class Grams:
         return out
 
 
+def runs(units: list[str], order: int, most: int = RUN_CHARS) -> Iterator[tuple[list[str], np.ndarray]]:
+    """Padded pieces of units, at most ``most`` positions at once, and the number of the unit of each; empty units have none."""
+    pieces, owners, held = [], [], 0
+    for i, unit in enumerate(units):
+        line = BEGIN * (order - 1) + unit + END if unit else ""
+        for start in range(0, len(line) - order + 1, most):
+            piece = line[start : start + most + order - 1]
+            n = len(piece) - order + 1
+            if held + n > most:
+                yield pieces, np.array(owners, np.int64)
+                pieces, owners, held = [], [], 0
+            pieces.append(piece)
+            owners.append(i)
+            held += n
+    if pieces:
+        yield pieces, np.array(owners, np.int64)
+
+
 def hash_strings(grams: list[str]) -> np.ndarray:
     """The same hashes for n-grams given as strings of equal length."""
     if not grams:

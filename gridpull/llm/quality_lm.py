@@ -1,8 +1,9 @@
 """Quality classifier: perplexity under a Kneser-Ney model of trusted text.
 
-The model is over the characters of words (see ``kneser_ney``). One pass over the corpus counts, by
-word, how often trusted documents use it; the words' n-grams are the corpus's n-grams, and count joins
-dealt out by n-gram and by context give each of them its interpolated probability, order by order, with
+The model is over the characters of running text (see ``kneser_ney``): words with a space between them,
+with n-grams that run across the spaces, so the order of words counts. One pass over the corpus counts
+how often trusted documents use each n-gram of the corpus, and count joins dealt out by n-gram and by
+context give each of them its interpolated probability, order by order, with
 no n-gram table on the driver. The probabilities then meet the texts again: broadcast if there are at
 most ``BROADCAST_GRAMS`` of them, else in blocks of texts that ask the sharded table for the n-grams they
 hold. Both ways give the same perplexities. A document is kept if its perplexity is at most the
@@ -27,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridpull.llm.common import slices
-from gridpull.llm.kneser_ney import BEGIN, END, Grams, discounts, find, hash_strings
+from gridpull.llm.kneser_ney import BEGIN, END, Grams, discounts, find, hash_strings, runs
 from gridpull.sources.ship import ship
 from gridpull.sources.workspace import materialise
 
@@ -38,8 +39,10 @@ BROADCAST_GRAMS = 8_000_000
 BROADCAST_IDS = 5_000_000
 #: Share of a language's trusted documents that its threshold lets through.
 QUANTILE = 0.995
-#: Words that a worker counts before it passes them on, and remembers when it scores.
+#: Words that a worker counts before it passes them on.
 HELD = 300_000
+#: N-grams that a worker counts before it folds them, and passes them on if as many are left.
+HELD_GRAMS = 1_000_000
 #: Longest word read as one; longer runs are cut into words of this length.
 WORD_CHARS = 200
 
@@ -52,6 +55,70 @@ def words_of(text: str) -> list[str]:
     return words
 
 
+def running(text: str) -> str:
+    """A text as one unit: its words with a space between them, however long they are."""
+    return " ".join(text.replace(BEGIN, "\x1a").replace(END, "\x1a").split())
+
+
+def _strings(chars: np.ndarray) -> list[str]:
+    line = chars.tobytes().decode("utf-32-le", "surrogatepass")
+    return [line[i : i + ORDER] for i in range(0, len(line), ORDER)]
+
+
+def _characters(g: Grams, places: np.ndarray) -> np.ndarray:
+    return np.stack([g.codes[g.at[places] - j] for j in range(ORDER - 1, -1, -1)], 1).astype(np.uint32) - np.uint32(1)
+
+
+class _Folded:
+    """Different n-grams of running texts with summed weights; folded when ``HELD_GRAMS`` are held."""
+
+    def __init__(self):
+        self.parts, self.held = [], 0
+
+    def add(self, texts: list[str], weights: np.ndarray) -> None:
+        for pieces, owners in runs([running(t) for t in texts], ORDER):
+            g = Grams(pieces, ORDER, padded=True)
+            h, first, inverse = np.unique(g.hashes(ORDER), return_index=True, return_inverse=True)
+            self.parts.append((h, np.bincount(inverse, weights[owners[g.word]], len(h)), _characters(g, first)))
+            self.held += len(h)
+            if self.held > HELD_GRAMS:
+                self.fold()
+
+    def fold(self) -> None:
+        if len(self.parts) > 1:
+            hashes, n, chars = (np.concatenate(x) for x in zip(*self.parts, strict=True))
+            h, first, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+            self.parts = [(h, np.bincount(inverse, n, len(h)), chars[first])]
+            self.held = len(h)
+
+    def take(self) -> tuple[np.ndarray, np.ndarray]:
+        """Counts and characters of all n-grams held, which are then forgotten."""
+        self.fold()
+        out = self.parts[0][1:] if self.parts else (np.zeros(0), np.zeros((0, ORDER), np.uint32))
+        self.parts, self.held = [], 0
+        return out
+
+
+def _count_running(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    folded = _Folded()
+
+    def out() -> Iterator[pa.RecordBatch]:
+        n, chars = folded.take()
+        for i in range(0, len(n), 50_000):
+            yield pa.RecordBatch.from_arrays([pa.array(_strings(chars[i : i + 50_000]), pa.string()), pa.array(n[i : i + 50_000].astype(np.int64))], names=["gram", "n"])
+
+    for batch, texts in slices(batches):
+        folded.add(texts, np.array(batch.column(1).to_pylist(), float))
+        if folded.held > HELD_GRAMS:
+            yield from out()
+    yield from out()
+
+
+def running_grams(flagged: DataFrame) -> DataFrame:
+    """gram, n: every n-gram of the corpus, across its words, and how often trusted text has it."""
+    return flagged.select("text", "trusted").mapInArrow(_count_running, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n"))
+
+
 def _count_words(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: Counter[str] = Counter()
 
@@ -77,13 +144,11 @@ def _grams(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         g = Grams(words, ORDER)
         _, first, inverse = np.unique(g.hashes(ORDER), return_index=True, return_inverse=True)
         counts = np.bincount(inverse, n[g.word], len(first)).astype(np.int64)
-        chars = np.stack([g.codes[g.at[first] - j] for j in range(ORDER - 1, -1, -1)], 1).astype(np.uint32) - np.uint32(1)
-        line = chars.tobytes().decode("utf-32-le", "surrogatepass")
-        yield pa.RecordBatch.from_arrays([pa.array([line[i : i + ORDER] for i in range(0, len(line), ORDER)], pa.string()), pa.array(counts)], names=["gram", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array(_strings(_characters(g, first)), pa.string()), pa.array(counts)], names=["gram", "n"])
 
 
 def corpus_grams(flagged: DataFrame) -> DataFrame:
-    """gram, n: every n-gram of the corpus and how often trusted text has it."""
+    """gram, n: as ``running_grams``, but of single words, each between marks of its own."""
     words = flagged.select("text", "trusted").mapInArrow(_count_words, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
     return words.mapInArrow(_grams, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n"))
 
@@ -121,23 +186,19 @@ def probabilities(grams: DataFrame) -> DataFrame:
     return p.select("gram", F.log("p").alias("logp"))
 
 
-def _score(texts: list[str], memory: dict[str, float], look: Callable[[list[str]], np.ndarray]) -> list[tuple[float, int]]:
-    own = [words_of(t) for t in texts]
-    new = list({w for ws in own for w in ws if w not in memory})
-    if new:
-        memory.update(zip(new, look(new).tolist(), strict=True))
-    rows = [(sum(map(memory.__getitem__, ws)), sum(map(len, ws)) + len(ws)) for ws in own]
-    if len(memory) > HELD:
-        memory.clear()
-    return rows
+def _score(texts: list[str], look: Callable[[np.ndarray], np.ndarray]) -> list[tuple[float, int]]:
+    """Log probability and number of characters and ends of each text."""
+    units = [running(t) for t in texts]
+    sums = np.zeros(len(units))
+    for pieces, owners in runs(units, ORDER):
+        g = Grams(pieces, ORDER, padded=True)
+        h, inverse = np.unique(g.hashes(ORDER), return_inverse=True)
+        sums += np.bincount(owners[g.word], look(h)[inverse], len(units))
+    return [(s, len(u) + 1 if u else 0) for s, u in zip(sums.tolist(), units, strict=True)]
 
 
-def _lookup(keys: np.ndarray, logp: np.ndarray) -> Callable[[list[str]], np.ndarray]:
-    def look(words: list[str]) -> np.ndarray:
-        g = Grams(words, ORDER)
-        return np.bincount(g.word, find(keys, logp, g.hashes(ORDER), 0.0), len(words))
-
-    return look
+def _lookup(keys: np.ndarray, logp: np.ndarray) -> Callable[[np.ndarray], np.ndarray]:
+    return lambda hashes: find(keys, logp, hashes, 0.0)
 
 
 _SCORES = "doc_id long, lang string, trusted boolean, log_prob double, n_units long"
@@ -149,14 +210,14 @@ def _scores(meta: list[pa.Array], rows: list[tuple[float, int]]) -> pa.RecordBat
 
 def _score_broadcast(flagged: DataFrame, logp: DataFrame) -> DataFrame:
     table = logp.toArrow()
-    keys = hash_strings(table.column("gram").to_pylist())
+    keys = np.concatenate([np.zeros(0, np.uint64), *(hash_strings(c.to_pylist()) for c in table.column("gram").chunks)])
     order = np.argsort(keys)
     shared = flagged.sparkSession.sparkContext.broadcast((keys[order], table.column("logp").to_numpy()[order].astype(np.float32)))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        look, memory = _lookup(*shared.value), {}
+        look = _lookup(*shared.value)
         for batch, texts in slices(batches):
-            yield _scores([batch.column(2), batch.column(3), batch.column(1)], _score(texts, memory, look))
+            yield _scores([batch.column(2), batch.column(3), batch.column(1)], _score(texts, look))
 
     return flagged.select("text", "trusted", "doc_id", "lang").mapInArrow(run, _SCORES)
 
@@ -164,16 +225,14 @@ def _score_broadcast(flagged: DataFrame, logp: DataFrame) -> DataFrame:
 def _blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A row a run of texts: the rows themselves, compressed, and the n-grams they ask for."""
     for batch, texts in slices(batches):
-        words = list({w for t in texts for w in words_of(t)})
-        g = Grams(words, ORDER)
-        _, first = np.unique(g.hashes(ORDER), return_index=True)
-        chars = np.stack([g.codes[g.at[first] - j] for j in range(ORDER - 1, -1, -1)], 1).astype(np.uint32) - np.uint32(1)
-        line = chars.tobytes().decode("utf-32-le", "surrogatepass")
+        folded = _Folded()
+        folded.add(texts, np.zeros(len(texts)))
+        _, chars = folded.take()
         sink = pa.BufferOutputStream()
         with pa.ipc.new_stream(sink, batch.schema) as w:
             w.write_batch(batch)
         blob = zstandard.compress(sink.getvalue().to_pybytes())
-        yield pa.RecordBatch.from_arrays([pa.array([blob], pa.binary()), pa.array([[line[i : i + ORDER] for i in range(0, len(line), ORDER)]], pa.list_(pa.string()))], names=["rows", "grams"])
+        yield pa.RecordBatch.from_arrays([pa.array([blob], pa.binary()), pa.array([_strings(chars)], pa.list_(pa.string()))], names=["rows", "grams"])
 
 
 def _answer(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -184,7 +243,7 @@ def _answer(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             look = _lookup(keys[order], np.array(logp, np.float32)[order])
             for own in pa.ipc.open_stream(zstandard.decompress(rows)):
                 texts = [t or "" for t in own.column(0).to_pylist()]
-                yield _scores([own.column(2), own.column(3), own.column(1)], _score(texts, {}, look))
+                yield _scores([own.column(2), own.column(3), own.column(1)], _score(texts, look))
 
 
 def _score_blocks(flagged: DataFrame, logp: DataFrame) -> DataFrame:
@@ -211,7 +270,7 @@ def perplexities(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id:
     """doc_id, lang, trusted, log_prob, n_units, perplexity of every document."""
     ship(docs.sparkSession)
     flagged = flag_trusted(docs, labels, text, doc_id, lang, quality)
-    logp = probabilities(corpus_grams(flagged))
+    logp = probabilities(running_grams(flagged))
     few = logp.count() <= broadcast_grams
     scores = _score_broadcast(flagged, logp) if few else _score_blocks(flagged, logp)
     return scores.withColumn("perplexity", F.when(F.col("n_units") > 0, F.exp(-F.col("log_prob") / F.col("n_units"))))

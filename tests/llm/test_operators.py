@@ -272,6 +272,37 @@ def test_count_joins_by_brute_force(spark):
     assert all(abs(np.log(want[g]) - found[g]) < 1e-9 for g in want)
 
 
+def test_grams_run_across_words(spark):
+    trusted, other = ["the cat sat  on the mat", "a cat and\na hat"], ["the bat spat §§", " ", None]
+    d = spark.createDataFrame([(i, t, i < 2) for i, t in enumerate([*trusted, *other])], "doc_id long, text string, trusted boolean")
+    quality_lm.ship(spark)
+    found = {r.gram: r.logp for r in quality_lm.probabilities(quality_lm.running_grams(d)).collect()}
+    units = [" ".join(t.split()) for t in [*trusted, other[0]]]
+    want = brute_kn(units[:2], quality_lm.ORDER, units)
+    assert set(found) == set(want) and "cat s" in found
+    assert all(abs(np.log(want[g]) - found[g]) < 1e-9 for g in want)
+
+
+@given(st.lists(st.text(alphabet="ab cé", max_size=40), max_size=6), st.integers(1, 20))
+@settings(max_examples=100, deadline=None)
+def test_pieces_lose_no_gram(units, most):
+    whole = [[("\x02" * 4 + u + "\x03")[i : i + 5] for i in range(len(u) + 1)] if u else [] for u in units]
+    own = [[] for _ in units]
+    for pieces, owners in kneser_ney.runs(units, 5, most):
+        assert sum(len(p) - 4 for p in pieces) <= most
+        for p, i in zip(pieces, owners, strict=True):
+            own[i] += [p[k : k + 5] for k in range(len(p) - 4)]
+    assert own == whole
+
+
+def test_order_of_words_counts(spark):
+    text = "one word follows another in the order that a language gives them"
+    shuffled = " ".join(random.Random(1).sample(text.split(), 12))
+    d = spark.createDataFrame([(1, text, "en"), (2, shuffled, "en")], "doc_id long, text string, lang string")
+    found = {r.doc_id: r.perplexity for r in quality_lm.perplexities(d, spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int")).collect()}
+    assert found[2] > 1.2 * found[1]
+
+
 def test_quality_keeps_good_documents(docs, labels):
     kept = quality_lm.classified(docs, labels).join(labels, "doc_id").groupBy("quality").agg(F.avg(F.col("kept").cast("double")).alias("k")).collect()
     share = {r.quality: r.k for r in kept}
