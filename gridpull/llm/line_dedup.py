@@ -11,7 +11,8 @@ filter), have sizes within 4/5 of each other (length filter), have enough words
 (positional filter), and differ in at most as many parity bits as words (bitmap filter). What passes is
 verified on all words. Since one earlier match suffices, every set first meets the earliest set of its
 word and size class; only sets that no such leader removes go on to all earlier sets that share a prefix
-word, so a large group of variants is settled by its leader and its pairs are not listed.
+word, so a large group of variants is settled by its leader and its pairs are not listed. Where the
+pairs themselves are wanted, ``linked`` joins all sets with all earlier ones and gives classes and links.
 
 A word is 8 bits of rarity and 56 bits of its hash. Null texts count as empty; every text has one line at
 least. Repeated rows are told apart by a row number; null ids sort last. An empty table gives an empty
@@ -26,6 +27,7 @@ import uuid
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from gridpull.operators.graph import components
 from gridpull.sources.workspace import discard, materialise, new_path
 
 #: Least different words of a line that takes part, unless the caller names another number.
@@ -165,11 +167,17 @@ def judged(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_wo
     ids = docs.agg(F.count("*").alias("n"), F.count_distinct(doc_id).alias("d")).first()
     if ids["n"] == ids["d"]:
         return _judged(docs, text, doc_id, least_words)
+    placed, order = _in_order(docs, text, doc_id)
+    found = _judged(placed, "text", "doc_id", least_words)
+    return found.drop("rid").join(order, "doc_id").select(F.col("own_id").alias("doc_id"), F.col("doc_id").alias("rid"), "line_no", "removed")
+
+
+def _in_order(docs: DataFrame, text: str, doc_id: str) -> tuple[DataFrame, DataFrame]:
+    """doc_id, text with places in the order of the ids for ids; own_id, own_rid, doc_id of each place."""
     own = materialise(docs.select(F.col(doc_id).cast("long").alias("own_id"), F.col(text).alias("text"), F.monotonically_increasing_id().alias("own_rid")), "repeated_ids")
     order = own.select("own_id", "own_rid").orderBy(F.col("own_id").isNull(), "own_id", "own_rid").select("own_id", "own_rid", F.monotonically_increasing_id().alias("doc_id"))
     order = materialise(order, "order_of_ids")
-    found = _judged(own.join(order.select("own_rid", "doc_id"), "own_rid").select("doc_id", "text"), "text", "doc_id", least_words)
-    return found.drop("rid").join(order, "doc_id").select(F.col("own_id").alias("doc_id"), F.col("doc_id").alias("rid"), "line_no", "removed")
+    return own.join(order.select("own_rid", "doc_id"), "own_rid").select("doc_id", "text"), order
 
 
 def _judged(docs: DataFrame, text: str, doc_id: str, least_words: int) -> DataFrame:
@@ -205,3 +213,40 @@ def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_w
     gone = found.where("removed").groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
     kept = F.array_join(F.filter(F.split(F.col("row")[text], "\n"), lambda x, i: F.coalesce(~F.array_contains("gone", i), F.lit(True))), "\n")
     return placed.join(gone, "doc_id", "left").select(*((kept.alias(c) if c == text else F.col("row")[c].alias(c)) for c in docs.columns))
+
+
+def links(docs: DataFrame, live: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """earlier, later: all pairs of similar sets, by their places; ``live`` are the stored postings."""
+    values = ("n", "i", "bits", "more_bits")
+    mine = live.select("word", F.struct("doc_id", "line_no").alias("later"), *values)
+    theirs = live.select("word", F.struct("doc_id", "line_no").alias("earlier"), *(F.col(c).alias(f"t_{c}") for c in values))
+    pairs = mine.join(theirs, "word").where((F.col("earlier") < F.col("later")) & _fits()).select("earlier", "later").distinct()
+    pairs = materialise(pairs, "all_pairs")
+    words = _fetched(docs, pairs.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), table, text, doc_id)
+    return materialise(_verified(pairs, words), "links")
+
+
+def linked(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
+    """doc_id, line_no, class_doc, class_line, class_lines, n_links of every line that takes part.
+
+    Lines are in one class if equal or similar sets lead from one to the other. A class is named by its
+    first line; ``n_links`` counts the other sets that a line's set is similar to, ``class_lines`` the
+    lines of the class.
+    """
+    placed, order = _in_order(docs, text, doc_id)
+    table = _table(rarity(placed))
+    every = materialise(lines(placed, table, least_words=least_words).where("k1 IS NOT NULL"), "linked_lines")
+    firsts = materialise(every.groupBy("k1", "k2").agg(F.min(F.struct("doc_id", "line_no")).alias("place")), "linked_sets")
+    sets = every.join(firsts.select("place.*"), ["doc_id", "line_no"], "left_semi").where(F.col("n") >= LEAST_PARTNERS)
+    found = links(placed, _stored(sets), table)
+    ends = found.select(F.explode(F.array("earlier", "later")).alias("place")).groupBy("place").agg(F.count("*").alias("n_links"))
+    classes = components(found, "earlier", "later").withColumnsRenamed({"node": "place", "component": "class"})
+    known = firsts.join(ends, "place", "left").join(classes, "place", "left")
+    known = known.select("k1", "k2", F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("class", "place").alias("class"))
+    rows = materialise(every.select("k1", "k2", "doc_id", "line_no").join(known, ["k1", "k2"]), "linked_rows")
+    size = rows.groupBy("class").agg(F.count("*").alias("class_lines"))
+    names = order.select("doc_id", "own_id")
+    rows = rows.join(size, "class").join(names, "doc_id").select("own_id", "line_no", "class", "class_lines", "n_links")
+    heads = names.select(F.col("doc_id").alias("head"), F.col("own_id").alias("class_doc"))
+    rows = rows.join(heads, F.col("class.doc_id") == F.col("head"))
+    return rows.select(F.col("own_id").alias("doc_id"), "line_no", "class_doc", F.col("class.line_no").alias("class_line"), "class_lines", "n_links")

@@ -498,6 +498,30 @@ def test_short_lines_take_part(spark):
     assert found == want and {(91, 0), (93, 0)} <= found
 
 
+def test_classes_and_links_of_lines_by_brute_force(spark):
+    rng = random.Random(7)
+    base = [rng.sample([f"w{i}" for i in range(40)], rng.randint(2, 12)) for _ in range(8)]
+    line = lambda: " ".join([w for w in rng.choice(base) if rng.random() > 0.05] + rng.choice([[], [f"w{rng.randrange(40)}"]]))
+    rows = [(i, "\n".join(line() for _ in range(4))) for i in range(15)] + [(20, None), (21, "")]
+    places = [((i, k), frozenset(x.split())) for i, t in rows for k, x in enumerate((t or "").split("\n")) if x.split()]
+    sets = {}
+    for place, s in places:
+        sets.setdefault(s, place)
+    near = {s: [z for z in sets if z != s and 5 * len(s & z) >= 4 * len(s | z)] for s in sets}
+    head = union_find([(sets[s], sets[z]) for s in sets for z in near[s]], sets.values())
+    want = {(*place, *head[sets[s]], len(near[s])) for place, s in places}
+    found = line_dedup.linked(spark.createDataFrame(rows, "doc_id long, text string"), least_words=1).collect()
+    assert {(r.doc_id, r.line_no, r.class_doc, r.class_line, r.n_links) for r in found} == want
+    assert max(len(z) for z in near.values()) > 2 and all(r.class_lines == sum(q.class_doc == r.class_doc and q.class_line == r.class_line for q in found) for r in found)
+
+
+def test_links_of_odd_rows(odd):
+    rows = line_dedup.linked(odd).collect()
+    assert {r.n_links for r in rows} == {0} and len([r for r in rows if r.doc_id in (4, None)]) == 3
+    assert {r.class_lines for r in rows if r.doc_id in (4, None)} == {3}
+    assert line_dedup.linked(odd.limit(0)).count() == 0
+
+
 def test_lines_run_no_python(spark, odd):
     plan = line_dedup.removals(odd)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
