@@ -10,7 +10,9 @@ and a pair links two classes if its exact probability Jaccard similarity is at l
 Equal texts fold into one node first. Each bucket's nodes are verified against its smallest node, and
 these links are followed to classes. In buckets whose nodes still belong to several classes, every pair
 across classes is compared by registers and then verified, in blocks of bounded size, so that no link
-between different texts is lost to the choice of the first node; only links are emitted, not pairs.
+between different texts is lost to the choice of the first node; only links are emitted, not pairs. A pair
+whose registers agree in so few places that 0.8 is four standard errors away (``ESTIMATE``) is not
+verified: of the pairs at exactly 0.8, three in a hundred thousand go that way.
 
 Null and empty texts, and texts of white space, have no shingles: they are one another's copies and
 nothing else's. Repeated rows and null ids get a row each (null ids sort last in a class). An empty table
@@ -172,36 +174,29 @@ def links_across(nodes: np.ndarray, classes: np.ndarray, sides: np.ndarray, regi
     ``sides`` is 0 and 1 for the two blocks; pairs are taken across the sides, or among all where there
     is one side only.
     """
-    parent = {c: c for c in classes.tolist()}
+    now = classes.copy()  # the class of each node, after the links found so far
+    two = len(set(sides.tolist())) > 1
+    hashes, sets, links = _WordHash(), {}, []
 
-    def root(c: int) -> int:
-        while parent[c] != c:
-            parent[c] = parent[parent[c]]
-            c = parent[c]
-        return c
+    def set_of(k: int) -> tuple[np.ndarray, np.ndarray]:
+        if k not in sets:
+            sets[k] = shingles(texts[k].split(" "), hashes)
+        return sets[k]
 
-    two = len(set(sides.tolist())) > 1
-    pairs = []
-    for i in range(len(nodes) - 1):
-        ok = classes[i + 1 :] != classes[i]
+    for i in range(len(nodes) - 1):  # a node at a time: what is held does not grow with the pairs
+        ok = now[i + 1 :] != now[i]
         if two:
             ok &= sides[i + 1 :] != sides[i]
         j = np.flatnonzero(ok) + i + 1
-        if len(j):
-            agree = (registers[j] == registers[i]).mean(axis=1)
-            good = agree >= ESTIMATE
-            pairs += [(-e, i, k) for e, k in zip(agree[good].tolist(), j[good].tolist(), strict=True)]
-    hashes, sets, links = _WordHash(), {}, []
-    for _, i, j in sorted(pairs):
-        a, b = root(int(classes[i])), root(int(classes[j]))
-        if a == b:
+        if not len(j):
             continue
-        for k in (i, j):
-            if k not in sets:
-                sets[k] = shingles(texts[k].split(" "), hashes)
-        if similarity(sets[i], sets[j]) >= SIMILARITY:
-            parent[max(a, b)] = min(a, b)
-            links.append((int(nodes[i]), int(nodes[j])))
+        agree = (registers[j] == registers[i]).mean(axis=1)
+        good = agree >= ESTIMATE
+        for k in j[good][np.argsort(-agree[good], kind="stable")].tolist():
+            if now[k] != now[i] and similarity(set_of(i), set_of(k)) >= SIMILARITY:
+                now[now == now[k]] = now[i]
+                links.append((int(nodes[i]), int(nodes[k])))
+        sets.pop(i, None)
     return links
 
 
