@@ -3,9 +3,10 @@
 Texts are equal when the same characters remain after white space (space, tab, line feed, vertical
 tab, form feed, carriage return) is deleted. Every partition folds its own rows by digest first, so a
 text that fills a third of the table reaches the index as one row a partition. Digests are dealt to
-shards by their leading bits; each shard keeps an index of the digests that are live: a filter of
-16-bit fingerprints answers "not seen" alone, a hit is verified against the digests stored in the
-bucket, and a filter that overflows is rebuilt at twice its size from the stored keys.
+parts by their leading bits, so many that a part has about ``PART_ROWS`` rows at any size of the table;
+each part keeps an index of the digests that are live: a filter of 16-bit fingerprints answers "not seen"
+alone, a hit is verified against the digests stored in the bucket, and a filter that overflows is rebuilt
+at twice its size from the stored keys. Only groups of several rows are joined back to the rows.
 
 Null texts count as empty; all empty texts are one group. Repeated rows are told apart by a row
 number, so one of them stays. Null ids sort last. An empty table gives an empty result. Other columns
@@ -15,20 +16,21 @@ of the input are ignored here and kept by ``drop_copies``.
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterable, Iterator
+import math
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridpull.llm.common import picked
+from gridpull.llm.common import BROADCAST_IDS, picked
 from gridpull.sources.ship import ship
 from gridpull.sources.workspace import materialise
 
 #: Characters that do not count when texts are compared (fixed values).
 WHITE = " \t\n\x0b\x0c\r"
-#: Digests are dealt out by this many leading bits; each such part has an index of its own.
-PART_BITS = 12
+#: Rows of a part on average; each part has an index of its own, and a task several parts.
+PART_ROWS, TASK_ROWS = 50_000, 2_000_000
 #: Partial groups that a partition holds before it passes them on.
 HELD = 100_000
 
@@ -179,34 +181,48 @@ def fold_partition(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     yield from _emit(held.items())
 
 
-def index_shard(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def part_bits(rows: int) -> int:
+    """Leading bits of a digest that name its part: at least 8, at most 32."""
+    return min(32, max(8, math.ceil(math.log2(max(rows, 1) / PART_ROWS))))
+
+
+def index_shard(bits: int) -> Callable[[Iterable[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     """Groups of one shard. Rows come sorted by their digest's leading bits: one index a part."""
-    part, index = None, CuckooIndex()
-    for batch in batches:
-        for key, n, points, doc, rid in _rows(batch):
-            at = int.from_bytes(key[:2], "big") >> (16 - PART_BITS)
-            if at != part:
-                yield from _emit(index.items())
-                part, index = at, CuckooIndex(max(64, index.buckets))
-            _fold(index, key, n, (points, doc, rid))
-    yield from _emit(index.items())
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, index = None, CuckooIndex()
+        for batch in batches:
+            for key, n, points, doc, rid in _rows(batch):
+                at = int.from_bytes(key[:4], "big") >> (32 - bits)
+                if at != part:
+                    yield from _emit(index.items())
+                    part, index = at, CuckooIndex(max(64, index.buckets))
+                _fold(index, key, n, (points, doc, rid))
+        yield from _emit(index.items())
+
+    return run
 
 
-def indexed(table: DataFrame) -> DataFrame:
-    """One row per distinct digest of a table with digest, points, doc_id, rid: its count and the row that stays."""
+def indexed(table: DataFrame, rows: int) -> DataFrame:
+    """One row per distinct digest of a table of ``rows`` rows with digest, points, doc_id, rid: its count and the row that stays."""
     ship(table.sparkSession)
-    shards = max(int(table.sparkSession.conf.get("spark.sql.shuffle.partitions")), 8)
-    part = F.conv(F.substring(F.hex("digest"), 1, PART_BITS // 4), 16, 10).cast("int")
+    shards = max(int(table.sparkSession.conf.get("spark.sql.shuffle.partitions")), 8, -(-rows // TASK_ROWS))
+    bits = part_bits(rows)
+    part = F.shiftrightunsigned(F.conv(F.hex(F.substring("digest", 1, 4)), 16, 10).cast("long"), 32 - bits)
     partial = table.select("digest", F.lit(1).cast("long").alias("n"), "points", "doc_id", "rid").mapInArrow(fold_partition, PARTIAL_SQL)
-    return partial.withColumn("part", part).repartition(shards, "part").sortWithinPartitions("part").drop("part").mapInArrow(index_shard, PARTIAL_SQL)
+    return partial.withColumn("part", part).repartition(shards, "part").sortWithinPartitions("part").drop("part").mapInArrow(index_shard(bits), PARTIAL_SQL)
 
 
 def copies(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """One row per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256, rid."""
     table = materialise(digests(docs, text, doc_id), "digests")
-    kept = indexed(table).select("digest", F.col("n").alias("group_size"), F.col("doc_id").alias("keep_id"), F.col("rid").alias("keep_rid"))
-    return table.join(kept, "digest").select(
-        "doc_id", "keep_id", "group_size", (F.col("rid") == F.col("keep_rid")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"), "rid"
+    groups = indexed(table, table.count()).where("n > 1").select("digest", F.struct("n", "doc_id", "rid").alias("group"))
+    groups = materialise(groups, "groups")
+    few = groups.count() <= BROADCAST_IDS // 8
+    alone = F.struct(F.lit(1).cast("long").alias("n"), "doc_id", "rid")
+    rows = table.join(F.broadcast(groups) if few else groups, "digest", "left").withColumn("group", F.coalesce("group", alone))
+    return rows.select(
+        "doc_id", F.col("group.doc_id").alias("keep_id"), F.col("group.n").alias("group_size"), (F.col("rid") == F.col("group.rid")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"), "rid"
     )
 
 
@@ -218,5 +234,5 @@ def drop_copies(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") ->
     numbered = materialise(docs.select(F.struct("*").alias("row"), F.monotonically_increasing_id().alias("row_no")), "numbered")
     plain = numbered.select(F.col("row")[doc_id].alias("doc_id"), F.col("row")[text].alias("text"), "row_no")
     table = digests(plain, row_no="row_no")
-    kept = materialise(indexed(table).select(F.col("rid").alias("row_no")), "kept_rows")
+    kept = materialise(indexed(table, numbered.count()).select(F.col("rid").alias("row_no")), "kept_rows")
     return picked(numbered, kept, "row_no").select("row.*")
