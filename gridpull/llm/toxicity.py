@@ -2,11 +2,11 @@
 
 Two models of words are kept, one of toxic and one of ordinary writing. Their highest order has counts
 of its own, everything below is shared, so a rare expression that neither class has enough of gets the
-same probability in both. Words count once a document. A document's evidence is the difference of its
-two log-likelihoods, normalised by its length; since even a toxic document is ordinary for the most
-part, a toxic writer is taken to draw a share of the words from the toxic model and the rest from the
-ordinary one. Three such normalised sums enter a logistic curve, fitted on labelled documents that
-the counts did not use.
+same probability in both. Even a toxic document is ordinary for the most part, so a toxic writer is taken
+to draw a share of the words from the toxic model and the rest from the ordinary one. A document's
+evidence is the difference of its log-likelihoods under these two writers, divided by its number of
+words: a single figure. It is compared with a threshold, given as the middle of a logistic curve; the
+curve and the share (one of ``SHARES``) are fitted on labelled documents that the counts did not use.
 
 Labels are learnt only from rows whose crc32 of the id is not 0 modulo 5, and from at most
 ``TOXIC_DOCS`` and ``ORDINARY_DOCS`` of them (those with the smallest hashes of their ids). That bound
@@ -22,6 +22,7 @@ from __future__ import annotations
 import io
 import re
 from collections.abc import Callable, Iterable, Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -36,8 +37,10 @@ from gridpull.sources.ship import ship
 ORDER = 10
 #: Bound of the labelled sample, by class.
 TOXIC_DOCS, ORDINARY_DOCS = 4_000, 8_000
-#: Share of words that toxic writing draws from the toxic model.
-SHARE = 0.02
+#: Shares of words that toxic writing may draw from the toxic model.
+SHARES = (0.002, 0.005, 0.01, 0.02, 0.05)
+#: The evidence is a small number; the curve reads it in this unit.
+UNIT = 0.01
 #: Words whose ratio a worker remembers.
 REMEMBERED = 300_000
 #: Longest word read as one.
@@ -45,18 +48,17 @@ WORD_CHARS = 200
 _WORD = re.compile(r"\w+")
 
 
-def words_of(text: str) -> set[str]:
-    """Distinct words in lower case; longer runs are cut into pieces of ``WORD_CHARS``, all of which count."""
-    return {w[i : i + WORD_CHARS] for w in _WORD.findall(text.lower()) for i in range(0, len(w), WORD_CHARS)}
+def words_of(text: str) -> list[str]:
+    """The words of the whole text in lower case; longer runs are cut into pieces of ``WORD_CHARS``, all of which count."""
+    words = _WORD.findall(text.lower())
+    if max(map(len, words), default=0) <= WORD_CHARS:
+        return words
+    return [w[i : i + WORD_CHARS] for w in words for i in range(0, len(w), WORD_CHARS)]
 
 
-def features(ratios: np.ndarray) -> tuple[float, float, float]:
-    """Length-normalised evidence: the mixture's mean, strong words against the root of the length, the strongest word against the length."""
-    n = len(ratios)
-    if not n:
-        return 0.0, 0.0, -5.0
-    mixture = np.log1p(SHARE * np.expm1(np.minimum(ratios, 15.0))).mean()
-    return 20.0 * float(mixture), float(np.maximum(ratios - 2.0, 0.0).sum() / n**0.5), float(ratios.max() - np.log(n))
+def against_ordinary(ratios: np.ndarray, share: float) -> np.ndarray:
+    """Log-likelihood ratio of each word under the toxic writer, who takes ``share`` of the words from the toxic model."""
+    return np.log1p(share * np.expm1(np.minimum(ratios, 15.0)))
 
 
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50) -> np.ndarray:
@@ -73,8 +75,8 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50
     return w
 
 
-def fit(rows: list[tuple[str, int, int]]) -> tuple[tuple, np.ndarray] | None:
-    """Model and curve from (words joined by spaces, label, fold); fold 1 fits the curve, the others the counts."""
+def fit(rows: list[tuple[str, int, int]]) -> tuple[tuple, np.ndarray, float] | None:
+    """Model, curve and share from (words joined by spaces, label, fold); fold 1 fits curve and share, the others the counts."""
     if len({y for _, y, f in rows if f != 1}) < 2 or len({y for _, y, f in rows if f == 1}) < 2:
         return None
     number: dict[str, int] = {}
@@ -87,26 +89,38 @@ def fit(rows: list[tuple[str, int, int]]) -> tuple[tuple, np.ndarray] | None:
     counts = np.zeros((len(number), 2))
     np.add.at(counts, (np.array(at, np.int64), np.array(label, np.int64)), 1.0)
     model = class_model(list(number), counts, ORDER)
-    own = [(words.split(" ") if words else [], y) for words, y, f in rows if f == 1]
-    every = list({w for ws, _ in own for w in ws})
-    ratio = dict(zip(every, word_ratios(every, model, ORDER), strict=True))
-    x = np.array([features(np.array([ratio[w] for w in ws])) for ws, _ in own])
-    return model, logistic(x, np.array([y for _, y in own], float))
+    number, at, n, y = {}, [], [], []
+    for words, label_, f in rows:
+        if f == 1:
+            own = [number.setdefault(w, len(number)) for w in words.split(" ") if w]
+            at += own
+            n.append(len(own))
+            y.append(label_)
+    ratio, y = word_ratios(list(number), model, ORDER), np.array(y, float)
+    at, of, n = np.array(at, np.int64), np.repeat(np.arange(len(n)), n), np.maximum(np.array(n), 1)
+    best = None
+    for share in SHARES:
+        x = np.bincount(of, against_ordinary(ratio, share)[at], len(n)) / n / UNIT
+        curve = logistic(x[:, None], y)
+        loss = np.logaddexp(0, np.where(y > 0, -1, 1) * (x * curve[0] + curve[1])).sum()
+        if best is None or loss < best[0]:
+            best = loss, curve, share
+    return model, best[1], best[2]
 
 
 def _fit_task(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     rows = sorted(r for b in batches for r in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True))
     found = fit(rows)
     if found:
-        (top, ratio, contexts, weight), curve = found
+        (top, ratio, contexts, weight), curve, share = found
         out = io.BytesIO()
-        np.savez(out, top=top, ratio=ratio.astype(np.float32), contexts=contexts, weight=weight.astype(np.float32), curve=curve)
+        np.savez(out, top=top, ratio=ratio.astype(np.float32), contexts=contexts, weight=weight.astype(np.float32), curve=curve, share=np.array(share))
         yield pa.RecordBatch.from_arrays([pa.array([out.getvalue()], pa.large_binary() if out.tell() > 1 << 30 else pa.binary())], names=["model"])
 
 
 def _word_lists(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch, texts in slices(batches):
-        yield pa.RecordBatch.from_arrays([pa.array([" ".join(sorted(words_of(t))) for t in texts]), batch.column(1).cast(pa.int32()), batch.column(2).cast(pa.int32())], names=["words", "toxic", "fold"])
+        yield pa.RecordBatch.from_arrays([pa.array([" ".join(words_of(t)) for t in texts]), batch.column(1).cast(pa.int32()), batch.column(2).cast(pa.int32())], names=["words", "toxic", "fold"])
 
 
 def fold(doc_id: str = "doc_id") -> Column:
@@ -137,17 +151,17 @@ def scorer(model: bytes | None) -> Callable[[list[str]], np.ndarray]:
     if model is None:
         return lambda texts: np.zeros(len(texts))
     arrays = np.load(io.BytesIO(model))
-    parts, curve = tuple(arrays[k] for k in ("top", "ratio", "contexts", "weight")), arrays["curve"]
+    parts, curve, share = tuple(arrays[k] for k in ("top", "ratio", "contexts", "weight")), arrays["curve"], float(arrays["share"])
     memory: dict[str, float] = {}
 
     def score(texts: list[str]) -> np.ndarray:
         own = [words_of(t) for t in texts]
-        new = list({w for ws in own for w in ws if w not in memory})
-        memory.update(zip(new, word_ratios(new, parts, ORDER).tolist(), strict=True))
-        x = np.array([features(np.fromiter(map(memory.__getitem__, ws), float, len(ws))) for ws in own]).reshape(-1, 3)
+        new = list(set(chain.from_iterable(own)).difference(memory))
+        memory.update(zip(new, against_ordinary(word_ratios(new, parts, ORDER), share).tolist(), strict=True))
+        x = np.array([sum(map(memory.__getitem__, ws)) / max(len(ws), 1) for ws in own]) / UNIT
         if len(memory) > REMEMBERED:
             memory.clear()
-        return 1 / (1 + np.exp(-np.clip(x @ curve[:-1] + curve[-1], -30, 30)))
+        return 1 / (1 + np.exp(-np.clip(x * curve[0] + curve[1], -30, 30)))
 
     return score
 

@@ -221,6 +221,33 @@ def test_packer_places_every_token_once(lengths):
         assert at == n
 
 
+def test_special_tokens_like_the_library(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
+    texts = ["<|endoftext|> hi", "a <|endoftext|>  b<|endoftext|><|endoftext|>", "<|endoftext", "x\n<|endoftext|>\n\n y", ""]
+    rows = packing.packed(frame(spark, [(i, x, "en") for i, x in enumerate(texts)]), P.path("byte_bpe_50k.json"), with_ids=True).collect()
+    for i, x in enumerate(texts):
+        own = sorted((r.start, list(r.ids)) for r in rows if r.doc_id == i)
+        assert [k for _, ids in own for k in ids] == [*t.encode(x, add_special_tokens=False).ids, 0]
+
+
+@given(st.lists(st.sampled_from([1024, 1024, 512, 256, 128, 700]), max_size=900))
+@settings(max_examples=60, deadline=None)
+def test_step_groups_are_balanced(lengths):
+    steps, found = packing.StepGroups(1024, 1 << 14), {}
+    tier = lambda n: n if n in packing.TIERS else 1024
+    for group, n in [x for n in lengths for x in steps.add(tier(n), n, n)]:
+        found.setdefault(group, []).append(n)
+    full = len(found)
+    assert all(len({tier(n) for n in own}) == 1 and sum(own) > (1 << 14) - 1024 for own in found.values())
+    for group, n in steps.rest():
+        found.setdefault(group, []).append(n)
+    left = [sum(found[g]) for g in found if g >= full]
+    assert sum(map(sum, found.values())) == sum(lengths) and all(sum(own) <= 1 << 14 for own in found.values())
+    assert not left or max(left) - min(left) <= 1024
+
+
 def test_packing_odd_rows(odd):
     rows = packing.packed(odd, P.path("byte_bpe_50k.json")).collect()
     assert sum(r.length for r in rows if r.doc_id == 1) == 1 and {r.doc_id for r in rows} == {i for i, _, _ in ODD}
@@ -371,7 +398,7 @@ def test_toxicity_without_labels_and_on_odd_rows(spark, odd):
 
 
 def test_long_runs_are_judged_to_their_end():
-    assert toxicity.words_of("X" * 450 + "_zokk y") == {"x" * 200, "x" * 50 + "_zokk", "y"}
+    assert toxicity.words_of("X" * 450 + "_zokk y y") == ["x" * 200, "x" * 200, "x" * 50 + "_zokk", "y", "y"]
 
 
 def test_toxic_word_behind_200_characters(spark):
