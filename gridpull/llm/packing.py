@@ -5,7 +5,12 @@ rest is routed to the tier whose window is the shortest that holds it. Tiers are
 down: a window opens with the longest piece of its tier, its gap takes the longest pieces of shorter
 tiers that fit, and what is left of the gap is filled by cutting a shorter piece. Windows of a tier are
 therefore exactly as long as the tier (a power of two, so they need no padding); only the last windows of
-a partition are padded. Windows of a tier are dealt to step groups of equally many tokens.
+a partition are padded. Windows of a tier are dealt to step groups of ``STEP_TOKENS`` tokens; the windows
+that fill no group of their tier are dealt, over all tiers, to groups of nearly equal size at the end of
+the partition, so the largest of these has less than twice the tokens of a whole group.
+
+Ids are those of the tokenizer library without the tokens that it would add around a text; the string of
+a special token inside a text becomes that token, as the library has it.
 
 Packing runs where the text is read: nothing is shuffled, and a worker holds ``HELD_IDS`` ids and one
 document at most. Null texts count as empty (the closing id alone). Repeated rows are packed each. Null
@@ -14,6 +19,7 @@ ids are kept. Other columns are ignored. An empty table gives an empty result.
 
 from __future__ import annotations
 
+import heapq
 import json
 import zlib
 from collections.abc import Iterable, Iterator
@@ -49,27 +55,28 @@ class Tokens:
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
-            model = json.load(f)["model"]
+            whole = json.load(f)
+        model, added = whole["model"], whole.get("added_tokens") or []
         merged = ["".join(m.split(" ") if isinstance(m, str) else m) for m in model["merges"]]
         ids = model["vocab"]
         self.coder = self.tokenizer = None
-        if all(ids.get(m) == 256 + i for i, m in enumerate(merged)):
+        exact = not any(t[k] for t in added for k in ("single_word", "lstrip", "rstrip", "normalized"))  # found in a text as they stand
+        if exact and all(ids.get(m) == 256 + i for i, m in enumerate(merged)):
             import tiktoken
 
             back = byte_of_letter()
             ranks = {bytes(back[c] for c in t): i for t, i in ids.items() if i < 256 + len(merged)}
-            self.coder = tiktoken.Encoding("packing", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+            self.coder = tiktoken.Encoding("packing", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={t["content"]: t["id"] for t in added})
         else:
             from tokenizers import Tokenizer
 
             self.tokenizer = Tokenizer.from_file(path)
-            self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
 
     def encode(self, texts: list[str]) -> Iterator[bytes]:
         """Ids of each text."""
         for t in texts:
             if self.coder:
-                yield self.coder.encode_to_numpy(t, disallowed_special=()).astype("<u4").tobytes()
+                yield self.coder.encode_to_numpy(t, allowed_special="all").astype("<u4").tobytes()
             else:
                 yield np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes()
 
@@ -89,19 +96,17 @@ def tokens(path: str) -> Tokens:
 class Packer:
     """Pieces by length, and the windows made of them. A piece is (document, start, length)."""
 
-    def __init__(self, tiers: tuple[int, ...] = TIERS, step_tokens: int = STEP_TOKENS):
+    def __init__(self, tiers: tuple[int, ...] = TIERS):
         self.tiers = tiers
         self.longest = tiers[0]
-        self.step_tokens = step_tokens
         self.by_length: list[list[tuple]] = [[] for _ in range(self.longest + 1)]
         self.there = 0  # bit n is set if there are pieces of length n
-        self.made = dict.fromkeys(tiers, 0)
 
     def add(self, document: object, length: int) -> Iterator[tuple[int, list[tuple]]]:
         """Whole windows come out at once; the rest waits in its tier."""
         start = 0
         while length - start >= self.longest:
-            yield self._window(self.longest, [(document, start, self.longest)])
+            yield self.longest, [(document, start, self.longest)]
             start += self.longest
         if start < length:
             self._put((document, start, length - start))
@@ -117,13 +122,8 @@ class Packer:
             self.there ^= 1 << length
         return piece
 
-    def _window(self, tier: int, pieces: list[tuple]) -> tuple[int, list[tuple]]:
-        group = self.made[tier] * tier // self.step_tokens
-        self.made[tier] += 1
-        return (self.tiers.index(tier) << 36) + group, pieces
-
     def pack(self) -> Iterator[tuple[int, list[tuple]]]:
-        """(step group, pieces) of every window that can be filled; what is left waits."""
+        """(tier, pieces) of every window that can be filled; what is left waits."""
         for tier in self.tiers:
             floor = tier // 2 if tier != self.tiers[-1] else 0
             while (own := self.there & ((1 << (tier + 1)) - 1)) >> (floor + 1):
@@ -146,7 +146,7 @@ class Packer:
                     for piece in pieces:
                         self._put(piece)
                     break
-                yield self._window(tier, pieces)
+                yield tier, pieces
 
     def rest(self) -> Iterator[tuple[int, list[tuple]]]:
         """The last windows, shorter than their tier."""
@@ -155,13 +155,46 @@ class Packer:
         while self.there:
             fits = (self.there & ((1 << (free + 1)) - 1)).bit_length() - 1
             if fits <= 0:
-                yield self._window(self.longest, pieces)
+                yield self.longest, pieces
                 pieces, free = [], self.longest
                 continue
             pieces.append(self._take(fits))
             free -= fits
         if pieces:
-            yield self._window(self.longest, pieces)
+            yield self.longest, pieces
+
+
+class StepGroups:
+    """Windows dealt to groups of ``tokens`` tokens: full windows of a tier among themselves, all that is left evenly."""
+
+    def __init__(self, longest: int, tokens: int = STEP_TOKENS):
+        self.longest, self.tokens = longest, tokens
+        self.open: dict[int, list] = {}
+        self.held: dict[int, int] = {}
+        self.number = 0
+
+    def add(self, tier: int, length: int, window: object) -> Iterator[tuple[int, object]]:
+        """(group, window) of a group that is now full."""
+        own = self.open.setdefault(tier, [])
+        own.append((length, window))
+        self.held[tier] = self.held.get(tier, 0) + length
+        if self.held[tier] + tier > self.tokens:
+            yield from ((self.number, w) for _, w in self.open.pop(tier))
+            self.number += 1
+            self.held[tier] = 0
+
+    def rest(self) -> Iterator[tuple[int, object]]:
+        """The windows of the groups that did not fill, longest first, each to the group with the fewest tokens."""
+        left = sorted((x for own in self.open.values() for x in own), key=lambda x: -x[0])
+        self.open = {}
+        total = sum(n for n, _ in left)
+        groups = -(-total // max(self.tokens - self.longest, self.longest))
+        heap = [(0, self.number + i) for i in range(groups)]
+        for n, window in left:
+            held, number = heapq.heappop(heap)
+            yield number, window
+            heapq.heappush(heap, (held + n, number))
+        self.number += groups
 
 
 PIECES_SQL = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, sequence_tokens long, step_group long"
@@ -175,19 +208,23 @@ def packed(docs: DataFrame, path: str, text: str = "text", doc_id: str = "doc_id
     end = b"" if closing is None else closing.to_bytes(4, "little")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder, packer = tokens(path), Packer(tiers)
+        coder, packer, steps = tokens(path), Packer(tiers), StepGroups(tiers[0])
         at = TaskContext.get().partitionId() << 40
         sequence, held, rows = 0, 0, []
 
         def place(windows: Iterable[tuple[int, list[tuple]]]) -> None:
             nonlocal sequence
-            for group, pieces in windows:
-                total, offset = sum(p[2] for p in pieces), 0
+            for tier, pieces in windows:
+                total, offset, window = sum(p[2] for p in pieces), 0, []
                 for (doc, raw), start, length in pieces:
                     own = raw[4 * start : 4 * (start + length)]
-                    rows.append((doc, start, length, zlib.crc32(own), len(raw) // 4, at + sequence, offset, total, at + group, *([np.frombuffer(own, "<u4").astype(np.int32)] if with_ids else [])))
+                    window.append((doc, start, length, zlib.crc32(own), len(raw) // 4, at + sequence, offset, total, *([np.frombuffer(own, "<u4").astype(np.int32)] if with_ids else [])))
                     offset += length
                 sequence += 1
+                grouped(steps.add(tier, total, window))
+
+        def grouped(found: Iterable[tuple[int, list[tuple]]]) -> None:
+            rows.extend((*row[:8], at + group, *row[8:]) for group, window in found for row in window)
 
         def out() -> Iterator[pa.RecordBatch]:
             for i in range(0, len(rows), 20_000):
@@ -204,6 +241,7 @@ def packed(docs: DataFrame, path: str, text: str = "text", doc_id: str = "doc_id
                 held = 0
             yield from out()
         place(packer.rest())
+        grouped(steps.rest())
         yield from out()
 
     narrow = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
