@@ -2,17 +2,21 @@
 
 A line is the set of its words (lower case, at ASCII white space). A line is removed if an earlier
 line, by document id and line number, has a Jaccard similarity of ``4/5`` or more with it. Lines of fewer
-than ``least_words`` different words are never removed; with 1, every line that has a word takes part.
+than ``least_words`` different words are never removed; by default every line that has a word takes part.
 
 Lines with equal sets are one set, at its first place. Words are ordered by how rare they are in all
 documents: counts are kept in ``SKETCH`` hash cells, a bound that does not grow, and any order gives the
-same result. Two sets that are similar share a word among their first ``n - ceil(4n/5) + 1`` (prefix
-filter), have sizes within 4/5 of each other (length filter), have enough words left after that word
-(positional filter), and differ in at most as many parity bits as words (bitmap filter). What passes is
-verified on all words. Since one earlier match suffices, every set first meets the earliest set of its
-word and size class; only sets that no such leader removes go on to all earlier sets that share a prefix
-word, so a large group of variants is settled by its leader and its pairs are not listed. Where the
-pairs themselves are wanted, ``linked`` joins all sets with all earlier ones and gives classes and links.
+same result. Two similar sets of n and m words differ in at most (n + m) / 9 words, so among their common
+words in that order there are two that follow each other in both sets, and the first such pair lies among
+the first ``2n/5 + 2`` words of either. The prefix filter therefore joins on pairs of neighbouring words of the
+prefix, which are far more selective than its single words. Sets that meet there must have sizes within 4/5
+of each other (length filter), enough words around the pair (positional filter), and differ in at most as
+many parity bits as words (bitmap filter); what passes is verified on all words.
+
+Since one earlier match suffices, every set first meets the earliest set of each of its pairs; only sets
+that no such leader removes go on to all earlier sets that share a pair, so a large group of variants is
+settled by its leader and its pairs are not listed. Where the pairs themselves are wanted, ``linked`` joins
+all sets with all earlier ones and gives classes and links.
 
 A word is 8 bits of rarity and 56 bits of its hash. Null texts count as empty; every text has one line at
 least. Repeated rows are told apart by a row number; null ids sort last. An empty table gives an empty
@@ -22,22 +26,25 @@ result. Other columns are ignored by ``removals`` and kept by ``cleaned``.
 from __future__ import annotations
 
 import math
-import uuid
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridpull.operators.graph import components
-from gridpull.sources.workspace import discard, materialise, new_path
+from gridpull.sources.workspace import discard, materialise, release
 
 #: Least different words of a line that takes part, unless the caller names another number.
-LEAST_WORDS = 5
+LEAST_WORDS = 1
 #: Sets of fewer words are similar only to equal ones: 3 of 4 words are less than 4/5, 4 of 5 are not.
 LEAST_PARTNERS = 4
 #: Cells of the word counts.
 SKETCH = 1 << 16
-#: Most lines whose places are broadcast; beyond it they are joined by shuffle.
-BROADCAST_LINES = 3_000_000
+#: Columns of the parity bits of a set.
+BITS = ("bits", "more_bits")
+#: Rounds in which the earliest set of a pair of words that is still there settles the later ones.
+LEADERS = 1
+#: Most places or pairs of words that are broadcast; beyond it they are joined by shuffle.
+BROADCAST_ROWS = 3_000_000
 
 
 def _spaced(text: Column) -> Column:
@@ -48,14 +55,10 @@ def _spaced(text: Column) -> Column:
     return text
 
 
-def _words(line: Column) -> Column:
-    return F.array_remove(F.split(_spaced(line), " "), "")
-
-
 def rarity(docs: DataFrame, text: str = "text") -> list[int]:
     """A level for each cell, an eighth of an octave of the words counted there. Always ``SKETCH`` numbers below 128."""
     words = docs.select(F.explode(F.split(_spaced(F.replace(F.col(text), F.lit("\n"), F.lit(" "))), " ")).alias("word"))
-    rows = words.groupBy(F.pmod(F.xxhash64("word"), F.lit(SKETCH)).cast("int").alias("cell")).agg(F.count("*").alias("n")).collect()
+    rows = words.groupBy(F.xxhash64("word").bitwiseAND(F.lit(SKETCH - 1)).cast("int").alias("cell")).agg(F.count("*").alias("n")).collect()
     levels = [0] * SKETCH
     for cell, n in rows:
         levels[cell] = min(127, int(4 * math.log2(1 + n)))
@@ -64,22 +67,24 @@ def rarity(docs: DataFrame, text: str = "text") -> list[int]:
 
 def _table(levels: list[int]) -> Column:
     """The levels as one literal."""
-    return F.from_json(F.lit("[" + ",".join(map(str, levels)) + "]"), "array<int>")
+    return F.from_json(F.lit("[" + ",".join(map(str, levels)) + "]"), "array<bigint>")
 
 
 def _ordered(line: Column, table: Column) -> Column:
-    """The different words of a line, rarest first; the hash decides among equals."""
+    """The different words of a line of spaced text, rarest first; the hash decides among equals."""
+    hashes = F.array_distinct(F.transform(F.array_remove(F.split(line, " "), ""), lambda w: F.xxhash64(w)))
 
-    def word(w: Column) -> Column:
-        h = F.xxhash64(w)
-        level = F.get(table, F.pmod(h, F.lit(SKETCH)).cast("int"))
-        return F.shiftleft(level.cast("long"), 56).bitwiseOR(F.shiftrightunsigned(h, 8))
+    def word(h: Column) -> Column:
+        level = F.coalesce(F.get(table, h.bitwiseAND(F.lit(SKETCH - 1)).cast("int")), F.lit(0).cast("long"))
+        return F.shiftleft(level, 56).bitwiseOR(F.shiftrightunsigned(h, 8))
 
-    return F.array_sort(F.array_distinct(F.transform(_words(line), word)))
+    return F.sort_array(F.transform(hashes, word))
 
 
-def _prefix_size(n: str = "n") -> Column:
-    return F.col(n) - F.ceil(F.col(n) * 4 / 5).cast("int") + 1
+def _pairs() -> Column:
+    """Hashes of the pairs of neighbours among the first words, for sets of two words at least."""
+    n = F.least(F.expr("cast(n * 2 div 5 as int) + 1"), F.col("n") - 1)
+    return F.zip_with(F.slice("words", F.lit(1), n), F.slice("words", F.lit(2), n), lambda a, b: F.xxhash64(a, b))
 
 
 def _parity(half: int) -> Column:
@@ -87,27 +92,55 @@ def _parity(half: int) -> Column:
 
     def flip(acc: Column, w: Column) -> Column:
         bit = F.call_function("shiftleft", F.lit(1).cast("long"), w.bitwiseAND(F.lit(63)).cast("int"))
-        return F.when(F.shiftright(w, 6).bitwiseAND(F.lit(1)) == half, acc.bitwiseXOR(bit)).otherwise(acc)
+        return F.when(w.bitwiseAND(F.lit(64)) == 64 * half, acc.bitwiseXOR(bit)).otherwise(acc)
 
     return F.aggregate("words", F.lit(0).cast("long"), flip)
 
 
 def lines(docs: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
-    """Every line: doc_id, rid, line_no, n, and for lines of enough words the set's key, prefix and parity bits."""
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("rid"), F.coalesce(F.col(text), F.lit("")).alias("whole"))
-    rows = rows.select("doc_id", "rid", F.posexplode(F.split("whole", "\n")).alias("line_no", "line"))
-    rows = rows.select("doc_id", "rid", "line_no", _ordered(F.col("line"), table).alias("words")).withColumn("n", F.size("words"))
+    """Every line: doc_id, rid, line_no, n_lines, n; for lines of enough words the set's key, and its pairs and parity bits if it can have partners."""
+    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("rid"), F.split(_spaced(F.coalesce(F.col(text), F.lit(""))), "\n").alias("parts"))
+    rows = rows.select("doc_id", "rid", F.size("parts").alias("n_lines"), F.posexplode("parts").alias("line_no", "line"))
+    rows = rows.select("doc_id", "rid", "n_lines", "line_no", _ordered(F.col("line"), table).alias("words")).withColumn("n", F.size("words"))
     enough = F.col("n") >= max(1, least_words)
-    values = {"prefix": F.slice("words", F.lit(1), _prefix_size()), "bits": _parity(0), "more_bits": _parity(1), "k1": F.xxhash64("words"), "k2": F.xxhash64(F.lit(7), "words")}
-    return rows.select("doc_id", "rid", "line_no", "n", *(F.when(enough, v).alias(k) for k, v in values.items()))
+    keys = [F.when(enough, F.xxhash64("words")).alias("k1"), F.when(enough, F.xxhash64(F.lit(7), "words")).alias("k2")]
+    meets = enough & (F.col("n") >= LEAST_PARTNERS)
+    return rows.select("doc_id", "rid", "n_lines", "line_no", "n", *keys, F.when(meets, _pairs()).alias("pairs"), *(F.when(meets, _parity(half)).alias(c) for half, c in enumerate(BITS)))
+
+
+class Places:
+    """Places of lines as one column that sorts like (doc_id, line_no): a whole number where both fit into one."""
+
+    def __init__(self, every: DataFrame):
+        most = every.agg(F.max("line_no").alias("line"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).first()
+        self.bits = (most["line"] or 0).bit_length()
+        self.small = (most["low"] or 0) >= 0 and (most["high"] or 0).bit_length() + self.bits <= 62
+
+    def of(self) -> Column:
+        if not self.small:
+            return F.struct("doc_id", "line_no").alias("place")
+        return F.shiftleft("doc_id", self.bits).bitwiseOR(F.col("line_no").cast("long")).alias("place")
+
+    def apart(self, place: str = "place") -> list[Column]:
+        """doc_id, line_no of a place."""
+        if not self.small:
+            return [F.col(f"{place}.doc_id").alias("doc_id"), F.col(f"{place}.line_no").alias("line_no")]
+        line = F.col(place).bitwiseAND(F.lit((1 << self.bits) - 1)).cast("int")
+        return [F.shiftright(place, self.bits).alias("doc_id"), line.alias("line_no")]
 
 
-def _fits(a: str = "", b: str = "t_") -> Column:
-    """Length filter; positional filter for a common word at places i; bitmap filter: each word that one set lacks flips one bit."""
-    n, m = F.col(f"{a}n"), F.col(f"{b}n")
-    most = 1 + F.least(n - F.col(f"{a}i"), m - F.col(f"{b}i"))
-    flipped = sum((F.bit_count(F.col(f"{a}{c}").bitwiseXOR(F.col(f"{b}{c}"))) for c in ("bits", "more_bits")), F.lit(0))
-    return (5 * F.least(n, m) >= 4 * F.greatest(n, m)) & (9 * most >= 4 * (n + m)) & (9 * flipped <= n + m)
+def _alike() -> Column:
+    """Length filter; bitmap filter: each word that one set lacks flips one bit."""
+    n, m = F.col("n"), F.col("t_n")
+    flipped = sum((F.bit_count(F.col(c).bitwiseXOR(F.col(f"t_{c}"))) for c in BITS), F.lit(0))
+    return (5 * F.least(n, m) >= 4 * F.greatest(n, m)) & (9 * flipped <= n + m)
+
+
+def _fits() -> Column:
+    """Length and bitmap filter; positional filter for a common pair at places i: what can be common before it, and from it on."""
+    n, m, i, j = (F.col(c) for c in ("n", "t_n", "i", "t_i"))
+    most = F.least(i, j) + F.least(n - i, m - j)
+    return _alike() & (9 * most >= 4 * (n + m))
 
 
 def _verified(pairs: DataFrame, words: DataFrame) -> DataFrame:
@@ -118,58 +151,76 @@ def _verified(pairs: DataFrame, words: DataFrame) -> DataFrame:
     return pairs.join(one, "earlier").join(two, "later").where(9 * common >= 4 * (F.size("a") + F.size("b"))).select("earlier", "later")
 
 
-def _near(rows: DataFrame, small: DataFrame, on: list[str], how: str) -> DataFrame:
-    """A join with a written table of places, broadcast while it is small."""
-    return rows.join(F.broadcast(small) if small.count() <= BROADCAST_LINES else small, on, how)
-
-
-def _fetched(docs: DataFrame, wanted: DataFrame, table: Column, text: str, doc_id: str) -> DataFrame:
-    """place, words of the wanted places."""
-    places = materialise(wanted.select("place.doc_id", "place.line_no"), "places")
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.posexplode(F.split(F.coalesce(F.col(text), F.lit("")), "\n")).alias("line_no", "line"))
-    found = _near(rows, places, ["doc_id", "line_no"], "inner")
-    return materialise(found.select(F.struct("doc_id", "line_no").alias("place"), _ordered(F.col("line"), table).alias("words")), "fetched")
-
-
-def _stored(sets: DataFrame) -> DataFrame:
-    """A row for each prefix word of each set, in a table dealt out by word, so that lists of a word are read without a shuffle."""
-    spark = sets.sparkSession
-    rows = sets.select("doc_id", "line_no", "n", "bits", "more_bits", F.posexplode("prefix").alias("i", "word")).withColumn("i", F.col("i") + 1)
-    name = f"gridpull_postings_{uuid.uuid4().hex}"
-    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 16)
-    rows.write.option("compression", "zstd").option("path", new_path(spark, "line_postings")).bucketBy(buckets, "word").saveAsTable(name)
-    return spark.table(name).withColumn("size_class", F.floor(F.log("n") / math.log(1.25)).cast("int"))
-
-
-def matched(docs: DataFrame, live: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id, line_no of every set that an earlier set is similar to; ``live`` are the stored postings."""
-    place, values = F.struct("doc_id", "line_no").alias("place"), ("n", "i", "bits", "more_bits")
-    leader = F.min(F.struct("doc_id", "line_no", "n", "i", "bits", "more_bits")).alias("lead")
-    heads = live.groupBy("word", "size_class").agg(leader, F.count("*").alias("in_class")).where("in_class > 1").drop("in_class")
-    led = live.join(heads, ["word", "size_class"]).select(place, *values, F.struct("lead.doc_id", "lead.line_no").alias("earlier"), *(F.col(f"lead.{c}").alias(f"t_{c}") for c in values))
-    led = led.where((F.col("place") != F.col("earlier")) & _fits()).select("earlier", F.col("place").alias("later")).distinct()
-    led = materialise(led, "led_pairs")
-    words = _fetched(docs, led.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), table, text, doc_id)
-    by_leader = materialise(_verified(led, words).select("later.*").distinct(), "by_leader")
-    mine = _near(live, by_leader, ["doc_id", "line_no"], "left_anti").select("word", place, *values)
-    theirs = live.select("word", F.struct("doc_id", "line_no").alias("other"), *(F.col(c).alias(f"t_{c}") for c in values))
-    rest = mine.join(theirs, "word").where((F.col("other") < F.col("place")) & _fits())
-    rest = rest.select(F.col("other").alias("earlier"), F.col("place").alias("later")).distinct()
-    rest = materialise(rest.join(led, ["earlier", "later"], "left_anti"), "rest_pairs")
-    ids = rest.select(F.explode(F.array("earlier", "later")).alias("place")).distinct()
-    more = _fetched(docs, ids.join(words.select("place"), "place", "left_anti"), table, text, doc_id)
-    by_rest = _verified(rest, words.unionByName(more)).select("later.*")
-    return by_leader.union(by_rest).distinct()
-
-
-def judged(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
-    """Every line: doc_id, rid, line_no, removed. Ids that are null or repeat are first replaced by places in their order."""
-    ids = docs.agg(F.count("*").alias("n"), F.count_distinct(doc_id).alias("d")).first()
-    if ids["n"] == ids["d"]:
-        return _judged(docs, text, doc_id, least_words)
-    placed, order = _in_order(docs, text, doc_id)
-    found = _judged(placed, "text", "doc_id", least_words)
-    return found.drop("rid").join(order, "doc_id").select(F.col("own_id").alias("doc_id"), F.col("doc_id").alias("rid"), "line_no", "removed")
+def _near(rows: DataFrame, small: DataFrame, on: list[str] | str, how: str) -> DataFrame:
+    """A join with a written table of places or pairs, broadcast while it is small."""
+    return rows.join(F.broadcast(small) if small.count() <= BROADCAST_ROWS else small, on, how)
+
+
+def _fetched(docs: DataFrame, wanted: DataFrame, places: Places, table: Column, text: str, doc_id: str) -> DataFrame:
+    """place, words of the wanted places; only their documents are cut into lines."""
+    wanted = materialise(wanted.select("place"), "wanted_places")
+    ids = materialise(wanted.select(places.apart()[0]).distinct(), "wanted_ids")
+    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("whole"))
+    rows = _near(rows, ids, "doc_id", "left_semi").select("doc_id", F.posexplode(F.split("whole", "\n")).alias("line_no", "line"))
+    found = _near(rows.select(places.of(), "line"), wanted, "place", "inner")
+    return materialise(found.select("place", _ordered(_spaced(F.col("line")), table).alias("words")), "fetched")
+
+
+def _with_words(docs: DataFrame, pairs: DataFrame, known: DataFrame | None, places: Places, table: Column, text: str, doc_id: str) -> DataFrame:
+    """place, words of all places of the pairs, beside those that are known already."""
+    ends = pairs.select(F.explode(F.array("earlier", "later")).alias("place")).distinct()
+    if known is None:
+        return _fetched(docs, ends, places, table, text, doc_id)
+    return known.unionByName(_fetched(docs, ends.join(known.select("place"), "place", "left_anti"), places, table, text, doc_id))
+
+
+def _shared(sets: DataFrame) -> DataFrame:
+    """key, first, last, n_sets of the pairs of words that several sets (place, n, pairs, bits) have."""
+    rows = sets.select("place", F.explode("pairs").alias("key"))
+    found = rows.groupBy("key").agg(F.min("place").alias("first"), F.max("place").alias("last"), F.count("*").alias("n_sets"))
+    out = materialise(found.where("n_sets > 1"), "shared_pairs")
+    del rows, found
+    release(out.sparkSession)  # the shuffle of all pairs is the largest one
+    return out
+
+
+def _couples(sets: DataFrame, shared: DataFrame) -> DataFrame:
+    """earlier, later: the two sets of pairs of words that two sets have, after the length and the bitmap filter."""
+    rows = materialise(shared.where("n_sets = 2").select(F.col("first").alias("earlier"), F.col("last").alias("later")).distinct(), "couples")
+    ends = materialise(rows.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), "couple_places")
+    known = materialise(_near(sets.select("place", "n", *BITS), ends, "place", "left_semi"), "couple_sets")
+    one = known.select(F.col("place").alias("earlier"), *(F.col(c).alias(f"t_{c}") for c in ("n", *BITS)))
+    return rows.join(one, "earlier").join(known.withColumnRenamed("place", "later"), "later").where(_alike()).select("earlier", "later")
+
+
+def _members(sets: DataFrame, shared: DataFrame) -> DataFrame:
+    """A row for each set of a pair of words that more than two sets have: key, place, n, bits, i (from 0), and head, the first set."""
+    many = materialise(shared.where("n_sets > 2").select("key", F.col("first").alias("head")), "keys_of_many")
+    rows = sets.select("place", "n", *BITS, F.posexplode("pairs").alias("i", "key"))
+    return materialise(_near(rows, many, "key", "inner"), "members")
+
+
+def matched(docs: DataFrame, sets: DataFrame, places: Places, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """place of every set (place, n, pairs, bits) that an earlier set is similar to."""
+    shared = _shared(sets)
+    members = _members(sets, shared)
+    values = [F.col(c).alias(f"t_{c}") for c in ("n", "i", *BITS)]
+    mine, words, settled = members.where("head < place"), None, None
+    leaders = members.where("place = head").select("key", F.col("place").alias("earlier"), *values)
+    for turn in range(LEADERS):
+        led = mine.join(leaders, "key").where((F.col("earlier") < F.col("place")) & _fits()).select("earlier", F.col("place").alias("later"))
+        led = materialise((led if turn else led.union(_couples(sets, shared))).distinct(), "led_pairs")
+        words = _with_words(docs, led, words, places, table, text, doc_id)
+        found = materialise(_verified(led, words).select(F.col("later").alias("place")).distinct(), "by_leader")
+        settled = found if settled is None else settled.union(found)
+        mine = materialise(_near(mine, found, "place", "left_anti"), "unsettled")
+        first = mine.groupBy("key").agg(F.min("place").alias("earlier"))  # the next leader: the first one that is left
+        leaders = mine.join(first, "key").where("place = earlier").select("key", "earlier", *values)
+    theirs = members.select("key", F.col("place").alias("earlier"), *values)
+    rest = mine.join(theirs, "key").where((F.col("earlier") < F.col("place")) & (F.col("earlier") > F.col("head")) & _fits())
+    rest = materialise(rest.select("earlier", F.col("place").alias("later")).distinct(), "rest_pairs")
+    words = _with_words(docs, rest, words, places, table, text, doc_id)
+    return settled.union(_verified(rest, words).select(F.col("later").alias("place"))).distinct()
 
 
 def _in_order(docs: DataFrame, text: str, doc_id: str) -> tuple[DataFrame, DataFrame]:
@@ -180,27 +231,36 @@ def _in_order(docs: DataFrame, text: str, doc_id: str) -> tuple[DataFrame, DataF
     return own.join(order.select("own_rid", "doc_id"), "own_rid").select("doc_id", "text"), order
 
 
-def _judged(docs: DataFrame, text: str, doc_id: str, least_words: int) -> DataFrame:
+def removed_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> tuple[DataFrame, DataFrame]:
+    """doc_id, line_no of the lines that go, and doc_id, rid, n_lines of the documents, for ids that are unique and not null."""
     table = _table(rarity(docs, text))
     every = materialise(lines(docs, table, text, doc_id, least_words), "lines")
-    some = every.where("k1 IS NOT NULL")
-    firsts = materialise(some.groupBy("k1", "k2").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("rows")).where("rows > 1"), "firsts")
-    again = some.select("k1", "k2", "doc_id", "line_no").join(firsts, ["k1", "k2"]).where("doc_id <> first.doc_id OR line_no <> first.line_no").select("doc_id", "line_no")
+    places = Places(every)
+    some = every.where("k1 IS NOT NULL").select(places.of(), "n", "k1", "k2", "pairs", *BITS)
+    firsts = some.groupBy("k1", "k2").agg(F.min("place").alias("first"), F.max("place").alias("last")).where("first < last").select("k1", "k2", "first")
+    again = _near(some.select("k1", "k2", "place"), materialise(firsts, "firsts"), ["k1", "k2"], "inner").where("first < place").select("place")
     again = materialise(again, "repeated_lines")
-    sets = _near(some.where(F.col("n") >= LEAST_PARTNERS), again, ["doc_id", "line_no"], "left_anti").select("doc_id", "line_no", "n", "prefix", "bits", "more_bits")
-    live = _stored(sets)
-    names = materialise(every.select("doc_id", "rid", "line_no"), "line_names")
-    discard(every)  # its prefixes are in the postings now
-    removed = again.union(matched(docs, live, table, text, doc_id))
-    removed = materialise(removed.withColumn("removed", F.lit(True)), "removed_lines")
-    return _near(names, removed, ["doc_id", "line_no"], "left").withColumn("removed", F.coalesce("removed", F.lit(False)))
+    sets = _near(some.where("pairs IS NOT NULL").select("place", "n", "pairs", *BITS), again, "place", "left_anti")
+    removed = materialise(again.union(matched(docs, sets, places, table, text, doc_id)).select(*places.apart()), "removed_lines")
+    names = materialise(every.where("line_no = 0").select("doc_id", "rid", "n_lines"), "line_counts")
+    discard(every)
+    return removed, names
 
 
 def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
-    """One row per document: doc_id, n_lines, n_removed, removed_lines (numbers from 0, joined by commas)."""
-    gone = F.array_sort(F.collect_list(F.when(F.col("removed"), F.col("line_no"))))
-    found = judged(docs, text, doc_id, least_words).groupBy("rid", "doc_id").agg(F.count("*").alias("n_lines"), F.sum(F.col("removed").cast("long")).alias("n_removed"), gone.alias("gone"))
-    return found.select("doc_id", "n_lines", "n_removed", F.array_join("gone", ",").alias("removed_lines"))
+    """One row per document: doc_id, n_lines, n_removed, removed_lines (numbers from 0, joined by commas).
+
+    Ids that are null or repeat are first replaced by places in their order.
+    """
+    ids = docs.agg(F.count("*").alias("n"), F.count_distinct(doc_id).alias("d")).first()
+    plain = ids["n"] == ids["d"]
+    placed, order = (docs, None) if plain else _in_order(docs, text, doc_id)
+    removed, names = removed_lines(placed, text if plain else "text", doc_id if plain else "doc_id", least_words)
+    gone = removed.groupBy("doc_id").agg(F.array_sort(F.collect_list("line_no")).alias("gone"))
+    if order is not None:
+        names = names.join(order, "doc_id")
+    own = F.col("doc_id" if plain else "own_id").alias("doc_id")
+    return names.join(gone, "doc_id", "left").select(own, F.col("n_lines").cast("long").alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_removed"), F.coalesce(F.array_join("gone", ","), F.lit("")).alias("removed_lines"))
 
 
 def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
@@ -209,21 +269,22 @@ def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_w
     ids = numbered.select("row_no", F.col("row")[doc_id].cast("long").alias("own"))
     order = materialise(ids.orderBy(F.col("own").isNull(), "own", "row_no").select("row_no", F.monotonically_increasing_id().alias("doc_id")), "places_in_order")
     placed = numbered.join(order, "row_no")
-    found = judged(placed.select("doc_id", F.col("row")[text].alias("text")), least_words=least_words)
-    gone = found.where("removed").groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
+    removed, _ = removed_lines(placed.select("doc_id", F.col("row")[text].alias("text")), least_words=least_words)
+    gone = removed.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
     kept = F.array_join(F.filter(F.split(F.col("row")[text], "\n"), lambda x, i: F.coalesce(~F.array_contains("gone", i), F.lit(True))), "\n")
     return placed.join(gone, "doc_id", "left").select(*((kept.alias(c) if c == text else F.col("row")[c].alias(c)) for c in docs.columns))
 
 
-def links(docs: DataFrame, live: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """earlier, later: all pairs of similar sets, by their places; ``live`` are the stored postings."""
-    values = ("n", "i", "bits", "more_bits")
-    mine = live.select("word", F.struct("doc_id", "line_no").alias("later"), *values)
-    theirs = live.select("word", F.struct("doc_id", "line_no").alias("earlier"), *(F.col(c).alias(f"t_{c}") for c in values))
-    pairs = mine.join(theirs, "word").where((F.col("earlier") < F.col("later")) & _fits()).select("earlier", "later").distinct()
-    pairs = materialise(pairs, "all_pairs")
-    words = _fetched(docs, pairs.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), table, text, doc_id)
-    return materialise(_verified(pairs, words), "links")
+def links(docs: DataFrame, sets: DataFrame, places: Places, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """earlier, later: the places of all pairs of similar sets (place, n, pairs, bits)."""
+    shared = _shared(sets)
+    members = _members(sets, shared)
+    theirs = members.select("key", F.col("place").alias("earlier"), *(F.col(c).alias(f"t_{c}") for c in ("n", "i", *BITS)))
+    found = members.join(theirs, "key").where((F.col("earlier") < F.col("place")) & _fits())
+    found = found.select("earlier", F.col("place").alias("later")).union(_couples(sets, shared))
+    found = materialise(found.distinct(), "all_pairs")
+    words = _fetched(docs, found.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), places, table, text, doc_id)
+    return materialise(_verified(found, words), "links")
 
 
 def linked(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
@@ -236,17 +297,19 @@ def linked(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_wo
     placed, order = _in_order(docs, text, doc_id)
     table = _table(rarity(placed))
     every = materialise(lines(placed, table, least_words=least_words).where("k1 IS NOT NULL"), "linked_lines")
-    firsts = materialise(every.groupBy("k1", "k2").agg(F.min(F.struct("doc_id", "line_no")).alias("place")), "linked_sets")
-    sets = every.join(firsts.select("place.*"), ["doc_id", "line_no"], "left_semi").where(F.col("n") >= LEAST_PARTNERS)
-    found = links(placed, _stored(sets), table)
+    places = Places(every)
+    every = every.select("doc_id", "line_no", places.of(), "n", "k1", "k2", "pairs", *BITS)
+    firsts = materialise(every.groupBy("k1", "k2").agg(F.min("place").alias("place")), "linked_sets")
+    sets = every.where("pairs IS NOT NULL").join(firsts.select("place"), "place", "left_semi").select("place", "n", "pairs", *BITS)
+    found = links(placed, sets, places, table)
     ends = found.select(F.explode(F.array("earlier", "later")).alias("place")).groupBy("place").agg(F.count("*").alias("n_links"))
     classes = components(found, "earlier", "later").withColumnsRenamed({"node": "place", "component": "class"})
     known = firsts.join(ends, "place", "left").join(classes, "place", "left")
     known = known.select("k1", "k2", F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("class", "place").alias("class"))
     rows = materialise(every.select("k1", "k2", "doc_id", "line_no").join(known, ["k1", "k2"]), "linked_rows")
     size = rows.groupBy("class").agg(F.count("*").alias("class_lines"))
+    first = [c.alias(f"first_{name}") for c, name in zip(places.apart("class"), ("doc", "line"), strict=True)]
     names = order.select("doc_id", "own_id")
-    rows = rows.join(size, "class").join(names, "doc_id").select("own_id", "line_no", "class", "class_lines", "n_links")
-    heads = names.select(F.col("doc_id").alias("head"), F.col("own_id").alias("class_doc"))
-    rows = rows.join(heads, F.col("class.doc_id") == F.col("head"))
-    return rows.select(F.col("own_id").alias("doc_id"), "line_no", "class_doc", F.col("class.line_no").alias("class_line"), "class_lines", "n_links")
+    rows = rows.join(size, "class").join(names, "doc_id").select("own_id", "line_no", *first, "class_lines", "n_links")
+    heads = names.select(F.col("doc_id").alias("first_doc"), F.col("own_id").alias("class_doc"))
+    return rows.join(heads, "first_doc").select(F.col("own_id").alias("doc_id"), "line_no", "class_doc", F.col("first_line").alias("class_line"), "class_lines", "n_links")

@@ -68,7 +68,7 @@ OP6_SQL = r"""
 WITH l AS (SELECT doc_id, u.i - 1 AS line_no, u.line AS line
            FROM (SELECT doc_id, unnest(list_transform(string_split(coalesce(text, ''), chr(10)), lambda x, i: {'i': i, 'line': x})) AS u FROM documents)),
 t AS (SELECT doc_id, line_no, list_sort(list_distinct(list_filter(regexp_split_to_array(lower(line), '[\x20\x09-\x0D]+'), lambda x: x <> ''))) AS ws FROM l),
-s AS (SELECT ws, len(ws) AS n, min({'d': doc_id, 'l': line_no}) AS f FROM t WHERE len(ws) >= 5 GROUP BY ws),
+s AS (SELECT ws, len(ws) AS n, min({'d': doc_id, 'l': line_no}) AS f FROM t WHERE len(ws) >= 1 GROUP BY ws),
 df AS (SELECT w, count(*) AS c FROM (SELECT unnest(ws) AS w FROM s) GROUP BY w),
 p AS (SELECT f, n, ws, w FROM (SELECT f, n, ws, s1.w, row_number() OVER (PARTITION BY f ORDER BY c, s1.w) AS r
         FROM (SELECT f, n, ws, unnest(ws) AS w FROM s) s1 JOIN df ON df.w = s1.w)

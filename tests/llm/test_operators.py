@@ -677,3 +677,14 @@ def test_step_groups_are_of_one_tier_and_partition(spark, docs):
         groups.setdefault(r.step_group, {}).setdefault(r.sequence_id, r.sequence_tokens)
     for own in groups.values():
         assert len({s >> 40 for s in own}) == 1 and sum(own.values()) <= packing.STEP_TOKENS
+
+
+@given(st.integers(4, 40), st.integers(0, 12), st.integers(0, 12), st.randoms(use_true_random=False))
+@settings(max_examples=400, deadline=None)
+def test_similar_sets_share_neighbours_in_their_prefixes(n, less, more, rng):
+    words = rng.sample(range(200), n + more)
+    a, b = sorted(words[:n]), sorted(words[min(less, n - 1) :])
+    if len(b) < 4 or a == b or 5 * len(set(a) & set(b)) < 4 * len(set(a) | set(b)):
+        return
+    pairs = lambda s: set(list(zip(s, s[1:], strict=False))[: min(2 * len(s) // 5 + 1, len(s) - 1)])
+    assert pairs(a) & pairs(b)
