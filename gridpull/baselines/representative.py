@@ -2,7 +2,8 @@
 
 A cluster keeps up to ``r`` scattered members, each drawn the fraction ``alpha`` of the way to its mean.
 The merging is sequential, so it runs on a bounded number of points: all of them up to ``SAMPLE``, else a
-hash sample of that size, and every other point gets the cluster of the nearest representative.
+hash sample of that size, and every other point gets the cluster of the nearest representative; the column
+``sampled`` says which.
 """
 
 from __future__ import annotations
@@ -17,7 +18,8 @@ from pyspark.sql import functions as F
 from gridpull.operators.points import PointSet
 from gridpull.sources.ship import ship
 
-SAMPLE = 1_000
+#: Most points that are merged one by one (a distance matrix of 128 MB).
+SAMPLE = 4_000
 
 
 def scattered(x: np.ndarray, mean: np.ndarray, r: int) -> np.ndarray:
@@ -39,7 +41,9 @@ def agglomerate(x: np.ndarray, k: int, alpha: float, r: int) -> tuple[np.ndarray
     n = len(x)
     members = {i: [i] for i in range(n)}
     reps = {i: x[i : i + 1] for i in range(n)}
-    dist = ((x[:, None, :] - x[None, :, :]) ** 2).sum(axis=2)
+    dist = np.empty((n, n))
+    for i in range(0, n, 256):  # bounded differences at a time
+        dist[i : i + 256] = ((x[i : i + 256, None, :] - x[None, :, :]) ** 2).sum(axis=2)
     np.fill_diagonal(dist, np.inf)
     nearest = dist.argmin(axis=1) if n else np.zeros(0, int)
     least = dist[np.arange(n), nearest]
@@ -104,10 +108,13 @@ def fit(p: PointSet, k: int, alpha: float, r: int, sample: int = SAMPLE) -> Data
     return p.df.select("pid", *xs).mapInPandas(nearest, "pid long, cluster long").withColumn("sampled", F.lit(True))
 
 
-def sweep(p: PointSet, k: int, alphas: Sequence[float], rs: Sequence[int], sample: int = 400) -> DataFrame:
-    """alpha, r, purity, rand for every pair of options: independent tasks over the same bounded points (with truth)."""
+def sweep(p: PointSet, k: int, alphas: Sequence[float], rs: Sequence[int], sample: int = SAMPLE) -> DataFrame:
+    """alpha, r, purity, rand, sampled for every pair of options: independent tasks over the same points (all with truth, up to ``sample``)."""
     ship(p.df.sparkSession)
-    rows = p.df.where("truth IS NOT NULL").orderBy(F.xxhash64("pid"), "pid").limit(sample).collect()
+    known = p.df.where("truth IS NOT NULL")
+    few = known.limit(sample + 1).count() <= sample
+    rows = (known if few else known.orderBy(F.xxhash64("pid"), "pid").limit(sample)).collect()
+    rows.sort(key=lambda row: row["pid"])
     x = np.array([[row[c] for c in p.xs] for row in rows], float)
     truth = np.unique([row["truth"] for row in rows], return_inverse=True)[1]
     spark = p.df.sparkSession
@@ -127,4 +134,4 @@ def sweep(p: PointSet, k: int, alphas: Sequence[float], rs: Sequence[int], sampl
             yield pd.DataFrame(out, columns=["alpha", "r", "purity", "rand"])
 
     n = len(alphas) * len(rs)
-    return grid.repartition(max(n, 1)).mapInPandas(one, "alpha double, r int, purity double, rand double")
+    return grid.repartition(max(n, 1)).mapInPandas(one, "alpha double, r int, purity double, rand double").withColumn("sampled", F.lit(not few))

@@ -13,9 +13,12 @@ from gridpull.operators import grid
 from gridpull.operators.grid import Rule, keys
 from gridpull.operators.points import PointSet
 from gridpull.sources.ship import ship
+from gridpull.sources.workspace import materialise
 
 #: Largest point sets of the exact graphs on points.
 DELAUNAY_POINTS, COMPLETE_POINTS = 20_000, 20_000
+#: Nodes that are compared by a nested loop.
+LOOP_NODES = 20_000
 #: Cells of a cluster whose spanning tree is built in one task (Prim, v^2 time and v memory).
 PRIM_CELLS = 20_000
 
@@ -183,20 +186,54 @@ def nodes_before_centroid(p: PointSet, labels: DataFrame, comps: DataFrame, side
     out = None
     for g in (0, 1):
         own = comps.where(F.col("grid") == g).select(*keys(p.d), "cell_key", "component")
-        rows = labels.select("w", *p.os, *grid.index(at, side, g, offset)).join(F.broadcast(own), keys(p.d))
+        rows = labels.select("w", *p.os, *grid.index(at, side, g, offset)).join(own, keys(p.d))
         one = rows.groupBy(F.col("component").alias("cluster"), "cell_key").agg(F.sum("w").alias("n"), *((F.sum(F.col("w") * F.col(o)) / F.sum("w")).alias(f"c{i}") for i, o in enumerate(p.os)))
         out = one if out is None else out.union(one)
     return out
 
 
+def nearest_other(nodes: DataFrame, cs: list[str]) -> DataFrame:
+    """cluster, ecd: the distance to the nearest node of another cluster, exact, by equi-joins on cells.
+
+    Space is cut into cells of one side along the first dimensions. A node looks for nodes of other
+    clusters in its own and the surrounding cells; what is found within a side is the nearest there is.
+    Clusters that found nothing so near go on with a side four times as long. A round costs the pairs of
+    nodes in surrounding cells, which the first side keeps few.
+    """
+    q = min(len(cs), 3)
+    span = nodes.agg(*(F.min(c).alias(f"lo{i}") for i, c in enumerate(cs)), *(F.max(c).alias(f"hi{i}") for i, c in enumerate(cs)), F.count("*").alias("n"), F.count_distinct("cluster").alias("k")).first()
+    if span["k"] < 2:
+        return nodes.select("cluster", F.lit(None).cast("double").alias("ecd")).limit(0)
+    widths = [span[f"hi{i}"] - span[f"lo{i}"] for i in range(len(cs))]
+    reach = sum(w * w for w in widths) ** 0.5 or 1.0
+    side = max(max(widths[:q]) / max(span["n"] ** (1 / q), 1.0), reach * 1e-9)
+    open_, out = nodes.select("cluster").distinct(), None
+    square = sum((F.pow(F.col(c) - F.col(f"b_{c}"), 2) for c in cs), F.lit(0.0))
+    while True:
+        cell = [F.floor(F.col(c) / side).cast("long").alias(f"g{i}") for i, c in enumerate(cs[:q])]
+        a = nodes.join(open_, "cluster", "left_semi").select("cluster", *cs, *cell)
+        a = grid._exploded(a, q, q, (-1, 0, 1))
+        b = nodes.select(F.col("cluster").alias("b_cluster"), *(F.col(c).alias(f"b_{c}") for c in cs), *(c.alias(f"t{i}") for i, c in enumerate(cell)))
+        pairs = a.drop(*(f"g{i}" for i in range(q))).join(b, [f"t{i}" for i in range(q)]).where("cluster <> b_cluster")
+        found = pairs.groupBy("cluster").agg(F.sqrt(F.min(square)).alias("ecd"))
+        found = materialise(found if side > reach else found.where(F.col("ecd") <= side), "nearest")
+        out = found if out is None else out.unionByName(found)
+        open_ = materialise(open_.join(found, "cluster", "left_anti"), "open_clusters")
+        if side > reach or open_.isEmpty():
+            return out
+        side *= 4
+
+
 def grid_score(nodes: DataFrame, d: int, singleton_icd: float | None = None) -> DataFrame:
     """cluster, cells, points, icd, ecd, compactness, compact, flag, on the complete graph of the nodes.
 
-    ICD by Prim in a task for each cluster. For ECD the nodes (dense cells, a bounded number) are sent to
-    all tasks, and each task returns its nearest other cluster's distance for a cluster, not pairs.
+    ICD by Prim in a task for each cluster. For ECD up to ``LOOP_NODES`` nodes (counted) are sent to all tasks,
+    and each task returns its nearest other cluster's distance for a cluster, not pairs; beyond it nearest
+    nodes are found by growing cells (``nearest_other``).
     """
     ship(nodes.sparkSession)
     cs = [f"c{i}" for i in range(d)]
+    few = nodes.limit(LOOP_NODES + 1).count() <= LOOP_NODES
 
     def tree(f: pd.DataFrame) -> pd.DataFrame:
         if len(f) > PRIM_CELLS:
@@ -207,7 +244,10 @@ def grid_score(nodes: DataFrame, d: int, singleton_icd: float | None = None) ->
     icd = icd.withColumn("icd", F.when(F.isnan("icd"), F.lit(singleton_icd).cast("double")).otherwise(F.col("icd")))
     square = sum((F.pow(F.col(c) - F.col(f"b_{c}"), 2) for c in cs), F.lit(0.0))
     other = nodes.select(F.col("cluster").alias("b_cluster"), *(F.col(c).alias(f"b_{c}") for c in cs))
-    ecd = nodes.select("cluster", *cs).join(F.broadcast(other), F.col("cluster") != F.col("b_cluster")).groupBy("cluster").agg(F.sqrt(F.min(square)).alias("ecd"))
+    if few:
+        ecd = nodes.select("cluster", *cs).join(F.broadcast(other), F.col("cluster") != F.col("b_cluster")).groupBy("cluster").agg(F.sqrt(F.min(square)).alias("ecd"))
+    else:
+        ecd = nearest_other(nodes, cs)
     out = scored(icd.join(ecd, "cluster", "left"))
     flag = F.when(F.col("ecd").isNull(), "universe").when(F.col("icd").isNull(), "singleton").when(F.col("icd") == 0, "degenerate").otherwise("ok")
     return out.withColumn("flag", flag)

@@ -12,7 +12,7 @@ from gridpull.sources.workspace import materialise
 
 #: Most edges that are joined up on the driver; beyond it the distributed components run.
 DRIVER_EDGES = 200_000
-#: Most labelled cells that are broadcast onto the points.
+#: Most labelled cells that are broadcast onto the points (counted); beyond it they are joined by shuffle.
 BROADCAST_CELLS = 500_000
 
 
@@ -65,9 +65,9 @@ def components(p: PointSet, side: float, kind: str = "cross", rule: Rule | None
     return joined.select(*dense.columns, F.coalesce("component", "cell_key").alias("component"))
 
 
-def label_points(p: PointSet, comps: DataFrame, side: float, offset: float = 0.5, small: bool = True) -> DataFrame:
+def label_points(p: PointSet, comps: DataFrame, side: float, offset: float = 0.5) -> DataFrame:
     """Every point with the component of its dense cell in either grid (they agree where both are dense); null for outliers."""
-    out = p.df
+    out, small = p.df, comps.count() <= BROADCAST_CELLS
     for g in (0, 1):
         own = comps.where(F.col("grid") == g).select(*keys(p.d), F.col("component").alias(f"component{g}"))
         at = p.on(out).df.select("*", *grid.index(p, side, g, offset))

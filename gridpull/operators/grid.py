@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from gridpull.operators.points import PointSet
 
-#: Largest number of cells that may be paired by a nested loop.
+#: Largest number of cells that are paired by a nested loop (counted); beyond it the prefix join gives the same pairs.
 PAIRWISE_CELLS = 3_000
 #: Most offsets per cell that an offset join explodes; beyond it the first dimensions are joined and the rest filtered.
 OFFSETS = 81
@@ -170,6 +170,8 @@ def neighbours(c: DataFrame, d: int, strategy: str = "auto", q: int | None = Non
         near = F.lit(True)
         for i in range(d):
             near = near & (F.col(f"b_g{i}") - F.col(f"g{i}")).between(lo, hi)
+        if b.limit(PAIRWISE_CELLS + 1).count() > PAIRWISE_CELLS:
+            return neighbours(c, d, "prefix_join", q, values, other)
         pairs = a.join(F.broadcast(b), near)
     else:
         q = d if strategy == "offset_join" else (q or max(1, min(d, 3)))

@@ -96,14 +96,25 @@ def depths(tree_rows: list[tuple]) -> dict:
     return out
 
 
-def flat(tree_frame: DataFrame, scores: DataFrame) -> DataFrame:
+def flat(members: DataFrame, scores: DataFrame) -> DataFrame:
     """The cover of disjoint clusters that takes a cluster where it is more compact than what it contains.
 
-    ``tree_frame`` (node, size, parent), ``scores`` (node, compactness); clusters are a bounded number.
+    ``members`` (node, pid), ``scores`` (node, compactness); clusters are a bounded number. A cluster weighs its
+    compactness times its points. Of clusters that cross, those of less weight give way (the greater name
+    among equals); what is left is a tree, whose best cover is found from its leaves up.
     """
-    rows = tree_frame.join(scores, "node", "left").collect()
-    value = {r["node"]: r["compactness"] if r["compactness"] is not None else 0.0 for r in rows}
-    size = {r["node"]: r["size"] for r in rows}
+    sizes = members.groupBy("node").agg(F.countDistinct("pid").alias("size"))
+    known = {r["node"]: (r["compactness"] or 0.0) * r["size"] for r in sizes.join(scores, "node", "left").collect()}
+    across: dict = {}
+    for r in crossings(members).collect():
+        across.setdefault(r["a"], set()).add(r["b"])
+        across.setdefault(r["b"], set()).add(r["a"])
+    stays: set = set()
+    for n in sorted(known, key=lambda n: (-known[n], n)):
+        if not across.get(n, set()) & stays:
+            stays.add(n)
+    tree_frame = tree(members.where(F.col("node").isin(sorted(stays))))
+    rows = tree_frame.collect()
     children: dict = {}
     for r in rows:
         children.setdefault(r["parent"], []).append(r["node"])
@@ -111,7 +122,7 @@ def flat(tree_frame: DataFrame, scores: DataFrame) -> DataFrame:
     def pick(n) -> tuple[float, list]:
         under = [pick(c) for c in sorted(children.get(n, []))]
         total = sum(u[0] for u in under)
-        own = value[n] * size[n]
+        own = known[n]
         return (own, [n]) if own >= total else (total, [x for u in under for x in u[1]])
 
     chosen = [x for r in sorted(children.get(None, [])) for x in pick(r)[1]]

@@ -62,8 +62,9 @@ def movement(dense: DataFrame, around: DataFrame, p: PointSet, side: float, t_mv
     return joined.withColumns({f"m{i}": F.when(goes, F.col(f"m{i}")).otherwise(zero) for i in range(d)}).select(*keys(d), "n", *(f"s{i}" for i in range(d)), F.coalesce("mass", F.lit(0)).alias("mass"), *(f"m{i}" for i in range(d)))
 
 
-def apply(p: PointSet, moves: DataFrame, side: float, g: int, offset: float = 0.5, small: bool = True) -> PointSet:
-    """Move every point with its cell; points of other cells stay. The points are not shuffled while the moves are few."""
+def apply(p: PointSet, moves: DataFrame, side: float, g: int, offset: float = 0.5, small: bool = False) -> PointSet:
+    """Move every point with its cell; points of other cells stay. The points are not shuffled while the moves are few:
+    ``small`` says that they were counted, else Spark's own threshold decides."""
     moving = moves.where(sum((F.abs(f"m{i}") for i in range(p.d)), F.lit(0)) > 0).select(*keys(p.d), *(f"m{i}" for i in range(p.d)))
     at = p.on(p.df.select("*", *grid.index(p, side, g, offset)))
     joined = at.df.join(F.broadcast(moving) if small else moving, keys(p.d), "left")

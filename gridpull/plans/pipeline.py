@@ -8,7 +8,7 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridpull.operators import scales, select, shrink
+from gridpull.operators import grid, scales, select, shrink
 from gridpull.operators.grid import MeanFraction
 from gridpull.operators.points import PointSet
 
@@ -36,6 +36,8 @@ class Result:
     tree: DataFrame
     trace: dict[int, list[dict]]
     shares: list[float]
+    members: DataFrame
+    points: PointSet
 
 
 def node(scale: str = "scale_id", cluster: str = "cluster") -> Column:
@@ -49,7 +51,13 @@ def run(p: PointSet, config: Config | None = None) -> Result:
     labels, clusters, trace = select.multiscale(p, shares, config.settings, config.threads)
     kept = select.best(clusters, config.threshold)
     members = labels.join(kept.select("scale_id", "cluster"), ["scale_id", "cluster"], "left_semi").select(node().alias("node"), "pid")
-    return Result(labels, clusters, kept, select.tree(members), trace, shares)
+    return Result(labels, clusters, kept, select.tree(members), trace, shares, members, p)
+
+
+def cover(result: Result) -> DataFrame:
+    """Disjoint clusters of a result, over all its scales."""
+    scores = result.kept.select(node().alias("node"), "compactness")
+    return select.flat(result.members, scores)
 
 
 class MultiScaleShrinkClusterer:
@@ -67,11 +75,29 @@ class MultiScaleShrinkModel:
     result: Result
 
     def transform(self, p: PointSet) -> DataFrame:
-        """pid, scale_id, cluster, compactness; null where a point is in no kept cluster."""
+        """pid, scale_id, cluster, compactness; null where a point is in no kept cluster.
+
+        A point that was fitted keeps its label. Any other gets, at every scale, the cluster that most of the
+        fitted points in its cell have, and of these the most compact; null where no fitted point was labelled.
+        """
         score = self.result.kept.select("scale_id", "cluster", "compactness")
         named = self.result.labels.join(score, ["scale_id", "cluster"])
-        best = named.groupBy("pid").agg(F.max_by(F.struct("scale_id", "cluster", "compactness"), F.struct("compactness", -F.col("scale_id"))).alias("b"))
-        return p.df.select("pid").join(best, "pid", "left").select("pid", "b.scale_id", "b.cluster", "b.compactness")
+        label, rank = F.struct("scale_id", "cluster", "compactness"), F.struct("compactness", -F.col("scale_id"))
+        best = named.groupBy("pid").agg(F.max_by(label, rank).alias("own"))
+        fitted = self.result.points
+        known = p.df.select("pid", *p.xs).join(fitted.df.select("pid", *p.xs), ["pid", *p.xs], "left_semi").select("pid").join(best, "pid", "left").select("pid", "own")
+        new = p.on(p.df.join(fitted.df.select("pid", *p.xs), ["pid", *p.xs], "left_anti"))
+        votes = None
+        for i, share in enumerate(self.result.shares):
+            side = p.side(share)
+            cells = grid.assign(fitted, side).select("pid", "w", *grid.keys(p.d)).join(named.where(F.col("scale_id") == i), "pid")
+            cells = cells.groupBy(*grid.keys(p.d), "scale_id", "cluster", "compactness").agg(F.sum("w").alias("n"))
+            top = cells.groupBy(*grid.keys(p.d)).agg(F.max_by(label, F.struct("n", -F.col("cluster"))).alias("top"))
+            one = grid.assign(new, side).select("pid", *grid.keys(p.d)).join(top, grid.keys(p.d)).select("pid", "top.*")
+            votes = one if votes is None else votes.unionByName(one)
+        other = new.df.select("pid").join(votes.groupBy("pid").agg(F.max_by(label, rank).alias("own")), "pid", "left") if votes is not None else None
+        out = known if other is None else known.unionByName(other)
+        return out.select("pid", "own.scale_id", "own.cluster", "own.compactness")
 
 
 def tune(p: PointSet, shares: Sequence[float], t_mvs: Sequence[float | None] = (None,), fractions: Sequence[float] = (1 / 3,), threshold: float = 1.0) -> DataFrame:

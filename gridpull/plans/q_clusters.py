@@ -64,13 +64,13 @@ def _bridge_sets(p):
 
 @query("compactness_complete")
 def compactness_complete(spark, sf):
-    p = X.BRIDGE.load(spark, sf)
+    p = X.BRIDGE_SMALL.load(spark, sf)
     return compact.graph_scores(compact.complete_edges(p), _bridge_sets(p))
 
 
 @query("compactness_delaunay")
 def compactness_delaunay(spark, sf):
-    p = X.BRIDGE.load(spark, sf)
+    p = X.BRIDGE_SMALL.load(spark, sf)
     return compact.graph_scores(compact.delaunay_edges(p), _bridge_sets(p))
 
 
@@ -84,10 +84,32 @@ def ecd_grid_after(spark, sf):
     return compact.grid_score(compact.nodes_after(comps, 2), 2).where("ecd IS NOT NULL").select("cluster", F.round("ecd", 3).alias("ecd"))
 
 
-@query("compactness_grid_after")
+#: Scores of nodes nd (cluster, id, n, c0, c1). The longest edge of a spanning tree is the least length whose edges connect
+#: all nodes; it is at least the distance of the loneliest node to its nearest.
+_SCORES = """, ie AS (SELECT a.cluster, a.id AS src, b.id AS dst, sqrt(pow(a.c0 - b.c0, 2) + pow(a.c1 - b.c1, 2)) AS w FROM nd a JOIN nd b ON a.cluster = b.cluster AND a.id <> b.id),
+lone AS (SELECT cluster, max(w) AS w FROM (SELECT cluster, src, min(w) AS w FROM ie GROUP BY 1, 2) GROUP BY cluster),
+lim AS (SELECT DISTINCT ie.cluster, ie.w AS lim FROM ie JOIN lone ON lone.cluster = ie.cluster AND ie.w >= lone.w AND ie.w <= 3 * lone.w),
+hull(cluster, lim, id) AS (SELECT cluster, lim, id FROM lim JOIN (SELECT cluster, min(id) AS id FROM nd GROUP BY cluster) USING (cluster)
+  UNION SELECT h.cluster, h.lim, ie.dst FROM hull h JOIN ie ON ie.cluster = h.cluster AND ie.src = h.id AND ie.w <= h.lim),
+size AS (SELECT cluster, count(*) AS cells, CAST(sum(n) AS BIGINT) AS points FROM nd GROUP BY cluster),
+icd AS (SELECT cluster, min(lim) AS icd FROM (SELECT cluster, lim, count(*) AS k FROM hull GROUP BY 1, 2) JOIN size USING (cluster) WHERE k = cells GROUP BY cluster),
+ecd AS (SELECT a.cluster, sqrt(min(pow(a.c0 - b.c0, 2) + pow(a.c1 - b.c1, 2))) AS ecd FROM nd a JOIN nd b ON a.cluster <> b.cluster GROUP BY a.cluster)
+SELECT cluster, cells, points, round(icd, 3) AS icd, round(ecd, 3) AS ecd, round(CASE WHEN icd > 0 THEN ecd / icd END, 6) AS compactness, coalesce(icd > 0 AND ecd / icd > 1, false) AS compact,
+CASE WHEN ecd IS NULL THEN 'universe' WHEN icd IS NULL THEN 'singleton' WHEN icd = 0 THEN 'degenerate' ELSE 'ok' END AS flag
+FROM size LEFT JOIN icd USING (cluster) LEFT JOIN ecd USING (cluster)"""
+
+
+def rounded(scores):
+    return scores.withColumns({"icd": F.round("icd", 3), "ecd": F.round("ecd", 3), "compactness": F.round("compactness", 6)})
+
+
+_AFTER_NODES = ", nd AS (SELECT component AS cluster, cell_key AS id, n, s0 / CAST(n AS DOUBLE) AS c0, s1 / CAST(n AS DOUBLE) AS c1 FROM u JOIN comp USING (cell_key))"
+
+
+@query("compactness_grid_after", _labelled(X.CUP, SIDE, 2).rsplit(", lb AS", 1)[0] + _AFTER_NODES + _SCORES)
 def compactness_grid_after(spark, sf):
     p = iterated(X.CUP.load(spark, sf), SIDE, 2)
-    return compact.grid_score(compact.nodes_after(detect.components(p, SIDE), 2), 2)
+    return rounded(compact.grid_score(compact.nodes_after(detect.components(p, SIDE), 2), 2))
 
 
 @query("compactness_after_twins")
@@ -108,10 +130,13 @@ def compactness_grid_before(spark, sf):
     return scores.select("cluster", "cells", "points", F.round("ecd", 3).alias("ecd"))
 
 
-@query("compactness_before_full")
+_BEFORE_NODES = _BEFORE.split(", ez AS", 1)[0].replace("nd AS (SELECT cluster, grid", "nx AS (SELECT cluster, grid") + ", nd AS (SELECT *, row_number() OVER (ORDER BY cluster, grid, g0, g1) AS id FROM nx)"
+
+
+@query("compactness_before_full", _labelled(X.CUP, SIDE, 2) + _BEFORE_NODES + _SCORES)
 def compactness_before_full(spark, sf):
     p, labels = labelled(spark, sf, X.CUP, SIDE, 2)
-    return compact.grid_score(compact.nodes_before(p, labels, SIDE), 2)
+    return rounded(compact.grid_score(compact.nodes_before(p, labels, SIDE), 2))
 
 
 @query("compactness_before_centroid")
@@ -154,10 +179,34 @@ def tree_crossings(spark, sf):
     return select.crossings(members(spark))
 
 
-@query("flat_cover", "SELECT node FROM (VALUES ('a'), ('b'), ('d'), ('x')) t(node)")
+_VALUES = {"a": 3.0, "b": 2.0, "c": 1.5, "d": 4.0, "e": 1.1, "x": 1.2}
+#: Of crossing clusters the heavier stays; of all sets of disjoint clusters that are left, the heaviest.
+_COVER = (
+    "WITH " + _M + f", v(node, compactness) AS (VALUES {', '.join(f"('{k}', {x}e0)" for k, x in _VALUES.items())}), h AS (SELECT node, size * compactness AS weight FROM z JOIN v USING (node)), "
+    "k AS (SELECT node, weight, row_number() OVER (ORDER BY node) - 1 AS i FROM h WHERE NOT EXISTS (SELECT 1 FROM q JOIN h o ON o.node = q.b WHERE q.a = h.node AND common < size_a AND common < size_b AND o.weight > h.weight)), "
+    "m2 AS (SELECT s FROM range(1 << (SELECT CAST(count(*) AS INTEGER) FROM k)) t(s)), c AS (SELECT s, node, weight FROM m2 JOIN k ON (s >> i) & 1 = 1), "
+    "bad AS (SELECT DISTINCT x.s FROM c x JOIN c y ON x.s = y.s JOIN q ON q.a = x.node AND q.b = y.node), "
+    "w AS (SELECT s, sum(weight) AS weight FROM c WHERE s NOT IN (SELECT s FROM bad) GROUP BY s) SELECT node FROM c WHERE s = (SELECT arg_max(s, weight) FROM w)"
+)
+
+
+@query("flat_cover", _COVER)
 def flat_cover(spark, sf):
-    scores = spark.createDataFrame([("a", 3.0), ("b", 2.0), ("c", 1.5), ("d", 4.0), ("e", 1.1), ("x", 1.2)], "node string, compactness double")
-    return select.flat(select.tree(members(spark)), scores)
+    return select.flat(members(spark), spark.createDataFrame(list(_VALUES.items()), "node string, compactness double"))
+
+
+@query("nested_tree")
+def nested_tree(spark, sf):
+    """The inclusion tree of a run over two scales."""
+    return _nested(spark, sf).tree
+
+
+@query("nested_cover")
+def nested_cover(spark, sf):
+    """Its cover by disjoint clusters, with their points."""
+    result = _nested(spark, sf)
+    sizes = result.members.groupBy("node").agg(F.count("*").alias("points"))
+    return pipeline.cover(result).join(sizes, "node")
 
 
 @query("unify_algorithms")
@@ -250,19 +299,64 @@ def workload_densities(spark, sf):
 
 @query("agglomerate_cup")
 def agglomerate_cup(spark, sf):
-    p = X.CUP.load(spark, sf)
-    return representative.fit(p, 2, 0.3, 10, sample=500)
+    return representative.fit(X.CUP.load(spark, sf), 2, 0.3, 10)
 
 
-@query("agglomerate_docs")
-def agglomerate_docs(spark, sf):
-    p = spread(spark, sf, X.DOCS13)
-    return experiments.accuracy(p, representative.fit(p, 3, 0.3, 30, sample=400))
+def _agglomerated(name, fixture, k, alpha, r, share=None):
+    """Classes against clusters of representative points; with a side, on the given and on the pulled points."""
+
+    def run(spark, sf):
+        p = spread(spark, sf, fixture)
+        one = lambda q: experiments.accuracy(q, representative.fit(q, k, alpha, r), "per_class_best")
+        return one(p) if share is None else experiments.with_and_without(p, one, share)
+
+    query(name)(run)
+
+
+#: Numbers of clusters, alpha and r as published for the three labelled sets.
+_agglomerated("agglomerate_docs", X.DOCS13, 3, 0.3, 30)
+_agglomerated("agglomerate_labelled7_k5", X.DOCS7, 5, 0.2, 30)
+_agglomerated("agglomerate_labelled7_k8", X.DOCS7, 8, 0.2, 30)
+_agglomerated("agglomerate_documents16", X.DOCS16, 10, 0.4, 50)
+_agglomerated("with_without_agglomerate", X.DOCS13, 3, 0.3, 30, SIDE13)
+_agglomerated("with_without_agglomerate7", X.DOCS7, 5, 0.2, 30, SIDE7)
+
+ALPHAS, REPRESENTATIVES = [i / 10 for i in range(11)], [5, 10, 20, 30, 40, 50]
 
 
 @query("agglomerate_sweep")
 def agglomerate_sweep(spark, sf):
-    return representative.sweep(spread(spark, sf, X.DOCS13), 3, [0.0, 0.3, 0.5, 0.9, 1.0], [5, 10, 30], sample=200)
+    return representative.sweep(spread(spark, sf, X.DOCS13), 3, ALPHAS, REPRESENTATIVES)
+
+
+@query("agglomerate_sweep_best")
+def agglomerate_sweep_best(spark, sf):
+    """The options that agree best with the classes."""
+    return agglomerate_sweep(spark, sf).orderBy(F.desc("rand"), "alpha", "r").limit(5)
+
+
+def _valleys(name, fixture, min_pts, share=None):
+    """Valleys that hold a fiftieth of the points at least, below the height that a tenth of the points exceed, against the classes."""
+
+    def count(p):
+        ordering = materialise(reachability.order(p, 4_000_000, min_pts), "ordering")
+        level = ordering.agg(F.percentile_approx("reach", 0.9, 100_000)).first()[0] or 0.0
+        n = ordering.count()
+        found = reachability.extract(ordering, level, max(2, n // 50)).where("cluster IS NOT NULL").agg(F.count_distinct("cluster").alias("clusters"))
+        return found.crossJoin(measures.sharpness(ordering, level)).crossJoin(p.df.agg(F.count_distinct("truth").alias("classes")))
+
+    def run(spark, sf):
+        p = spread(spark, sf, fixture)
+        return count(p) if share is None else experiments.with_and_without(p, count, share)
+
+    query(name)(run)
+
+
+_valleys("valleys_documents13", X.DOCS13, 10)
+_valleys("valleys_labelled7", X.DOCS7, 10)
+_valleys("valleys_documents16", X.DOCS16, 100)
+_valleys("with_without_valleys13", X.DOCS13, 10, SIDE13)
+_valleys("with_without_valleys16", X.DOCS16, 100, SIDE16)
 
 
 _CORE = f"WITH f AS ({X.DOCS2.sql()}), d AS (SELECT a.pid, sqrt(pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2)) AS d, b.pid AS q FROM f a JOIN f b ON pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2) <= 900000000e0), r AS (SELECT pid, d, row_number() OVER (PARTITION BY pid ORDER BY d, q) AS k FROM d) SELECT f.pid, round(r.d, 3) AS core FROM f LEFT JOIN r ON r.pid = f.pid AND r.k = 10"
@@ -273,14 +367,18 @@ def core_distance(spark, sf):
     return reachability.core_distance(X.DOCS2.load(spark, sf), 30_000, 10).select("pid", F.round("core", 3).alias("core"))
 
 
-@query("reachability_order")
-def reachability_order(spark, sf):
-    return reachability.order(spread(spark, sf, X.DOCS13), 4_000_000, 10)
+def _ordered(name, fixture, min_pts):
+    query(name)(lambda spark, sf: reachability.order(spread(spark, sf, fixture), 4_000_000, min_pts))
+
+
+_ordered("reachability_order", X.DOCS13, 10)
+_ordered("reachability_order7", X.DOCS7, 10)
+_ordered("reachability_order16", X.DOCS16, 100)
 
 
 @query("reachability_extract")
 def reachability_extract(spark, sf):
-    return reachability.extract(reachability.order(X.CUP.load(spark, sf), 100_000, 10), 25_000, 20)
+    return reachability.extract(reachability.order(spread(spark, sf, X.DOCS2), 100_000, 10), 25_000, 20)
 
 
 @query("feature_tree_cf", f"WITH f AS ({X.DOCS2.sql()}) SELECT CAST(count(*) AS DOUBLE) AS n, round(sum(CAST(x0 AS DOUBLE) / 1000000e0), 4) AS ls0, round(sum(CAST(x1 AS DOUBLE) / 1000000e0), 4) AS ls1, round(sum(pow(x0 / 1000000e0, 2) + pow(x1 / 1000000e0, 2)), 4) AS ss FROM f")
@@ -306,12 +404,6 @@ def hill_climb_attractors(spark, sf):
     return measures.extent(p.df, p.xs)
 
 
-@query("with_without_agglomerate")
-def with_without_agglomerate(spark, sf):
-    p = spread(spark, sf, X.DOCS13)
-    return experiments.with_and_without(p, lambda q: experiments.accuracy(q, representative.fit(q, 8, 0.3, 30, sample=400)), SIDE13)
-
-
 @query("with_without_order")
 def with_without_order(spark, sf):
     return experiments.with_and_without(spread(spark, sf, X.DOCS13), lambda q: measures.sharpness(reachability.order(q, 4_000_000, 10), 400_000), SIDE13)
@@ -329,11 +421,12 @@ def validity_overall(spark, sf):
     return a.unionByName(measures.overall_fuzzy(labels, ["x0", "x1"]).select(F.lit("fuzzy").alias("index"), "validity"))
 
 
-@query("size_distance", "SELECT CAST(4 AS BIGINT) AS distance")
+_SIZES = [(1, 10), (2, 4)], [(1, 9), (2, 5), (3, 2)]
+
+
+@query("size_distance", f"SELECT CAST(sum(abs(coalesce(a.size, 0) - coalesce(b.size, 0))) AS BIGINT) AS distance FROM (VALUES {', '.join(map(str, _SIZES[0]))}) a(rank, size) FULL JOIN (VALUES {', '.join(map(str, _SIZES[1]))}) b(rank, size) USING (rank)")
 def size_distance(spark, sf):
-    a = spark.createDataFrame([(1, 10), (2, 4)], "rank int, size long")
-    b = spark.createDataFrame([(1, 9), (2, 5), (3, 2)], "rank int, size long")
-    return measures.size_distance(a, b)
+    return measures.size_distance(*(spark.createDataFrame(x, "rank int, size long") for x in _SIZES))
 
 
 @query("scaling_cells")

@@ -90,15 +90,14 @@ def rel_cross_pairs(spark, sf):
     return pairs.select("g0", "g1", "h0", "h1", F.round(F.sqrt(F.pow(F.col("c0") - F.col("d0"), 2) + F.pow(F.col("c1") - F.col("d1"), 2))).cast("long").alias("dist"))
 
 
-@query("rel_asof_map", "WITH m AS (SELECT date_trunc('day', ts) AS at, count(*) AS n FROM events WHERE event_id % 7 = 0 GROUP BY 1) SELECT event_id, m.n FROM events e ASOF LEFT JOIN m ON e.ts >= m.at")
+@query("rel_asof_map", "WITH m AS (SELECT date_trunc('hour', ts) AS at, count(*) AS n FROM events GROUP BY 1) SELECT event_id, m.n FROM events e ASOF LEFT JOIN m ON e.ts >= m.at")
 def rel_asof_map(spark, sf):
     e = table(spark, sf, "events").select("event_id", "ts")
-    m = e.where("event_id % 7 = 0").groupBy(F.date_trunc("day", "ts").alias("ts")).agg(F.count("*").alias("n"))
-    # as-of without an inequality join: both sides in one stream ordered by time, the last map carried forward within a day, days in between filled from a table of days
-    days = m.select(F.date_trunc("day", "ts").alias("day"), F.col("n"))
-    last = e.select(F.date_trunc("day", "ts").alias("day")).distinct().join(days, "day", "left")
-    filled = last.withColumn("n", F.last("n", ignorenulls=True).over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, 0)))
-    return e.withColumn("day", F.date_trunc("day", "ts")).join(filled, "day", "left").select("event_id", "n")
+    hours = e.groupBy(F.date_trunc("hour", "ts").alias("hour")).agg(F.count("*").alias("n"))
+    # as-of without an inequality join: an event looks up its own hour, hours without a map take the last one before
+    asked = e.select(F.date_trunc("hour", "ts").alias("hour")).distinct().join(hours, "hour", "left")
+    filled = asked.withColumn("n", F.last("n", ignorenulls=True).over(Window.orderBy("hour").rowsBetween(Window.unboundedPreceding, 0)))
+    return e.withColumn("hour", F.date_trunc("hour", "ts")).join(filled, "hour", "left").select("event_id", "n")
 
 
 @query("rel_interval_span", "WITH s(seq, lo, hi) AS (VALUES (0, 0.0, 20.0), (1, 20.0, 55.0), (2, 55.0, 120.0)) SELECT event_id, seq FROM events LEFT JOIN s ON value >= lo AND value < hi")

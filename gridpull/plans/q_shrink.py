@@ -108,7 +108,12 @@ _components("grid_no_shrink", X.DOCS2, DOCS_SIDE, "cross")
 _components("components_d3", X.EVEN3, 200_000, "cross")
 
 
-@query("components_star")
+def _star_sql():
+    base = 1_000_000 // SIDE + 8
+    return f"WITH RECURSIVE {S.shrunk(X.CUP.sql(), 2, SIDE, 0)}, {S.dense_union('p0', 2, SIDE, base)}, {S.edges(2, 'cross')}, {S.components()} SELECT cell_key, component FROM u JOIN comp USING (cell_key)"
+
+
+@query("components_star", _star_sql())
 def components_star(spark, sf):
     return detect.components(X.CUP.load(spark, sf), SIDE, "cross", method="star").select("cell_key", "component")
 
@@ -150,7 +155,11 @@ def matching_many_to_one(spark, sf):
     return measures.match(measures.precision_recall(contingency(spark, sf)), "per_class_best").select("truth", "cluster", "n")
 
 
-@query("matching_greedy")
+#: One pair after the other: a pair counts if neither its class nor its cluster has been taken.
+_GREEDY = ", o AS (SELECT *, row_number() OVER (ORDER BY f DESC, truth, cluster) AS k FROM pr), gr(k, ts, cs, hit) AS (SELECT CAST(0 AS BIGINT), CAST([] AS VARCHAR[]), CAST([] AS BIGINT[]), false UNION ALL SELECT z.k, CASE WHEN ok THEN list_append(ts, truth) ELSE ts END, CASE WHEN ok THEN list_append(cs, cluster) ELSE cs END, ok FROM (SELECT o.k, o.truth, o.cluster, gr.ts, gr.cs, NOT list_contains(gr.ts, o.truth) AND NOT list_contains(gr.cs, o.cluster) AS ok FROM gr JOIN o ON o.k = gr.k + 1) z) "
+
+
+@query("matching_greedy", _labelled(X.DOCS2, DOCS_SIDE, 1) + _PR + _GREEDY + "SELECT truth, cluster, n FROM gr JOIN o USING (k) WHERE hit")
 def matching_greedy(spark, sf):
     return measures.match(measures.precision_recall(contingency(spark, sf)), "greedy").select("truth", "cluster", "n")
 
@@ -176,9 +185,20 @@ def cluster_sizes(spark, sf):
     return measures.sizes(labelled(spark, sf, X.CUP, SIDE, 2)[1]).withColumn("rank", F.col("rank").cast("long"))
 
 
-@query("agreement_measures")
+_AGREE = """, t AS (SELECT * FROM ct WHERE cluster IS NOT NULL),
+q AS (SELECT sum(n * (n - 1) / 2e0) AS ij, CAST(sum(n) AS DOUBLE) AS inside, sum(n * ln(n)) AS hij FROM t),
+qa AS (SELECT sum(cluster_n * (cluster_n - 1) / 2e0) AS a, sum(cluster_n * ln(cluster_n)) AS ha FROM (SELECT DISTINCT cluster, cluster_n FROM t)),
+qb AS (SELECT sum(tn * (tn - 1) / 2e0) AS b, CAST(sum(tn) AS DOUBLE) AS all_n FROM (SELECT truth, count(*) AS tn FROM f WHERE truth IS NOT NULL GROUP BY truth)),
+qh AS (SELECT sum(tn * ln(tn)) AS hb FROM (SELECT sum(n) AS tn FROM t GROUP BY truth)),
+qp AS (SELECT CAST(sum(m) AS DOUBLE) AS pure FROM (SELECT max(n) AS m FROM t GROUP BY cluster)),
+v AS (SELECT *, a * b / (all_n * (all_n - 1) / 2) AS expected, ln(inside) - ha / inside AS h1, ln(inside) - hb / inside AS h2, ln(inside) - hij / inside AS h12 FROM q, qa, qb, qh, qp)
+SELECT round(pure / inside, 6) AS purity, round((ij - expected) / ((a + b) / 2 - expected), 6) AS adjusted_rand, round(2 * (h1 + h2 - h12) / (h1 + h2), 6) AS normalised_mutual_information, round(1 - inside / all_n, 6) AS noise_share FROM v"""
+
+
+@query("agreement_measures", _labelled(X.DOCS2, DOCS_SIDE, 1) + _PR + _AGREE)
 def agreement_measures(spark, sf):
-    return measures.agreement(labelled(spark, sf, X.DOCS2, DOCS_SIDE, 1)[1])
+    found = measures.agreement(labelled(spark, sf, X.DOCS2, DOCS_SIDE, 1)[1])
+    return found.select(*(F.round(c, 6).alias(c) for c in found.columns))
 
 
 _PUBLISHED = ", ".join(f"({t}, {i + 1}, {a}, {b}, {c})" for t, rows in measures.PUBLISHED.items() for i, (a, b, c) in enumerate(rows))

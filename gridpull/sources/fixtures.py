@@ -55,7 +55,7 @@ _X = f"(0.15e0 + 0.7e0 * {_U})"
 
 #: A cup half around a core, with noise.
 CUP = Planted(
-    "orders", "o_orderkey < 2682", "o_orderkey",
+    "orders", "o_orderkey >= 0", "o_orderkey",
     (f"(CASE WHEN {_T} < 6 THEN {_X} WHEN {_T} < 9 THEN 0.42e0 + 0.16e0 * {_U} ELSE {_U} END)",
      f"(CASE WHEN {_T} < 6 THEN 0.12e0 + 2.6e0 * ({_X} - 0.5e0) * ({_X} - 0.5e0) + 0.08e0 * {_V} WHEN {_T} < 9 THEN 0.42e0 + 0.16e0 * {_V} ELSE {_V} END)"),
     f"CASE WHEN {_T} < 6 THEN 'cup' WHEN {_T} < 9 THEN 'core' ELSE 'noise' END",
@@ -64,26 +64,35 @@ CUP = Planted(
 VERTEX = Planted("nation", "n_nationkey < 8", "n_nationkey", tuple(f"(CASE WHEN CAST(floor(n_nationkey / {2**i}e0) AS BIGINT) % 2 = 0 THEN 0.48e0 ELSE 0.52e0 END)" for i in range(3)), "'one'")
 #: Two dense squares close together and a sparse field.
 DENSITIES = Planted(
-    "orders", "o_orderkey < 3000", "o_orderkey",
+    "orders", "o_orderkey >= 0", "o_orderkey",
     (f"(CASE WHEN {_T} < 8 THEN 0.15e0 + 0.1e0 * {_U} ELSE 0.5e0 + 0.45e0 * {_U} END)", f"(CASE WHEN {_T} < 4 THEN 0.55e0 + 0.1e0 * {_V} WHEN {_T} < 8 THEN 0.75e0 + 0.1e0 * {_V} ELSE 0.1e0 + 0.8e0 * {_V} END)"),
     f"CASE WHEN {_T} < 4 THEN 'A' WHEN {_T} < 8 THEN 'B' ELSE 'C' END",
 )
 #: Even distribution. Rows have no short key: the pid is the line's four keys in one number.
 EVEN = Planted("lineitem", "l_orderkey >= 0", "((l_orderkey * 10 + l_linenumber) * 100000 + l_partkey) * 10000 + l_suppkey", ("(l_quantity - 1) / 50e0", "l_extendedprice / 105000e0"))
 EVEN3 = Planted("lineitem", "l_orderkey >= 0", EVEN.pid, (*EVEN.xs, "l_discount / 0.11e0"))
-RING = Planted("orders", "o_orderkey < 2000", "o_orderkey", (f"(0.5e0 + (0.3e0 + 0.04e0 * ({_V} - 0.5e0)) * {_COS})", f"(0.5e0 + (0.3e0 + 0.04e0 * ({_V} - 0.5e0)) * {_SIN})"), "'ring'")
-DISC = Planted("orders", "o_orderkey < 2000", "o_orderkey", (f"(0.5e0 + 0.3e0 * sqrt({_V}) * {_COS})", f"(0.5e0 + 0.3e0 * sqrt({_V}) * {_SIN})"), "'disc'")
-#: Two blocks and a thin bridge of noise.
-BRIDGE = Planted(
-    "orders", "o_orderkey < 1030", "o_orderkey",
-    (f"(CASE WHEN o_orderkey < 500 THEN 0.2e0 + 0.15e0 * {_U} WHEN o_orderkey < 1000 THEN 0.65e0 + 0.15e0 * {_U} ELSE 0.35e0 + 0.3e0 * {_U} END)",
-     f"(CASE WHEN o_orderkey < 1000 THEN 0.4e0 + 0.2e0 * {_V} ELSE 0.49e0 + 0.02e0 * {_V} END)"),
-    "CASE WHEN o_orderkey < 500 THEN 'L' WHEN o_orderkey < 1000 THEN 'R' ELSE 'noise' END",
-)
+RING = Planted("orders", "o_orderkey >= 0", "o_orderkey", (f"(0.5e0 + (0.3e0 + 0.04e0 * ({_V} - 0.5e0)) * {_COS})", f"(0.5e0 + (0.3e0 + 0.04e0 * ({_V} - 0.5e0)) * {_SIN})"), "'ring'")
+DISC = Planted("orders", "o_orderkey >= 0", "o_orderkey", (f"(0.5e0 + 0.3e0 * sqrt({_V}) * {_COS})", f"(0.5e0 + 0.3e0 * sqrt({_V}) * {_SIN})"), "'disc'")
+_B = "(o_orderkey % 103)"
+
+
+def _bridge(where: str) -> Planted:
+    """Two blocks and a thin bridge of noise."""
+    return Planted(
+        "orders", where, "o_orderkey",
+        (f"(CASE WHEN {_B} < 50 THEN 0.2e0 + 0.15e0 * {_U} WHEN {_B} < 100 THEN 0.65e0 + 0.15e0 * {_U} ELSE 0.35e0 + 0.3e0 * {_U} END)",
+         f"(CASE WHEN {_B} < 100 THEN 0.4e0 + 0.2e0 * {_V} ELSE 0.49e0 + 0.02e0 * {_V} END)"),
+        f"CASE WHEN {_B} < 50 THEN 'L' WHEN {_B} < 100 THEN 'R' ELSE 'noise' END",
+    )
+
+
+BRIDGE = _bridge("o_orderkey >= 0")
+#: The same for the exact graphs on points, which list all pairs: a set of fixed size.
+BRIDGE_SMALL = _bridge("o_orderkey < 1030")
 _M = "(o_orderkey % 21)"
 #: Four small boxes in two pairs, with noise.
 NESTED = Planted(
-    "orders", "o_orderkey < 840", "o_orderkey",
+    "orders", "o_orderkey >= 0", "o_orderkey",
     (f"(CASE WHEN {_M} < 5 THEN 0.2e0 + 0.04e0 * {_U} WHEN {_M} < 10 THEN 0.28e0 + 0.04e0 * {_U} WHEN {_M} < 15 THEN 0.62e0 + 0.04e0 * {_U} WHEN {_M} < 20 THEN 0.7e0 + 0.04e0 * {_U} ELSE {_U} END)",
      f"(CASE WHEN {_M} < 20 THEN 0.4e0 + 0.04e0 * {_V} ELSE {_V} END)"),
     f"CASE WHEN {_M} < 5 THEN 'A' WHEN {_M} < 10 THEN 'B' WHEN {_M} < 15 THEN 'C' WHEN {_M} < 20 THEN 'D' ELSE 'noise' END",

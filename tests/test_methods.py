@@ -221,7 +221,7 @@ def test_delaunay_contains_the_spanning_tree():
 
 
 def test_bridge_of_noise_hurts_points_more_than_cells(spark, sf):
-    p = X.BRIDGE.load(spark, sf)
+    p = X.BRIDGE_SMALL.load(spark, sf)
     sets = p.df.where("truth <> 'noise'").select(F.when(F.col("truth") == "L", 1).otherwise(2).cast("long").alias("set_id"), F.col("pid").alias("node"))
     on_points = max(r.compactness for r in compact.graph_scores(compact.complete_edges(p), sets).collect())
     comps = detect.components(p, 50_000)
