@@ -12,7 +12,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from gridpull.baselines import feature_tree, reachability, representative
-from gridpull.operators import compact, detect, graph, grid, measures, scales, shrink
+from gridpull.operators import compact, detect, graph, grid, measures, scales, select, shrink
 from gridpull.operators.points import PointSet, normalise, points
 from gridpull.sources import fixtures as X
 
@@ -315,3 +315,38 @@ def test_only_needed_columns_are_read(spark, sf):
     plan = grid.cells(X.EVEN.load(spark, sf), 100_000)._jdf.queryExecution().executedPlan().toString()
     schema = plan[plan.index("ReadSchema") :].split("\n")[0]
     assert "l_quantity" in schema and "l_comment" not in schema and "l_tax" not in schema
+
+
+def test_nearest_other_cluster_by_growing_cells(spark):
+    rng = np.random.default_rng(3)
+    for d in (2, 4):
+        x = rng.random((300, d)) * rng.choice([0.02, 1.0], (300, 1))
+        own = rng.integers(0, 12, 300)
+        x[own == 11] += 40  # a cluster far from all others
+        cs = [f"c{i}" for i in range(d)]
+        nodes = spark.createDataFrame([(int(c), *map(float, row)) for c, row in zip(own, x, strict=True)], "cluster long, " + ", ".join(f"{c} double" for c in cs))
+        found = {r.cluster: r.ecd for r in compact.nearest_other(nodes, cs).collect()}
+        want = {int(c): min(float(np.linalg.norm(a - b)) for a in x[own == c] for b in x[own != c]) for c in set(own)}
+        assert found.keys() == want.keys() and all(math.isclose(found[c], want[c], abs_tol=1e-12) for c in want)
+
+
+def test_cover_is_disjoint_where_clusters_cross(spark):
+    sets = {"a": range(0, 10), "b": range(8, 20), "c": range(0, 3), "d": range(12, 20), "e": range(30, 32)}
+    members = spark.createDataFrame([(k, i) for k, own in sets.items() for i in own], "node string, pid long")
+    scores = spark.createDataFrame([("a", 2.0), ("b", 1.0), ("c", 1.0), ("d", 3.0), ("e", 5.0)], "node string, compactness double")
+    chosen = sorted(r.node for r in select.flat(members, scores).collect())
+    assert chosen == ["a", "d", "e"]
+
+
+def test_new_points_get_the_label_of_their_cell(spark, sf):
+    from gridpull.plans import pipeline
+
+    p = X.NESTED.load(spark, sf)
+    model = pipeline.MultiScaleShrinkClusterer(pipeline.Config(shares=[0.1], threads=1)).fit(p)
+    near = p.on(p.df.withColumn("pid", F.col("pid") + 1_000_000))
+    own = {r.pid: r.cluster for r in model.transform(p).collect()}
+    new = {r.pid - 1_000_000: r.cluster for r in model.transform(near).collect()}
+    same = [own[k] == new[k] for k in own if own[k] is not None]
+    assert len(new) == len(own) and sum(same) > 0.95 * len(same) > 0
+    far = p.on(p.df.limit(5).withColumns({"pid": F.col("pid") + 2_000_000, "x0": F.lit(999_000).cast("long"), "x1": F.lit(5).cast("long")}))
+    assert {r.cluster for r in model.transform(far).collect()} == {None}
