@@ -6,15 +6,17 @@ than ``least_words`` different words are never removed; by default every line th
 
 Lines with equal sets are one set, at its first place. Words are ordered by how rare they are in all
 documents: counts are kept in ``SKETCH`` hash cells, a bound that does not grow, and any order gives the
-same result. Two similar sets of n and m words differ in at most (n + m) / 9 words, so among their common
-words in that order there are two that follow each other in both sets, and the first such pair lies among
-the first ``2n/5 + 2`` words of either. The prefix filter therefore joins on pairs of neighbouring words of the
-prefix, which are far more selective than its single words. Sets that meet there must have sizes within 4/5
-of each other (length filter), enough words around the pair (positional filter), and differ in at most as
-many parity bits as words (bitmap filter); what passes is verified on all words.
-
-Since one earlier match suffices, every set first meets the earliest set of each of its pairs; only sets
-that no such leader removes go on to all earlier sets that share a pair, so a large group of variants is
+same result. Two similar sets of n and m words differ in at most d = (n + m) / 9 words and have 4d words or more in
+common, so three common words follow each other in both sets, and the first such run starts after at most
+``3n/5`` words of either: two common words for each one that differs, and those of its own that differ. The
+prefix filter therefore joins on runs of three neighbouring words, which are far more selective than single
+words or pairs: fewer of them meet by chance, however large the input. Only four words beside the same four
+with a fifth need not share three in a row; those sizes also meet on pairs. Sets that meet must have sizes
+within 4/5 of each other (length filter), enough words around the run (positional filter), and differ in at
+most as many parity bits as words (bitmap filter); what passes is verified on all words.
+
+Since one earlier match suffices, every set first meets the earliest set of each of its runs; only sets
+that no such leader removes go on to all earlier sets that share a run, so a large group of variants is
 settled by its leader and its pairs are not listed. Where the pairs themselves are wanted, ``linked`` joins
 all sets with all earlier ones and gives classes and links.
 
@@ -26,6 +28,7 @@ result. Other columns are ignored by ``removals`` and kept by ``cleaned``.
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -39,11 +42,15 @@ LEAST_WORDS = 1
 LEAST_PARTNERS = 4
 #: Cells of the word counts.
 SKETCH = 1 << 16
+#: Sizes of sets that meet on pairs of words, the larger one on runs of three as well.
+PAIRED = (4, 5)
+#: Parts in which runs are counted one after the other, so that the shuffle files of one part are there at a time.
+SLICES = 4
 #: Columns of the parity bits of a set.
 BITS = ("bits", "more_bits")
-#: Rounds in which the earliest set of a pair of words that is still there settles the later ones.
+#: Rounds in which the earliest set of a run that is still there settles the later ones.
 LEADERS = 1
-#: Most places or pairs of words that are broadcast; beyond it they are joined by shuffle.
+#: Most places or runs that are broadcast; beyond it they are joined by shuffle.
 BROADCAST_ROWS = 3_000_000
 
 
@@ -81,31 +88,38 @@ def _ordered(line: Column, table: Column) -> Column:
     return F.sort_array(F.transform(hashes, word))
 
 
-def _pairs() -> Column:
-    """Hashes of the pairs of neighbours among the first words, for sets of two words at least."""
-    n = F.least(F.expr("cast(n * 2 div 5 as int) + 1"), F.col("n") - 1)
-    return F.zip_with(F.slice("words", F.lit(1), n), F.slice("words", F.lit(2), n), lambda a, b: F.xxhash64(a, b))
+def _runs() -> Column:
+    """Hashes of the runs of neighbouring words that start in the prefix, for sets of four words at least."""
+    n = F.least(F.expr("cast(n * 3 div 5 as int) + 1"), F.col("n") - 2)
 
+    def hashed(n: Column) -> Column:
+        return F.zip_with(F.slice("words", F.lit(1), n), F.slice("words", F.lit(2), n), lambda a, b: F.xxhash64(a, b))
 
-def _parity(half: int) -> Column:
-    """One half of 128 bits: each word flips one of them, chosen by seven bits of its hash."""
+    runs = F.zip_with(hashed(n), F.slice("words", F.lit(3), n), lambda ab, c: F.xxhash64(ab, c))
+    two = hashed(F.expr("cast(n * 2 div 5 as int) + 1"))
+    return F.when(F.col("n") == PAIRED[0], two).when(F.col("n") == PAIRED[1], F.concat(runs, two)).otherwise(runs)
 
-    def flip(acc: Column, w: Column) -> Column:
-        bit = F.call_function("shiftleft", F.lit(1).cast("long"), w.bitwiseAND(F.lit(63)).cast("int"))
-        return F.when(w.bitwiseAND(F.lit(64)) == 64 * half, acc.bitwiseXOR(bit)).otherwise(acc)
 
-    return F.aggregate("words", F.lit(0).cast("long"), flip)
+def _place_in_set(i: Column) -> Column:
+    """The word at which run ``i`` of a set starts; the pairs of the larger paired size follow its runs."""
+    return F.when(F.col("n") == PAIRED[1], i % (PAIRED[1] - 2)).otherwise(i)
+
+
+def _parity(half: int) -> Column:
+    """One half of 128 bits: each word flips one of them, chosen by seven bits of its hash."""
+    own = F.filter("words", lambda w: w.bitwiseAND(F.lit(64)) == 64 * half)
+    return F.aggregate(own, F.lit(0).cast("long"), lambda acc, w: acc.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), w.bitwiseAND(F.lit(63)).cast("int"))))
 
 
 def lines(docs: DataFrame, table: Column, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
-    """Every line: doc_id, rid, line_no, n_lines, n; for lines of enough words the set's key, and its pairs and parity bits if it can have partners."""
+    """Every line: doc_id, rid, line_no, n_lines, n; for lines of enough words the set's key, and its runs and parity bits if it can have partners."""
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("rid"), F.split(_spaced(F.coalesce(F.col(text), F.lit(""))), "\n").alias("parts"))
     rows = rows.select("doc_id", "rid", F.size("parts").alias("n_lines"), F.posexplode("parts").alias("line_no", "line"))
     rows = rows.select("doc_id", "rid", "n_lines", "line_no", _ordered(F.col("line"), table).alias("words")).withColumn("n", F.size("words"))
     enough = F.col("n") >= max(1, least_words)
     keys = [F.when(enough, F.xxhash64("words")).alias("k1"), F.when(enough, F.xxhash64(F.lit(7), "words")).alias("k2")]
     meets = enough & (F.col("n") >= LEAST_PARTNERS)
-    return rows.select("doc_id", "rid", "n_lines", "line_no", "n", *keys, F.when(meets, _pairs()).alias("pairs"), *(F.when(meets, _parity(half)).alias(c) for half, c in enumerate(BITS)))
+    return rows.select("doc_id", "rid", "n_lines", "line_no", "n", *keys, F.when(meets, _runs()).alias("runs"), *(F.when(meets, _parity(half)).alias(c) for half, c in enumerate(BITS)))
 
 
 class Places:
@@ -137,7 +151,7 @@ def _alike() -> Column:
 
 
 def _fits() -> Column:
-    """Length and bitmap filter; positional filter for a common pair at places i: what can be common before it, and from it on."""
+    """Length and bitmap filter; positional filter for a common run at places i: what can be common before it, and from it on."""
     n, m, i, j = (F.col(c) for c in ("n", "t_n", "i", "t_i"))
     most = F.least(i, j) + F.least(n - i, m - j)
     return _alike() & (9 * most >= 4 * (n + m))
@@ -152,7 +166,7 @@ def _verified(pairs: DataFrame, words: DataFrame) -> DataFrame:
 
 
 def _near(rows: DataFrame, small: DataFrame, on: list[str] | str, how: str) -> DataFrame:
-    """A join with a written table of places or pairs, broadcast while it is small."""
+    """A join with a written table of places or runs, broadcast while it is small."""
     return rows.join(F.broadcast(small) if small.count() <= BROADCAST_ROWS else small, on, how)
 
 
@@ -175,17 +189,19 @@ def _with_words(docs: DataFrame, pairs: DataFrame, known: DataFrame | None, plac
 
 
 def _shared(sets: DataFrame) -> DataFrame:
-    """key, first, last, n_sets of the pairs of words that several sets (place, n, pairs, bits) have."""
-    rows = sets.select("place", F.explode("pairs").alias("key"))
-    found = rows.groupBy("key").agg(F.min("place").alias("first"), F.max("place").alias("last"), F.count("*").alias("n_sets"))
-    out = materialise(found.where("n_sets > 1"), "shared_pairs")
-    del rows, found
-    release(out.sparkSession)  # the shuffle of all pairs is the largest one
-    return out
+    """key, first, last, n_sets of the runs that several sets (place, n, runs, bits) have, counted in slices of the keys."""
+    parts = []
+    for part in range(SLICES):
+        rows = sets.select("place", F.explode("runs").alias("key")).where(F.col("key").bitwiseAND(F.lit(SLICES - 1)) == part)
+        found = rows.groupBy("key").agg(F.min("place").alias("first"), F.max("place").alias("last"), F.count("*").alias("n_sets"))
+        parts.append(materialise(found.where("n_sets > 1"), "shared_runs"))
+        del rows, found
+        release(sets.sparkSession)  # the shuffle of all runs is the largest one
+    return reduce(DataFrame.union, parts)
 
 
 def _couples(sets: DataFrame, shared: DataFrame) -> DataFrame:
-    """earlier, later: the two sets of pairs of words that two sets have, after the length and the bitmap filter."""
+    """earlier, later: the two sets of runs that two sets have, after the length and the bitmap filter."""
     rows = materialise(shared.where("n_sets = 2").select(F.col("first").alias("earlier"), F.col("last").alias("later")).distinct(), "couples")
     ends = materialise(rows.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), "couple_places")
     known = materialise(_near(sets.select("place", "n", *BITS), ends, "place", "left_semi"), "couple_sets")
@@ -194,22 +210,28 @@ def _couples(sets: DataFrame, shared: DataFrame) -> DataFrame:
 
 
 def _members(sets: DataFrame, shared: DataFrame) -> DataFrame:
-    """A row for each set of a pair of words that more than two sets have: key, place, n, bits, i (from 0), and head, the first set."""
+    """A row for each set of a run that more than two sets have: key, place, n, bits, i (from 0), and head, the first set."""
     many = materialise(shared.where("n_sets > 2").select("key", F.col("first").alias("head")), "keys_of_many")
-    rows = sets.select("place", "n", *BITS, F.posexplode("pairs").alias("i", "key"))
-    return materialise(_near(rows, many, "key", "inner"), "members")
+    rows = sets.select("place", "n", *BITS, F.posexplode("runs").alias("i", "key")).withColumn("i", _place_in_set(F.col("i")))
+    out = materialise(_near(rows, many, "key", "inner"), "members")
+    discard(many)
+    return out
 
 
-def matched(docs: DataFrame, sets: DataFrame, places: Places, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """place of every set (place, n, pairs, bits) that an earlier set is similar to."""
+def meetings(sets: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Members of runs that more than two sets (place, n, runs, bits) have, and pairs of sets that share a run alone. Neither reads ``sets`` again."""
     shared = _shared(sets)
-    members = _members(sets, shared)
+    return _members(sets, shared), _couples(sets, shared)
+
+
+def matched(docs: DataFrame, members: DataFrame, couples: DataFrame, places: Places, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """place of every set that an earlier set is similar to, of those that meet."""
     values = [F.col(c).alias(f"t_{c}") for c in ("n", "i", *BITS)]
     mine, words, settled = members.where("head < place"), None, None
     leaders = members.where("place = head").select("key", F.col("place").alias("earlier"), *values)
     for turn in range(LEADERS):
         led = mine.join(leaders, "key").where((F.col("earlier") < F.col("place")) & _fits()).select("earlier", F.col("place").alias("later"))
-        led = materialise((led if turn else led.union(_couples(sets, shared))).distinct(), "led_pairs")
+        led = materialise((led if turn else led.union(couples)).distinct(), "led_pairs")
         words = _with_words(docs, led, words, places, table, text, doc_id)
         found = materialise(_verified(led, words).select(F.col("later").alias("place")).distinct(), "by_leader")
         settled = found if settled is None else settled.union(found)
@@ -236,15 +258,15 @@ def removed_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
     table = _table(rarity(docs, text))
     every = materialise(lines(docs, table, text, doc_id, least_words), "lines")
     places = Places(every)
-    some = every.where("k1 IS NOT NULL").select(places.of(), "n", "k1", "k2", "pairs", *BITS)
+    names = materialise(every.where("line_no = 0").select("doc_id", "rid", "n_lines"), "line_counts")
+    some = every.where("k1 IS NOT NULL").select(places.of(), "n", "k1", "k2", "runs", *BITS)
     firsts = some.groupBy("k1", "k2").agg(F.min("place").alias("first"), F.max("place").alias("last")).where("first < last").select("k1", "k2", "first")
     again = _near(some.select("k1", "k2", "place"), materialise(firsts, "firsts"), ["k1", "k2"], "inner").where("first < place").select("place")
     again = materialise(again, "repeated_lines")
-    sets = _near(some.where("pairs IS NOT NULL").select("place", "n", "pairs", *BITS), again, "place", "left_anti")
-    removed = materialise(again.union(matched(docs, sets, places, table, text, doc_id)).select(*places.apart()), "removed_lines")
-    names = materialise(every.where("line_no = 0").select("doc_id", "rid", "n_lines"), "line_counts")
+    members, couples = meetings(_near(some.where("runs IS NOT NULL").select("place", "n", "runs", *BITS), again, "place", "left_anti"))
     discard(every)
-    return removed, names
+    found = matched(docs, members, couples, places, table, text, doc_id)
+    return materialise(again.union(found).select(*places.apart()), "removed_lines"), names
 
 
 def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_words: int = LEAST_WORDS) -> DataFrame:
@@ -276,12 +298,11 @@ def cleaned(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_w
 
 
 def links(docs: DataFrame, sets: DataFrame, places: Places, table: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """earlier, later: the places of all pairs of similar sets (place, n, pairs, bits)."""
-    shared = _shared(sets)
-    members = _members(sets, shared)
+    """earlier, later: the places of all pairs of similar sets (place, n, runs, bits)."""
+    members, couples = meetings(sets)
     theirs = members.select("key", F.col("place").alias("earlier"), *(F.col(c).alias(f"t_{c}") for c in ("n", "i", *BITS)))
     found = members.join(theirs, "key").where((F.col("earlier") < F.col("place")) & _fits())
-    found = found.select("earlier", F.col("place").alias("later")).union(_couples(sets, shared))
+    found = found.select("earlier", F.col("place").alias("later")).union(couples)
     found = materialise(found.distinct(), "all_pairs")
     words = _fetched(docs, found.select(F.explode(F.array("earlier", "later")).alias("place")).distinct(), places, table, text, doc_id)
     return materialise(_verified(found, words), "links")
@@ -298,9 +319,9 @@ def linked(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", least_wo
     table = _table(rarity(placed))
     every = materialise(lines(placed, table, least_words=least_words).where("k1 IS NOT NULL"), "linked_lines")
     places = Places(every)
-    every = every.select("doc_id", "line_no", places.of(), "n", "k1", "k2", "pairs", *BITS)
+    every = every.select("doc_id", "line_no", places.of(), "n", "k1", "k2", "runs", *BITS)
     firsts = materialise(every.groupBy("k1", "k2").agg(F.min("place").alias("place")), "linked_sets")
-    sets = every.where("pairs IS NOT NULL").join(firsts.select("place"), "place", "left_semi").select("place", "n", "pairs", *BITS)
+    sets = every.where("runs IS NOT NULL").join(firsts.select("place"), "place", "left_semi").select("place", "n", "runs", *BITS)
     found = links(placed, sets, places, table)
     ends = found.select(F.explode(F.array("earlier", "later")).alias("place")).groupBy("place").agg(F.count("*").alias("n_links"))
     classes = components(found, "earlier", "later").withColumnsRenamed({"node": "place", "component": "class"})
