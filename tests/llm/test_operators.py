@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import itertools
 import random
 import re
 import zlib
@@ -514,6 +515,30 @@ def test_lines_by_brute_force(spark, seed):
     assert {r.doc_id: r.text for r in line_dedup.cleaned(docs).collect()} == want
 
 
+def starts(merged, run):
+    """Where the first run of common words starts in either set; words of one set alone are named by it."""
+    for k in range(len(merged) - run + 1):
+        if merged[k : k + run] == ["both"] * run:
+            return tuple(sum(x in ("both", own) for x in merged[:k]) for own in "ab")
+    return None
+
+
+@pytest.mark.parametrize("d", [1, 2, 3])
+def test_first_run_lies_in_the_prefix(d):
+    """Every order of the words of two similar sets that differ in d words: the first common run starts in the prefix of both."""
+    least = (9 * d - d + 1) // 2  # common words, so that 9 d <= n + m
+    for common in range(least, least + 3):
+        for where in itertools.combinations(range(common + d), d):
+            for owners in itertools.product("ab", repeat=d):
+                merged = ["both"] * (common + d)
+                for k, own in zip(where, owners, strict=True):
+                    merged[k] = own
+                sizes = [common + owners.count(own) for own in "ab"]
+                small = sorted(sizes) == list(line_dedup.PAIRED)
+                share, found = (2, starts(merged, 2)) if small else (3, starts(merged, 3))
+                assert found and all(i <= n * share // 5 for i, n in zip(found, sizes, strict=True)), merged
+
+
 def test_short_lines_take_part(spark):
     rng = random.Random(4)
     rows = [(i, "\n".join(" ".join(rng.sample("abcdefgh", rng.randint(0, 6))) for _ in range(6))) for i in range(12)]
