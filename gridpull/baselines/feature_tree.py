@@ -16,9 +16,11 @@ from pyspark.sql import functions as F
 
 from gridpull.operators.points import PointSet
 from gridpull.sources.ship import ship
+from gridpull.sources.workspace import materialise
 
-#: Most leaf entries that are agglomerated on the driver; a larger number asks for a larger threshold.
+#: Most leaf entries that are agglomerated on the driver; more of them are folded again first.
 ENTRIES = 5_000
+ENTRY = "n double, ss double, ls array<double>"
 
 
 class Node:
@@ -44,8 +46,9 @@ class Tree:
         self.threshold, self.branching = threshold, branching
         self.root = Node(True)
 
-    def add(self, x: np.ndarray, w: float = 1.0) -> None:
-        split = self._add(self.root, x, w, w * float(x @ x))
+    def add(self, x: np.ndarray, w: float = 1.0, ss: float | None = None) -> None:
+        """A point of weight ``w``, or a feature of ``w`` points with centroid ``x`` and sum of squares ``ss``."""
+        split = self._add(self.root, x, w, w * float(x @ x) if ss is None else ss)
         if split:
             root = Node(False)
             for part in split:
@@ -110,6 +113,11 @@ class Tree:
                 stack += node.child
 
 
+def _leaves(tree: Tree) -> pd.DataFrame:
+    rows = [(float(n), float(ss), [float(v) for v in ls]) for n, ls, ss in tree.leaves()]
+    return pd.DataFrame(rows, columns=["n", "ss", "ls"])
+
+
 def entries(p: PointSet, threshold: float, branching: int = 50) -> DataFrame:
     """Leaf entries of all partitions: n, ss, ls (array). They add up to the whole set."""
     ship(p.df.sparkSession)
@@ -120,10 +128,31 @@ def entries(p: PointSet, threshold: float, branching: int = 50) -> DataFrame:
         for f in frames:
             for x, w in zip(f[xs].to_numpy(float), f["w"].to_numpy(float), strict=True):
                 tree.add(x, w)
-        rows = [(float(n), float(ss), [float(v) for v in ls]) for n, ls, ss in tree.leaves()]
-        yield pd.DataFrame(rows, columns=["n", "ss", "ls"])
+        yield _leaves(tree)
+
+    return p.df.select("pid", *xs, "w").sortWithinPartitions("pid").drop("pid").mapInPandas(build, ENTRY)
+
+
+def refolded(found: DataFrame, threshold: float, branching: int, limit: int) -> DataFrame:
+    """Entries folded by trees of their own under a doubled threshold until ``limit`` remain; they still add up to the whole set.
+
+    Entries are dealt by the order of their centroids, so near ones meet, about ``limit`` to a task.
+    """
+    found = materialise(found, "entries")
+    while (count := found.count()) > limit:
+        threshold *= 2
+
+        def build(frames: Iterator[pd.DataFrame], threshold: float = threshold) -> Iterator[pd.DataFrame]:
+            tree = Tree(threshold, branching)
+            for f in frames:
+                for n, ss, ls in zip(f["n"], f["ss"], f["ls"], strict=True):
+                    tree.add(np.asarray(ls, float) / n, float(n), float(ss))
+            yield _leaves(tree)
 
-    return p.df.select("pid", *xs, "w").sortWithinPartitions("pid").drop("pid").mapInPandas(build, "n double, ss double, ls array<double>")
+        centre = F.transform("ls", lambda v: v / F.col("n"))
+        dealt = found.withColumn("centre", centre).repartitionByRange(-(-count // limit), "centre", "n", "ss").sortWithinPartitions("centre", "n", "ss")
+        found = materialise(dealt.select("n", "ss", "ls").mapInPandas(build, ENTRY), "entries")
+    return found
 
 
 def centroid_linkage(n: np.ndarray, c: np.ndarray, k: int) -> np.ndarray:
@@ -145,11 +174,9 @@ def centroid_linkage(n: np.ndarray, c: np.ndarray, k: int) -> np.ndarray:
     return c[live]
 
 
-def fit(p: PointSet, threshold: float, k: int, branching: int = 50) -> DataFrame:
-    """pid, cluster of every point: the nearest of the k final centroids (broadcast)."""
-    rows = entries(p, threshold, branching).limit(ENTRIES + 1).collect()
-    if len(rows) > ENTRIES:
-        raise ValueError(f"more than {ENTRIES} entries: take a larger threshold")
+def fit(p: PointSet, threshold: float, k: int, branching: int = 50, limit: int = ENTRIES) -> DataFrame:
+    """pid, cluster of every point: the nearest of the k final centroids (broadcast). At most ``limit`` entries reach the driver."""
+    rows = refolded(entries(p, threshold, branching), threshold, branching, limit).collect()
     xs = p.xs
     centre = centroid_linkage(np.array([r["n"] for r in rows]), np.array([np.array(r["ls"]) / r["n"] for r in rows]), k) if rows else np.zeros((0, p.d))
 

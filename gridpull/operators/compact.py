@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridpull.operators import grid
+from gridpull.operators import graph, grid
 from gridpull.operators.grid import Rule, keys
 from gridpull.operators.points import PointSet
 from gridpull.sources.ship import ship
@@ -19,26 +19,79 @@ from gridpull.sources.workspace import materialise
 DELAUNAY_POINTS, COMPLETE_POINTS = 20_000, 20_000
 #: Nodes that are compared by a nested loop.
 LOOP_NODES = 20_000
-#: Cells of a cluster whose spanning tree is built in one task (Prim, v^2 time and v memory).
-PRIM_CELLS = 20_000
+#: Nodes of a block: a task spans two blocks at a time (Prim, quadratic time and linear memory).
+BLOCK_NODES = 10_000
 
 
-def longest_tree_edge(x: np.ndarray) -> float:
-    """Longest edge of the minimum spanning tree of points under the complete graph (Prim)."""
+def tree_edges(x: np.ndarray, floor: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Minimum spanning tree of points under the complete graph (Prim): both ends as positions, and lengths.
+
+    With ``floor`` an edge is at least as long as the larger floor of its ends.
+    """
     n = len(x)
-    if n < 2:
-        return float("nan")
-    best = ((x - x[0]) ** 2).sum(axis=1)
-    done = np.zeros(n, bool)
-    done[0] = True
-    longest = 0.0
-    for _ in range(n - 1):
-        best[done] = np.inf
+    low = np.zeros(n) if floor is None else floor
+    best, source = np.full(n, np.inf), np.zeros(n, int)
+    left = np.ones(n, bool)
+    a, b, w = np.zeros(max(n - 1, 0), int), np.zeros(max(n - 1, 0), int), np.zeros(max(n - 1, 0))
+    i = 0
+    for k in range(n - 1):
+        left[i] = False
+        best[i] = np.inf
+        length = np.maximum(np.maximum(np.sqrt(((x - x[i]) ** 2).sum(axis=1)), low), low[i])
+        nearer = left & (length < best)
+        best[nearer], source[nearer] = length[nearer], i
         i = int(best.argmin())
-        longest = max(longest, float(best[i]))
-        done[i] = True
-        best = np.minimum(best, ((x - x[i]) ** 2).sum(axis=1))
-    return longest**0.5
+        a[k], b[k], w[k] = source[i], i, best[i]
+    return a, b, w
+
+
+def longest_tree_edge(x: np.ndarray) -> float:
+    """Longest edge of the minimum spanning tree of points; NaN for a single one."""
+    return float(tree_edges(x)[2].max()) if len(x) > 1 else float("nan")
+
+
+def spanning_edges(nodes: DataFrame, cs: list[str], floor: str | None = None, block: int = BLOCK_NODES) -> DataFrame:
+    """cluster, a, b, w (a < b): a minimum spanning tree of every cluster's nodes (cluster, node, ``cs``; no node twice), of any size.
+
+    Nodes are dealt into blocks of about ``block``; a task spans the nodes of two blocks. An edge that the tree
+    of two blocks leaves out is the longest of some cycle, so the tree of the kept edges is a tree of the whole
+    cluster. Kept edges are thinned by rounds of shortest edges of components, all of them on tables.
+    """
+    ship(nodes.sparkSession)
+    size = nodes.groupBy("cluster").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
+    dealt = nodes.join(size, "cluster").withColumn("own", F.pmod(F.xxhash64("node"), "blocks").cast("int"))
+    partner = F.when(F.col("blocks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("blocks") - 1), F.col("own")))
+    sent = dealt.withColumn("other", F.explode(partner)).withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other")})
+    floors = [floor] if floor else []
+
+    def tree(f: pd.DataFrame) -> pd.DataFrame:
+        f = f.sort_values("node")
+        a, b, w = tree_edges(f[cs].to_numpy(float), f[floor].to_numpy(float) if floor else None)
+        node = f["node"].to_numpy()
+        return pd.DataFrame({"cluster": f["cluster"].iloc[0], "a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b]), "w": w, "blocks": f["blocks"].iloc[0]})
+
+    kept = sent.select("cluster", "node", *cs, *floors, "blocks", "i", "j").groupBy("cluster", "i", "j").applyInPandas(tree, "cluster long, a long, b long, w double, blocks int")
+    kept = materialise(kept, "block_trees")
+    out = kept.where("blocks = 1").select("cluster", "a", "b", "w")
+    left = kept.where("blocks > 1").groupBy("cluster", "a", "b").agg(F.min("w").alias("w"))
+    if left.isEmpty():
+        return out
+    return out.unionByName(_thinned(left))
+
+
+def _thinned(edges: DataFrame) -> DataFrame:
+    """Minimum spanning forest of cluster, a, b, w: components take their shortest edge (ties: by a, b) and join up until none leaves one."""
+    left, out = materialise(edges.select("cluster", "a", "b", "w", F.col("a").alias("u"), F.col("b").alias("v")), "tree_edges"), None
+    edge = F.struct("w", "a", "b", "cluster", "u", "v")
+    while not left.isEmpty():
+        ends = left.select(F.col("u").alias("at"), edge.alias("e")).union(left.select(F.col("v").alias("at"), edge.alias("e")))
+        taken = materialise(ends.groupBy("at").agg(F.min("e").alias("e")).select("e.*").distinct(), "taken")
+        out = taken.select("cluster", "a", "b", "w") if out is None else out.unionByName(taken.select("cluster", "a", "b", "w"))
+        comp = graph.joined(taken.select(F.col("u").alias("src"), F.col("v").alias("dst")))
+        for end in ("u", "v"):
+            left = left.join(comp.withColumnRenamed("node", end), end).drop(end).withColumnRenamed("component", end)
+        left = materialise(left.where("u <> v").groupBy("cluster", F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).agg(F.min(F.struct("w", "a", "b")).alias("e")).select("cluster", "e.*", "u", "v"), "tree_edges")
+    return out
 
 
 def icd_of_edges(nodes: list, edges: list[tuple]) -> float:
@@ -224,23 +277,25 @@ def nearest_other(nodes: DataFrame, cs: list[str]) -> DataFrame:
         side *= 4
 
 
-def grid_score(nodes: DataFrame, d: int, singleton_icd: float | None = None) -> DataFrame:
+def grid_score(nodes: DataFrame, d: int, singleton_icd: float | None = None, loop: int = LOOP_NODES) -> DataFrame:
     """cluster, cells, points, icd, ecd, compactness, compact, flag, on the complete graph of the nodes.
 
-    ICD by Prim in a task for each cluster. For ECD up to ``LOOP_NODES`` nodes (counted) are sent to all tasks,
-    and each task returns its nearest other cluster's distance for a cluster, not pairs; beyond it nearest
-    nodes are found by growing cells (``nearest_other``).
+    Up to ``loop`` nodes (counted) ICD is found by Prim in a task for each cluster, and for ECD the nodes are
+    sent to all tasks, each of which returns its nearest other cluster's distance for a cluster, not pairs.
+    Beyond it trees are built in blocks (``spanning_edges``) and nearest nodes found by growing cells (``nearest_other``).
     """
     ship(nodes.sparkSession)
     cs = [f"c{i}" for i in range(d)]
-    few = nodes.limit(LOOP_NODES + 1).count() <= LOOP_NODES
+    few = nodes.limit(loop + 1).count() <= loop
 
     def tree(f: pd.DataFrame) -> pd.DataFrame:
-        if len(f) > PRIM_CELLS:
-            raise ValueError(f"a cluster of {len(f)} cells is above PRIM_CELLS")
         return pd.DataFrame({"cluster": [int(f["cluster"].iloc[0])], "cells": [len(f)], "points": [int(f["n"].sum())], "icd": [longest_tree_edge(f[cs].to_numpy(float))]})
 
-    icd = nodes.groupBy("cluster").applyInPandas(tree, "cluster long, cells long, points long, icd double")
+    if few:
+        icd = nodes.groupBy("cluster").applyInPandas(tree, "cluster long, cells long, points long, icd double")
+    else:
+        longest = spanning_edges(nodes.withColumnRenamed("cell_key", "node"), cs).groupBy("cluster").agg(F.max("w").alias("icd"))
+        icd = nodes.groupBy("cluster").agg(F.count("*").alias("cells"), F.sum("n").alias("points")).join(longest, "cluster", "left").withColumn("icd", F.coalesce("icd", F.lit(float("nan"))))
     icd = icd.withColumn("icd", F.when(F.isnan("icd"), F.lit(singleton_icd).cast("double")).otherwise(F.col("icd")))
     square = sum((F.pow(F.col(c) - F.col(f"b_{c}"), 2) for c in cs), F.lit(0.0))
     other = nodes.select(F.col("cluster").alias("b_cluster"), *(F.col(c).alias(f"b_{c}") for c in cs))

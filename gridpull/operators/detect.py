@@ -10,8 +10,6 @@ from gridpull.operators.grid import Rule, keys
 from gridpull.operators.points import PointSet
 from gridpull.sources.workspace import materialise
 
-#: Most edges that are joined up on the driver; beyond it the distributed components run.
-DRIVER_EDGES = 200_000
 #: Most labelled cells that are broadcast onto the points (counted); beyond it they are joined by shuffle.
 BROADCAST_CELLS = 500_000
 
@@ -53,14 +51,7 @@ def edges(dense: DataFrame, d: int, kind: str = "cross", strategy: str = "auto")
 def components(p: PointSet, side: float, kind: str = "cross", rule: Rule | None = None, offset: float = 0.5, grids: int = 2, method: str = "auto") -> DataFrame:
     """The dense cells with the smallest cell number of their component."""
     dense = materialise(dense_union(p, side, rule, offset, grids), "dense")
-    links = materialise(edges(dense, p.d, kind), "links")
-    if method == "auto":
-        method = "driver" if links.count() <= DRIVER_EDGES else "star"
-    if method == "driver":
-        found = graph.union_find((r[0], r[1]) for r in links.collect())
-        comp = dense.sparkSession.createDataFrame([(int(a), int(b)) for a, b in found.items()], "node long, component long")
-    else:
-        comp = graph.components(links)
+    comp = graph.joined(edges(dense, p.d, kind), method)
     joined = dense.join(comp, dense["cell_key"] == comp["node"], "left")
     return joined.select(*dense.columns, F.coalesce("component", "cell_key").alias("component"))
 

@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from gridpull.sources.workspace import materialise
 
+#: Most edges that are joined up on the driver; beyond it the distributed components run.
+DRIVER_EDGES = 200_000
 
 def union_find(edges: Iterable[tuple], nodes: Iterable = ()) -> dict:
     """Smallest node of each node's component, for a graph that fits in memory."""
@@ -62,3 +64,14 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", rounds: int
         raise RuntimeError("components did not settle")
     found = now.select(F.col("u").alias("node"), F.col("v").alias("component"))
     return found.union(found.select("component", "component").distinct())
+
+
+def joined(edges: DataFrame, method: str = "auto") -> DataFrame:
+    """node, component of long src, dst: on the driver (``driver``) up to ``DRIVER_EDGES`` edges (counted), else by ``components`` (``star``)."""
+    edges = materialise(edges.select("src", "dst"), "links")
+    if method == "auto":
+        method = "driver" if edges.count() <= DRIVER_EDGES else "star"
+    if method == "star":
+        return components(edges)
+    found = union_find((r[0], r[1]) for r in edges.collect())
+    return edges.sparkSession.createDataFrame([(int(a), int(b)) for a, b in found.items()], "node long, component long")

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from gridpull.operators import grid, scales, select, shrink
 from gridpull.operators.grid import MeanFraction
 from gridpull.operators.points import PointSet
+from gridpull.sources.workspace import materialise
 
 
 @dataclass(frozen=True)
@@ -45,8 +46,9 @@ def node(scale: str = "scale_id", cluster: str = "cluster") -> Column:
 
 
 def run(p: PointSet, config: Config | None = None) -> Result:
-    """The whole method."""
+    """The whole method. The points are written once: they may come from an expensive query, and every scale reads them again."""
     config = config or Config()
+    p = p.on(materialise(p.df, "points"))
     shares = list(config.shares) if config.shares is not None else scales.chosen(p, config.bins, config.beta_frac, config.s_n)
     labels, clusters, trace = select.multiscale(p, shares, config.settings, config.threads)
     kept = select.best(clusters, config.threshold)

@@ -381,6 +381,22 @@ def reachability_extract(spark, sf):
     return reachability.extract(reachability.order(spread(spark, sf, X.DOCS2), 100_000, 10), 25_000, 20)
 
 
+def _tree_cut(spark, sf, fixture, min_pts, eps, level, min_size=1):
+    tree, cores = reachability.spanning(spread(spark, sf, fixture), eps, min_pts)
+    return reachability.cut(tree, cores, level, min_size)
+
+
+@query("reachability_tree_cut")
+def reachability_tree_cut(spark, sf):
+    """The valleys of ``reachability_extract`` by a spanning tree, which has no limit on points."""
+    return _tree_cut(spark, sf, X.DOCS2, 10, 100_000, 25_000, 20)
+
+
+@query("reachability_tree_cut13")
+def reachability_tree_cut13(spark, sf):
+    return _tree_cut(spark, sf, X.DOCS13, 10, 500_000, 400_000, 2)
+
+
 @query("feature_tree_cf", f"WITH f AS ({X.DOCS2.sql()}) SELECT CAST(count(*) AS DOUBLE) AS n, round(sum(CAST(x0 AS DOUBLE) / 1000000e0), 4) AS ls0, round(sum(CAST(x1 AS DOUBLE) / 1000000e0), 4) AS ls1, round(sum(pow(x0 / 1000000e0, 2) + pow(x1 / 1000000e0, 2)), 4) AS ss FROM f")
 def feature_tree_cf(spark, sf):
     e = feature_tree.entries(doubles(X.DOCS2.load(spark, sf)), 0.02)

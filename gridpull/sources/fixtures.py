@@ -107,8 +107,9 @@ MARKED = "àâäéèêëïîôöùûüßñáíóú"
 def _count(letters: str, duck: bool) -> str:
     if not duck and len(letters) == 1 and letters.isascii():
         return f"(octet_length(lower(text)) - octet_length(replace(lower(text), '{letters}', '')))"
-    flag = ", 'g'" if duck else ""
-    return f"length(regexp_replace(lower(text), '[^{letters}]', ''{flag}))"
+    if duck:
+        return f"length(regexp_replace(lower(text), '[^{letters}]', '', 'g'))"
+    return f"length(regexp_replace(lower(text), '[^{letters}]+', ''))"  # a run is cut out at once
 
 
 def letter_shares(names: tuple[str, ...], duck: bool) -> list[str]:

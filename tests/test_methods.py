@@ -350,3 +350,69 @@ def test_new_points_get_the_label_of_their_cell(spark, sf):
     assert len(new) == len(own) and sum(same) > 0.95 * len(same) > 0
     far = p.on(p.df.limit(5).withColumns({"pid": F.col("pid") + 2_000_000, "x0": F.lit(999_000).cast("long"), "x1": F.lit(5).cast("long")}))
     assert {r.cluster for r in model.transform(far).collect()} == {None}
+
+
+def test_core_distances_by_brute_force(spark):
+    rng = np.random.default_rng(8)
+    x = rng.integers(0, 1000, (200, 4)) * rng.choice([1, 20], (200, 1))
+    x[:30] = x[0]  # copies
+    p = of(spark, [tuple(map(int, r)) for r in x], d=4, units=1_000_000)
+    d = np.sqrt(((x[:, None] - x[None]) ** 2).sum(axis=2))
+    for eps, k in ((3000, 5), (300, 2), (40, 40)):
+        found = {r.pid: r.core for r in reachability.core_distance(p, eps, k).collect()}
+        want = np.sort(d, axis=1)[:, k - 1]
+        assert len(found) == 200
+        for i, c in enumerate(want):
+            assert found[i] is None if c > eps else math.isclose(found[i], c, abs_tol=1e-9)
+
+
+def test_tree_of_blocks_is_a_tree_of_the_whole(spark):
+    rng = np.random.default_rng(9)
+    x = np.round(rng.random((130, 2)), 2)  # ties
+    own = (np.arange(130) % 9 == 0).astype(int)
+    cs = ["c0", "c1"]
+    nodes = spark.createDataFrame([(int(c), i, *map(float, r)) for i, (c, r) in enumerate(zip(own, x, strict=True))] + [(7, 900, 0.0, 0.0)], "cluster long, node long, c0 double, c1 double")
+    for block in (1000, 40):
+        rows = compact.spanning_edges(nodes, cs, block=block).collect()
+        for c in (0, 1):
+            mine = [r for r in rows if r.cluster == c]
+            assert len(graph.union_find([(r.a, r.b) for r in mine])) == (own == c).sum() == len(mine) + 1 and len(set(graph.union_find([(r.a, r.b) for r in mine]).values())) == 1
+            assert math.isclose(sum(r.w for r in mine), compact.tree_edges(x[own == c])[2].sum(), rel_tol=1e-9)
+        assert not [r for r in rows if r.cluster == 7]
+
+
+def test_scores_of_many_nodes_equal_those_of_few(spark):
+    x = np.random.default_rng(12).random((90, 2))
+    nodes = spark.createDataFrame([(i % 4, i, 1 + i % 3, *map(float, r)) for i, r in enumerate(x)] + [(9, 99, 5, 3.0, 3.0)], "cluster long, cell_key long, n long, c0 double, c1 double")
+    few, many = (sorted(map(tuple, compact.grid_score(nodes, 2, loop=loop).select("cluster", "cells", "points", F.round("icd", 9), F.round("ecd", 9), "flag").collect())) for loop in (1000, 10))
+    assert few == many and few[-1][-1] == "singleton"
+
+
+def test_tree_valleys_equal_those_of_the_walk(spark):
+    rng = np.random.default_rng(10)
+    x = np.vstack([rng.normal(c, 0.04, (60, 2)) for c in ((0.2, 0.2), (0.5, 0.5), (0.8, 0.2))] + [rng.random((40, 2))])
+    x[5:9] = x[4]
+    p = of(spark, [tuple(map(float, r)) for r in x])
+    tree, cores = reachability.spanning(p, 0.3, 5, block=50)
+    ordering = reachability.order(p, 0.3, 5).persist()
+    core = {r.pid: r.core for r in ordering.collect()}
+    for level in (0.03, 0.05, 0.08):
+        ours, walked = ({}, {})
+        for r in reachability.cut(tree, cores, level).collect():
+            if r.cluster is not None:
+                ours.setdefault(r.cluster, set()).add(r.pid)
+        for r in reachability.extract(ordering, level).collect():
+            if r.cluster is not None and core[r.pid] is not None and core[r.pid] <= level:
+                walked.setdefault(r.cluster, set()).add(r.pid)
+        assert set(map(frozenset, ours.values())) == set(map(frozenset, walked.values())) and len(ours) > 1
+
+
+def test_too_many_features_are_folded_again(spark):
+    x = np.random.default_rng(11).random((400, 2))
+    p = of(spark, [tuple(map(float, r)) for r in x])
+    found = feature_tree.entries(p, 0.001, 5)
+    assert found.count() > 100
+    rows = feature_tree.refolded(found, 0.001, 5, 30).collect()
+    assert len(rows) <= 30 and sum(r.n for r in rows) == 400
+    assert np.allclose(sum(np.array(r.ls) for r in rows), x.sum(axis=0)) and math.isclose(sum(r.ss for r in rows), (x**2).sum(), rel_tol=1e-9)
+    assert feature_tree.fit(p, 0.001, 3, 5, limit=30).select("cluster").distinct().count() == 3
