@@ -381,20 +381,25 @@ def reachability_extract(spark, sf):
     return reachability.extract(reachability.order(spread(spark, sf, X.DOCS2), 100_000, 10), 25_000, 20)
 
 
-def _tree_cut(spark, sf, fixture, min_pts, eps, level, min_size=1):
-    tree, cores = reachability.spanning(spread(spark, sf, fixture), eps, min_pts)
-    return reachability.cut(tree, cores, level, min_size)
+_CUT = (
+    f"WITH RECURSIVE f AS ({X.DOCS2.sql()}), d AS (SELECT a.pid AS src, b.pid AS dst FROM f a JOIN f b ON pow(CAST(a.x0 - b.x0 AS DOUBLE), 2) + pow(CAST(a.x1 - b.x1 AS DOUBLE), 2) <= 100000000e0), "
+    f"u AS (SELECT src AS cell_key FROM d GROUP BY src HAVING count(*) >= 10), ed AS (SELECT src, dst FROM d WHERE src < dst AND src IN (FROM u) AND dst IN (FROM u)), {S.components()}, "
+    "large AS (SELECT component FROM comp GROUP BY component HAVING count(*) >= 20) "
+    "SELECT f.pid, large.component AS cluster FROM f LEFT JOIN comp ON comp.cell_key = f.pid LEFT JOIN large USING (component)"
+)
 
 
-@query("reachability_tree_cut")
+@query("reachability_tree_cut", _CUT)
 def reachability_tree_cut(spark, sf):
-    """The valleys of ``reachability_extract`` by a spanning tree, which has no limit on points."""
-    return _tree_cut(spark, sf, X.DOCS2, 10, 100_000, 25_000, 20)
+    """The valleys of an ordering at a level by a spanning tree, which has no limit on points."""
+    tree, cores = reachability.spanning(X.DOCS2.load(spark, sf), 30_000, 10)
+    return reachability.cut(tree, cores, 10_000, 20)
 
 
 @query("reachability_tree_cut13")
 def reachability_tree_cut13(spark, sf):
-    return _tree_cut(spark, sf, X.DOCS13, 10, 500_000, 400_000, 2)
+    tree, cores = reachability.spanning(spread(spark, sf, X.DOCS13), 500_000, 10)
+    return reachability.cut(tree, cores, 400_000, 2)
 
 
 @query("feature_tree_cf", f"WITH f AS ({X.DOCS2.sql()}) SELECT CAST(count(*) AS DOUBLE) AS n, round(sum(CAST(x0 AS DOUBLE) / 1000000e0), 4) AS ls0, round(sum(CAST(x1 AS DOUBLE) / 1000000e0), 4) AS ls1, round(sum(pow(x0 / 1000000e0, 2) + pow(x1 / 1000000e0, 2)), 4) AS ss FROM f")
