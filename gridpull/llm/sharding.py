@@ -4,8 +4,8 @@ Arrivals are appended as small immutable shards. Compaction takes the runs of sh
 (a tier is a power of ``FANOUT`` of bytes), merges them into files of about the target size and commits
 the outcome as the next version of the manifest. A manifest is one file that lists the live shards; it is
 written beside its name and renamed there, and the rename fails if that version exists, so of two writers
-one has to try again and no reader sees half a change. Shards that no kept version lists are deleted by
-``vacuum``.
+one has to try again and no reader sees half a change. ``vacuum`` deletes the shards
+that an older version lists and the latest does not.
 
 A merge is one scan of its shards written by one task, so nothing is shuffled, and a group of many merges
 is one job. What the driver holds is the list of shards, not of rows.
@@ -60,8 +60,11 @@ class Store:
 
     def version(self) -> int:
         """The latest committed version; 0 before the first."""
+        return max(self._versions(), default=0)
+
+    def _versions(self) -> list[int]:
         names = [s.getPath().getName() for s in self._fs.listStatus(self._path("manifest"))]
-        return max([int(n[1:]) for n in names if n.startswith("v")], default=0)
+        return sorted(int(n[1:]) for n in names if n.startswith("v"))
 
     def shards(self, version: int | None = None) -> list[Shard]:
         """The live shards of a version."""
@@ -140,21 +143,26 @@ class Store:
             except Conflict:
                 continue
 
-    def vacuum(self) -> None:
-        """Delete the shards and manifests that the latest version does not need."""
+    def vacuum(self, orphan_hours: float | None = None) -> None:
+        """Delete the manifests before the latest version, and the shards that they list and the latest does not.
+
+        Files that no manifest lists belong to a writer that has not committed yet, or that died. They are
+        kept, unless ``orphan_hours`` is given: then those last written longer ago than that go too.
+        """
         version = self.version()
         live = {s.path for s in self.shards(version)}
-        for old in range(1, version):
-            self._fs.delete(self._path(f"manifest/v{old:08d}"), False)
-        for folder in self._fs.listStatus(self._path("data")):
-            name = f"data/{folder.getPath().getName()}"
-            own = [p for p, _ in self._files(name)]
-            if not live.intersection(own):
-                self._fs.delete(self._path(name), True)
-            else:
-                for p in own:
-                    if p not in live:
-                        self._fs.delete(self._path(p), False)
+        older = [v for v in self._versions() if v < version]
+        for path in {s.path for v in older for s in self.shards(v)} - live:
+            self._fs.delete(self._path(path), False)
+        for v in older:
+            self._fs.delete(self._path(f"manifest/v{v:08d}"), False)
+        if orphan_hours is not None and self._fs.exists(self._path("data")):
+            oldest = self._jvm.System.currentTimeMillis() - orphan_hours * 3_600_000
+            for folder in self._fs.listStatus(self._path("data")):
+                name = f"data/{folder.getPath().getName()}"
+                files = [f for f in self._fs.listStatus(self._path(name))]
+                if folder.getModificationTime() < oldest and all(f.getModificationTime() < oldest for f in files) and not live.intersection(p for p, _ in self._files(name)):
+                    self._fs.delete(self._path(name), True)
 
 
 def tier(size: int, fanout: int = FANOUT) -> int:

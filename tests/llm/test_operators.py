@@ -605,6 +605,22 @@ def test_shards_keep_every_row_and_versions(spark, docs, tmp_path):
     assert store.read(schema=docs.schema).count() == docs.count() and store.version() == version
 
 
+def test_vacuum_keeps_what_a_writer_has_not_committed(spark, tmp_path):
+    store = sharding.Store(spark, f"file://{tmp_path}/s")
+    rows = spark.range(40).repartition(4)
+    store.append(rows, 10)
+    store.compact(1 << 18, fanout=2, schema=rows.schema)
+    other = tmp_path / "s" / "data" / "of-another-writer"
+    rows.write.parquet(f"file://{other}")
+    store.vacuum()
+    assert spark.read.parquet(f"file://{other}").count() == 40 and store.read(schema=rows.schema).count() == 40
+    assert len(list((tmp_path / "s" / "data").glob("*/part-*"))) == len(store.shards()) + len(list(other.glob("part-*")))
+    store.vacuum(orphan_hours=1.0)
+    assert other.exists()
+    store.vacuum(orphan_hours=-1.0)
+    assert not other.exists() and store.read(schema=rows.schema).count() == 40
+
+
 def test_a_version_is_committed_once(spark, tmp_path):
     store = sharding.Store(spark, f"file://{tmp_path}/s")
     assert store.commit(0, []) == 1
