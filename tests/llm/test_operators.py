@@ -729,3 +729,23 @@ def test_similar_sets_share_neighbours_in_their_prefixes(n, less, more, rng):
         return
     pairs = lambda s: set(list(zip(s, s[1:], strict=False))[: min(2 * len(s) // 5 + 1, len(s) - 1)])
     assert pairs(a) & pairs(b)
+
+
+def test_runs_are_broadcast_in_parts_under_the_limit(spark, docs, monkeypatch):
+    want = sorted(map(tuple, line_dedup.removals(docs).collect()))
+    near, seen = line_dedup._near, []
+
+    def watched(rows, small, on, how):
+        if on == "key":
+            seen.append(small.count())
+        return near(rows, small, on, how)
+
+    monkeypatch.setattr(line_dedup, "_near", watched)
+    line_dedup.removals(docs).collect()
+    most = max(1, seen.pop() // 3)
+    monkeypatch.setattr(line_dedup, "BROADCAST_ROWS", most)
+    assert sorted(map(tuple, line_dedup.removals(docs).collect())) == want
+    assert len(seen) > 1 and max(seen) <= most
+    assert line_dedup._passes(10**9) == line_dedup.MOST_PASSES
+    # a row of a broadcast takes 140 bytes or less; half of a driver's heap of 750 MB has to do, with as much again while it is built
+    assert line_dedup.BROADCAST_ROWS * 140 * 2 < 375e6
