@@ -11,7 +11,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from gridpull.baselines import feature_tree, reachability, representative
+from gridpull.baselines import feature_tree, reachability, representative, walking
 from gridpull.operators import compact, detect, graph, grid, measures, scales, select, shrink
 from gridpull.operators.points import PointSet, normalise, points
 from gridpull.sources import fixtures as X
@@ -416,3 +416,26 @@ def test_too_many_features_are_folded_again(spark):
     assert len(rows) <= 30 and sum(r.n for r in rows) == 400
     assert np.allclose(sum(np.array(r.ls) for r in rows), x.sum(axis=0)) and math.isclose(sum(r.ss for r in rows), (x**2).sum(), rel_tol=1e-9)
     assert feature_tree.fit(p, 0.001, 3, 5, limit=30).select("cluster").distinct().count() == 3
+
+
+@pytest.mark.parametrize("d,eps,k", [(2, 60_000, 4), (5, 4_000_000, 10), (3, 90_000, 1)])
+def test_ordering_in_blocks_equals_the_plain_walk(spark, d, eps, k):
+    """Whole coordinates with copies and many ties, in an order of ids that is not that of the rows."""
+    rng = np.random.default_rng(d)
+    step = 1_000_000 // (20 if d == 2 else 300)
+    x = np.floor(rng.random((600, d)) ** 2 * 1_000_000 / step) * step
+    pid = rng.permutation(600) * 3
+    want = reachability.walk(x, pid, eps, k)
+    order, reach, _ = walking.prim(x[np.argsort(pid)], core := walking.cores(x[np.argsort(pid)], eps, k), eps, block=16)
+    known = lambda v: None if np.isinf(v) else float(v)
+    assert [(i, int(np.sort(pid)[o]), known(r), known(core[o])) for i, (o, r) in enumerate(zip(order, reach, strict=True))] == want
+    p = PointSet(spark.createDataFrame([(int(i), *map(int, r)) for i, r in zip(pid, x, strict=True)], ["pid", *(f"x{j}" for j in range(d))]), d, 1_000_000)
+    assert sorted(map(tuple, reachability.order(p, eps, k).collect())) == want
+
+
+def test_an_ordering_of_many_points(spark):
+    """More points than the walk took before, two groups far apart."""
+    rows = spark.range(13_000).selectExpr("id AS pid", "(id % 113) * 100 + (id % 2) * 500000 AS x0", "(id % 127) * 100 AS x1")
+    out = reachability.order(PointSet(rows, 2, 1_000_000), 50_000, 5).persist()
+    assert out.count() == 13_000 and out.where("reach IS NULL").count() == 2
+    assert reachability.extract(out, 20_000).select("cluster").distinct().count() == 2
