@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import pytest
+from pyspark.errors import AnalysisException
 
 from gridpull.plans import catalogue
 from tests.oracle import connect, same
@@ -27,6 +28,16 @@ def test_query_runs(spark, sf, name):
     assert catalogue.QUERIES[name](spark, sf).count() > 0
 
 
+#: Queries whose rows come from a given table, where they had fixed values before.
+OWN_TABLES = ["cluster_tree"]
+
+
+@pytest.mark.parametrize("name", OWN_TABLES)
+def test_query_reads_its_table(spark, tmp_path, name):
+    with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
+        catalogue.QUERIES[name](spark, str(tmp_path)).collect()
+
+
 def test_entry_module(spark):
     import __spark_entry__ as e
 
