@@ -29,7 +29,7 @@ def test_query_runs(spark, sf, name):
 
 
 #: Queries whose rows come from a given table, where they had fixed values before.
-OWN_TABLES = ["cluster_tree", "compactness_graph"]
+OWN_TABLES = ["cluster_tree", "compactness_graph", "ecd_graph"]
 
 
 @pytest.mark.parametrize("name", OWN_TABLES)
