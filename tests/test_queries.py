@@ -29,7 +29,7 @@ def test_query_runs(spark, sf, name):
 
 
 #: Queries whose rows come from a given table, where they had fixed values before.
-OWN_TABLES = ["cluster_tree", "compactness_graph", "ecd_graph", "flat_cover", "icd_graph", "published_tables_recomputed", "rel_array_offsets", "rel_lag_trace", "rel_lead_valley", "scale_votes"]
+OWN_TABLES = ["cluster_tree", "compactness_graph", "ecd_graph", "flat_cover", "icd_graph", "published_tables_recomputed", "rel_array_offsets", "rel_lag_trace", "rel_lead_valley", "scale_votes", "scales_geometric"]
 
 
 @pytest.mark.parametrize("name", OWN_TABLES)
