@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridpull.operators import grid
 from gridpull.operators.points import PointSet
+from gridpull.sources.ship import ship
 from gridpull.sources.workspace import materialise
 
 
@@ -20,13 +23,96 @@ def kmeans(p: PointSet, k: int, seed: int = 1, rounds: int = 20) -> DataFrame:
     return model.transform(data).select("pid", F.col("prediction").cast("long").alias("cluster"))
 
 
+def kernel_means(at: np.ndarray, base: np.ndarray, w: np.ndarray, bandwidth: float, chunk: int = 2_000_000) -> np.ndarray:
+    """Means of points in the plane under the kernel ``max(1 - (distance / bandwidth)^2, 0)`` around each place.
+
+    Within the disc the kernel is a polynomial, so points in narrow strips that lie wholly inside count by sums of
+    their powers, kept as running sums along each strip; only points at the rim are compared one by one.
+    """
+    h2, mid = float(bandwidth) ** 2, base.mean(axis=0)
+    at, base = at - mid, base - mid
+    low, high = base.min(axis=0), base.max(axis=0)
+    width = 3 * bandwidth / max(8, int(1.5 * len(base) ** 0.5))
+    last = int((high[0] - low[0]) / width)
+    span = (high[1] - low[1]) + 1
+    strip = np.minimum(((base[:, 0] - low[0]) / width).astype(int), last)
+    key = strip * span + (base[:, 1] - low[1])
+    order = np.argsort(key, kind="stable")
+    key, x, y, w = key[order], base[order, 0], base[order, 1], w[order].astype(float)
+    r2 = x * x + y * y
+    sums = np.zeros((len(x) + 1, 8))
+    for c, v in enumerate((w, w * x, w * y, w * x * x, w * x * y, w * y * y, w * x * r2, w * y * r2)):
+        np.cumsum(v, out=sums[1:, c])
+    across = int(2 * bandwidth / width) + 2
+    out = np.empty_like(at)
+    step = max(1, chunk // (across * 8))
+    for start in range(0, len(at), step):
+        px, py = at[start : start + step, 0], at[start : start + step, 1]
+        k = np.floor((px - bandwidth - low[0]) / width).astype(int)[:, None] + np.arange(across)
+        who, col = np.nonzero((k >= 0) & (k <= last))
+        k = k[who, col]
+        left = low[0] + k * width - px[who]
+        near = np.maximum(np.maximum(left, -(left + width)), 0.0)
+        far = np.maximum(np.abs(left), np.abs(left + width))
+        outer, inner = np.sqrt(np.maximum(h2 - near**2, 0.0)), np.sqrt(np.maximum(h2 - far**2, 0.0))
+        place = lambda dy, side: np.searchsorted(key, k * span + np.clip(py[who] + dy - low[1], 0.0 if side == "left" else -0.5, span - 0.5), side)  # noqa: E731,B023
+        a, d = place(-outer, "left"), place(outer, "right")
+        b, c = place(-inner, "left"), place(inner, "right")
+        whole = (far < bandwidth) & (b < c)
+        b, c = np.where(whole, b, d), np.where(whole, c, d)
+        m = np.zeros((len(px), 8))
+        held = sums[c] - sums[b]
+        for j in range(8):
+            m[:, j] = np.bincount(who, held[:, j], len(px))
+        p2 = px**2 + py**2
+        total = m[:, 0] * (h2 - p2) + 2 * (px * m[:, 1] + py * m[:, 2]) - m[:, 3] - m[:, 5]
+        sx = m[:, 1] * (h2 - p2) + 2 * (px * m[:, 3] + py * m[:, 4]) - m[:, 6]
+        sy = m[:, 2] * (h2 - p2) + 2 * (px * m[:, 4] + py * m[:, 5]) - m[:, 7]
+        first, size = np.concatenate([a, c]), np.concatenate([b - a, d - c])
+        owner = np.concatenate([who, who])
+        ends = np.cumsum(size)
+        done = 0
+        while done < len(size):  # the rim, a bounded number of pairs at a time
+            upto = max(done + 1, int(np.searchsorted(ends, (ends[done - 1] if done else 0) + chunk, "right")))
+            n = size[done:upto]
+            i = np.repeat(first[done:upto] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            o = np.repeat(owner[done:upto], n)
+            f = w[i] * np.maximum(h2 - (x[i] - px[o]) ** 2 - (y[i] - py[o]) ** 2, 0.0)
+            total += np.bincount(o, f, len(px))
+            sx += np.bincount(o, f * x[i], len(px))
+            sy += np.bincount(o, f * y[i], len(px))
+            done = upto
+        out[start : start + step] = np.column_stack([sx / total, sy / total]) + mid
+    return out
+
+
+def _climbed(p: PointSet, now: DataFrame, base: DataFrame, bandwidth: float) -> DataFrame:
+    """One round in the plane, a task for each cell of points."""
+    ship(now.sparkSession)
+
+    def one(key: tuple, f: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        if not len(f) or not len(b):
+            return pd.DataFrame({"pid": f["pid"][:0], "x0": f["x0"][:0], "x1": f["x1"][:0]})
+        x = kernel_means(f[["x0", "x1"]].to_numpy(float), b[["b_x0", "b_x1"]].to_numpy(float), b["w"].to_numpy(), bandwidth)
+        return pd.DataFrame({"pid": f["pid"].to_numpy(), "x0": x[:, 0], "x1": x[:, 1]})
+
+    own = now.select("*", *grid.index(PointSet(now, p.d, p.units), bandwidth)).groupBy(*grid.keys(p.d))
+    return own.cogroup(base.groupBy(*grid.keys(p.d))).applyInPandas(one, "pid long, x0 double, x1 double")
+
+
 def hill_climb(p: PointSet, bandwidth: float, rounds: int = 5) -> PointSet:
-    """Every point climbs to the kernel mean of the original points within ``bandwidth``; attractors are where points come to rest."""
+    """Every point climbs to the kernel mean of the original points within ``bandwidth``; attractors are where points come to rest.
+
+    In the plane points within reach are summed by strips (``kernel_means``), in other dimensions pair by pair.
+    """
     fixed = p.df.select("w", *(F.col(x).cast("double").alias(f"b_{x}") for x in p.xs))
     at = PointSet(fixed.withColumnsRenamed({f"b_{x}": x for x in p.xs}), p.d, p.units)
     base = materialise(grid._exploded(at.df.select("*", *grid.index(at, bandwidth)), p.d, p.d, (-1, 0, 1)).select("w", *(F.col(x).alias(f"b_{x}") for x in p.xs), *(F.col(f"t{i}").alias(f"g{i}") for i in range(p.d))), "kernel")
     now = p.df.select("pid", *(F.col(x).cast("double").alias(x) for x in p.xs))
     for _ in range(rounds):
+        if p.d == 2:
+            now = materialise(_climbed(p, now, base, bandwidth), "climbed")
+            continue
         q = PointSet(now, p.d, p.units)
         joined = now.select("*", *grid.index(q, bandwidth)).join(base.withColumnRenamed("w", "weight"), grid.keys(p.d))
         square = sum((F.pow(F.col(x) - F.col(f"b_{x}"), 2) for x in p.xs), F.lit(0.0))

@@ -11,7 +11,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from gridpull.baselines import feature_tree, reachability, representative, walking
+from gridpull.baselines import feature_tree, others, reachability, representative, walking
 from gridpull.operators import compact, detect, graph, grid, measures, scales, select, shrink
 from gridpull.operators.points import PointSet, normalise, points
 from gridpull.sources import fixtures as X
@@ -439,3 +439,13 @@ def test_an_ordering_of_many_points(spark):
     out = reachability.order(PointSet(rows, 2, 1_000_000), 50_000, 5).persist()
     assert out.count() == 13_000 and out.where("reach IS NULL").count() == 2
     assert reachability.extract(out, 20_000).select("cluster").distinct().count() == 2
+
+
+@pytest.mark.parametrize("n,h,chunk", [(1, 50_000, 1000), (300, 60_000, 500), (3000, 90_000, 100_000), (500, 2_000_000, 1000)])
+def test_kernel_means_by_brute_force(n, h, chunk):
+    rng = np.random.default_rng(n)
+    base = np.floor(rng.random((n, 2)) ** 2 * 1_000_000)
+    base[n // 2 :, 0] = base[: n - n // 2, 0]
+    w = rng.integers(1, 4, n)
+    k = w * np.maximum(1 - ((base[:, None] - base[None]) ** 2).sum(axis=2) / h**2, 0)
+    assert np.allclose(others.kernel_means(base, base, w, h, chunk), k @ base / k.sum(axis=1)[:, None], rtol=1e-9, atol=1e-3)
