@@ -441,6 +441,28 @@ def test_an_ordering_of_many_points(spark):
     assert reachability.extract(out, 20_000).select("cluster").distinct().count() == 2
 
 
+@pytest.mark.parametrize("block,part", [(1000, 1000), (70, 1000), (70, 90)])
+def test_core_distances_of_blocks_by_brute_force(spark, block, part):
+    """Places with several points, ties, several blocks that ask and parts that are asked."""
+    rng = np.random.default_rng(14)
+    x = np.unique(rng.integers(0, 6, (300, 5)) * 1000 + rng.choice([0, 200_000], (300, 1)), axis=0)
+    n = rng.integers(1, 4, len(x))
+    places = spark.createDataFrame([(i, int(k), *map(int, r)) for i, (k, r) in enumerate(zip(n, x, strict=True))], ["place", "n", *(f"x{i}" for i in range(5))])
+    whole = np.repeat(x, n, axis=0)
+    want = [np.sort(np.sqrt(((whole - r) ** 2).sum(axis=1)))[6] for r in x]
+    found = {r.place: r.core for r in reachability._by_blocks(places, [f"x{i}" for i in range(5)], 2500, 7, block, part).collect()}
+    assert found == {i: w for i, w in enumerate(want) if w <= 2500} and 0 < len(found) < len(x)
+
+
+def test_tree_with_floors_equals_the_plain_one():
+    rng = np.random.default_rng(15)
+    for n, d in ((1, 3), (2, 3), (400, 2), (300, 9)):
+        x, floor = rng.integers(0, 40, (n, d)) * 1000.0, rng.integers(0, 30, n) * 500.0
+        a, b, w = walking.tree(x, floor)
+        assert len(graph.union_find(zip(a.tolist(), b.tolist(), strict=True), range(n))) == n == len(a) + 1 and len(set(graph.union_find(zip(a.tolist(), b.tolist(), strict=True), range(n)).values())) == 1
+        assert np.array_equal(np.sort(w), np.sort(compact.tree_edges(x, floor)[2]))
+
+
 @pytest.mark.parametrize("n,h,chunk", [(1, 50_000, 1000), (300, 60_000, 500), (3000, 90_000, 100_000), (500, 2_000_000, 1000)])
 def test_kernel_means_by_brute_force(n, h, chunk):
     rng = np.random.default_rng(n)
