@@ -433,6 +433,18 @@ def test_ordering_in_blocks_equals_the_plain_walk(spark, d, eps, k):
     assert sorted(map(tuple, reachability.order(p, eps, k).collect())) == want
 
 
+@pytest.mark.parametrize("d,eps,k", [(2, 60_000, 4), (5, 4_000_000, 10), (3, 90_000, 1), (4, 900_000, 700)])
+def test_visits_equal_those_in_blocks(d, eps, k):
+    """Whole coordinates with copies and many ties; walks that open anew; no core points at all."""
+    rng = np.random.default_rng(d)
+    step = 1_000_000 // (20 if d == 2 else 300)
+    x = np.floor(rng.random((600, d)) ** 2 * 1_000_000 / step) * step
+    core = walking.cores(x, eps, k)
+    order, reach, _ = walking.prim(x, core, eps, block=16)
+    ours = walking.visits(x, core, eps)
+    assert np.array_equal(ours[0], order) and np.array_equal(ours[1], reach)
+
+
 def test_an_ordering_of_many_points(spark):
     """More points than the walk took before, two groups far apart."""
     rows = spark.range(13_000).selectExpr("id AS pid", "(id % 113) * 100 + (id % 2) * 500000 AS x0", "(id % 127) * 100 AS x1")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 import pytest
 from pyspark.errors import AnalysisException
 
@@ -38,6 +40,28 @@ def test_query_reads_its_table(spark, tmp_path, name):
         catalogue.QUERIES[name](spark, str(tmp_path)).collect()
 
 
+#: Queries that raised an error beyond 12,000 points, and the rows of each for the documents below.
+MANY_POINTS = {
+    "reachability_extract": 12_100,
+}
+
+
+@pytest.fixture(scope="module")
+def many(tmp_path_factory) -> str:
+    """12,100 short documents with labels."""
+    rng, folder, n = np.random.default_rng(3), tmp_path_factory.mktemp("many"), 12_100
+    texts = ["".join(rng.choice(list("eeaaionrstldcmpu é"), 60)) for _ in range(n)]
+    ids = list(range(n))
+    pd.DataFrame({"doc_id": ids, "text": texts, "lang": [("de", "fr", "es")[i % 3] for i in ids], "source": "web", "n_chars": [len(t) for t in texts]}).to_parquet(folder / "documents.parquet")
+    pd.DataFrame({"doc_id": ids, "quality": [i % 2 for i in ids], "toxic": 0}).to_parquet(folder / "labels.parquet")
+    return str(folder)
+
+
+@pytest.mark.parametrize("name", MANY_POINTS)
+def test_query_orders_many_points(spark, many, name):
+    assert catalogue.QUERIES[name](spark, many).count() == MANY_POINTS[name]
+
+
 def test_entry_module(spark):
     import __spark_entry__ as e
 
