@@ -43,6 +43,7 @@ def test_query_reads_its_table(spark, tmp_path, name):
 #: Queries that raised an error beyond 12,000 points, and the rows of each for the documents below.
 MANY_POINTS = {
     "reachability_extract": 12_100,
+    "reachability_order16": 12_100,
 }
 
 
