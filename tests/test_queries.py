@@ -44,6 +44,7 @@ def test_query_reads_its_table(spark, tmp_path, name):
 MANY_POINTS = {
     "reachability_extract": 12_100,
     "reachability_order16": 12_100,
+    "reachability_order7": 12_100,
 }
 
 
