@@ -45,6 +45,7 @@ MANY_POINTS = {
     "reachability_extract": 12_100,
     "reachability_order16": 12_100,
     "reachability_order7": 12_100,
+    "valleys_documents13": 1,
 }
 
 
