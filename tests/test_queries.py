@@ -46,6 +46,7 @@ MANY_POINTS = {
     "reachability_order16": 12_100,
     "reachability_order7": 12_100,
     "valleys_documents13": 1,
+    "valleys_documents16": 1,
 }
 
 
