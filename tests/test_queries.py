@@ -47,6 +47,7 @@ MANY_POINTS = {
     "reachability_order7": 12_100,
     "valleys_documents13": 1,
     "valleys_documents16": 1,
+    "valleys_labelled7": 1,
 }
 
 
