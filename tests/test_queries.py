@@ -48,6 +48,7 @@ MANY_POINTS = {
     "valleys_documents13": 1,
     "valleys_documents16": 1,
     "valleys_labelled7": 1,
+    "with_without_order": 2,
 }
 
 
