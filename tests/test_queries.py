@@ -49,6 +49,7 @@ MANY_POINTS = {
     "valleys_documents16": 1,
     "valleys_labelled7": 1,
     "with_without_order": 2,
+    "with_without_valleys13": 2,
 }
 
 
