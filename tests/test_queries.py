@@ -50,6 +50,7 @@ MANY_POINTS = {
     "valleys_labelled7": 1,
     "with_without_order": 2,
     "with_without_valleys13": 2,
+    "with_without_valleys16": 2,
 }
 
 
