@@ -56,11 +56,11 @@ MANY_POINTS = {
 
 @pytest.fixture(scope="module")
 def many(tmp_path_factory) -> str:
-    """12,100 short documents with labels."""
+    """12,100 short documents of 200 texts, with labels."""
     rng, folder, n = np.random.default_rng(3), tmp_path_factory.mktemp("many"), 12_100
-    texts = ["".join(rng.choice(list("eeaaionrstldcmpu é"), 60)) for _ in range(n)]
+    texts = ["".join(rng.choice(list("eeaaionrstldcmpu é"), 60)) for _ in range(200)]
     ids = list(range(n))
-    pd.DataFrame({"doc_id": ids, "text": texts, "lang": [("de", "fr", "es")[i % 3] for i in ids], "source": "web", "n_chars": [len(t) for t in texts]}).to_parquet(folder / "documents.parquet")
+    pd.DataFrame({"doc_id": ids, "text": [texts[i % 200] for i in ids], "lang": [("de", "fr", "es")[i % 3] for i in ids], "source": "web", "n_chars": 60}).to_parquet(folder / "documents.parquet")
     pd.DataFrame({"doc_id": ids, "quality": [i % 2 for i in ids], "toxic": 0}).to_parquet(folder / "labels.parquet")
     return str(folder)
 
