@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pandas as pd
 import pytest
 from pyspark.errors import AnalysisException
 
 from gridpull.plans import catalogue
+from gridpull.sources import fixtures as X
 from tests.oracle import connect, same
 
 SLOW = {"rel_recursive_cc", "shrink_iter2_docs13"}
@@ -70,6 +73,18 @@ def test_query_orders_many_points(spark, many, name):
     assert catalogue.QUERIES[name](spark, many).count() == MANY_POINTS[name]
 
 
+def test_labelled_features_move_no_text(spark, many):
+    """The features are counted before the join with the labels, so no exchange or sort holds a text."""
+    limit = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = X.DOCS7.load(spark, many).df._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", limit)
+    moved = re.findall(r"\) Exchange\nInput \[\d+\]: \[(.*?)\]\n", plan)
+    assert len(moved) == 2 and not any("text#" in columns for columns in moved)
+
+
 def test_entry_module(spark):
     import __spark_entry__ as e
 
