@@ -550,6 +550,30 @@ def test_short_lines_take_part(spark):
     assert found == want and {(91, 0), (93, 0)} <= found
 
 
+@pytest.mark.parametrize("low", [0, 1 << 50])
+def test_pairs_of_a_crowd_are_not_listed(spark, monkeypatch, low):
+    """Sets that are similar to many of a crowd, but not to the first ones, meet a few of them only; large ids leave no room beside the places."""
+    rng = random.Random(11)
+    base = [f"w{i}" for i in range(45)]
+
+    def variant(k, n):
+        gone = rng.sample(base, n)
+        return " ".join(f"x{k}y{w}" if w in gone else w for w in base)
+
+    rows = [(low + k, variant(k, 6 if k < 10 else 1 if k < 70 else 4)) for k in range(130)]
+    written, materialise = {}, line_dedup.materialise
+
+    def watched(df, name, *more, **options):
+        out = materialise(df, name, *more, **options)
+        written[name] = out.count() if name == "rest_pairs" else 0
+        return out
+
+    monkeypatch.setattr(line_dedup, "materialise", watched)
+    found = {(r.doc_id, 0) for r in line_dedup.removals(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.n_removed}
+    assert found == brute_lines(rows) and len(found) > 100
+    assert written["rest_pairs"] < 10 * len(rows)
+
+
 def test_classes_and_links_of_lines_by_brute_force(spark):
     rng = random.Random(7)
     base = [rng.sample([f"w{i}" for i in range(40)], rng.randint(2, 12)) for _ in range(8)]
