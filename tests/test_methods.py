@@ -445,6 +445,29 @@ def test_visits_equal_those_in_blocks(d, eps, k):
     assert np.array_equal(ours[0], order) and np.array_equal(ours[1], reach)
 
 
+@pytest.mark.parametrize("d,eps,k", [(2, 60_000, 4), (5, 4_000_000, 10), (3, 90_000, 1), (2, 4_000_000, 7)])
+def test_the_walk_along_neighbours_equals_visits(d, eps, k):
+    """Close groups with a gap between them (which only links cross), and a coarse lattice with copies and ties."""
+    rng = np.random.default_rng(d)
+    groups = np.vstack([rng.normal(c, s, (200, d)) for c, s in ((0.2, 0.01), (0.27, 0.01), (0.5, 0.3))])
+    for x in (np.clip(np.floor(groups * 1_000_000), 0, 999_999), rng.integers(0, 12, (600, d)) * 50_000.0):
+        x = x[rng.permutation(600)]
+        places, at, n = np.unique(x, axis=0, return_inverse=True, return_counts=True)
+        order, reach, core = walking.ordering(places, n, np.arange(600), at.ravel(), eps, k)
+        assert np.array_equal(core[at.ravel()], walking.cores(x, eps, k))
+        want = walking.visits(x, core[at.ravel()], eps)
+        assert np.array_equal(want[0], order) and np.array_equal(want[1], reach)
+
+
+def test_an_ordering_in_many_tasks(spark):
+    """Blocks, rounds of links and the walk by tasks equal one task."""
+    rng = np.random.default_rng(16)
+    x = np.vstack([np.floor(rng.normal(c, 0.02, (150, 2)) * 1_000_000) for c in (0.2, 0.5, 0.8)])
+    p = PointSet(spark.createDataFrame([(int(i), *map(int, r)) for i, r in zip(rng.permutation(450), x, strict=True)], ["pid", "x0", "x1"]), 2, 1_000_000)
+    one, many = (sorted(map(tuple, reachability.order(p, 4_000_000, 6, block=200, few=few).collect())) for few in (1000, 10))
+    assert one == many and len(one) == 450 and sum(r[2] is None for r in one) == 1
+
+
 def test_an_ordering_of_many_points(spark):
     """More points than the walk took before, two groups far apart."""
     rows = spark.range(13_000).selectExpr("id AS pid", "(id % 113) * 100 + (id % 2) * 500000 AS x0", "(id % 127) * 100 AS x1")
