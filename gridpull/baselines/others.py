@@ -23,66 +23,78 @@ def kmeans(p: PointSet, k: int, seed: int = 1, rounds: int = 20) -> DataFrame:
     return model.transform(data).select("pid", F.col("prediction").cast("long").alias("cluster"))
 
 
-def kernel_means(at: np.ndarray, base: np.ndarray, w: np.ndarray, bandwidth: float, chunk: int = 2_000_000) -> np.ndarray:
+#: Cells of a kernel's radius, by the third root of the points around.
+FINE = 1.2
+#: Partitions over which the cells of a climb are dealt.
+CELL_TASKS = 64
+
+
+def kernel_means(at: np.ndarray, base: np.ndarray, w: np.ndarray, bandwidth: float, chunk: int = 400_000) -> np.ndarray:
     """Means of points in the plane under the kernel ``max(1 - (distance / bandwidth)^2, 0)`` around each place.
 
-    Within the disc the kernel is a polynomial, so points in narrow strips that lie wholly inside count by sums of
-    their powers, kept as running sums along each strip; only points at the rim are compared one by one.
+    Places are dealt into small squares. Within the disc the kernel is a polynomial, so fine cells of points that lie wholly inside the discs of
+    all places of a square count by sums of their powers, kept as running sums along rows of cells; points of the cells at the rim are
+    compared with all places of the square, by products of matrices.
     """
-    h2, mid = float(bandwidth) ** 2, base.mean(axis=0)
-    at, base = at - mid, base - mid
-    low, high = base.min(axis=0), base.max(axis=0)
-    width = 3 * bandwidth / max(8, int(1.5 * len(base) ** 0.5))
-    last = int((high[0] - low[0]) / width)
-    span = (high[1] - low[1]) + 1
-    strip = np.minimum(((base[:, 0] - low[0]) / width).astype(int), last)
-    key = strip * span + (base[:, 1] - low[1])
+    h, mid = float(bandwidth), base.mean(axis=0)
+    at, base, w = at - mid, base - mid, w.astype(float)
+    low, span = base.min(axis=0), np.ptp(base, axis=0)
+    side = max(h / max(8.0, FINE * len(base) ** (1 / 3)), float(span.max()) / 3000, 1e-9)
+    nx, ny = (span / side).astype(int) + 1
+    cell = np.minimum((base - low) // side, [nx - 1, ny - 1]).astype(int)
+    key = cell[:, 0] * ny + cell[:, 1]
     order = np.argsort(key, kind="stable")
-    key, x, y, w = key[order], base[order, 0], base[order, 1], w[order].astype(float)
-    r2 = x * x + y * y
-    sums = np.zeros((len(x) + 1, 8))
-    for c, v in enumerate((w, w * x, w * y, w * x * x, w * x * y, w * y * y, w * x * r2, w * y * r2)):
-        np.cumsum(v, out=sums[1:, c])
-    across = int(2 * bandwidth / width) + 2
+    base, w, key = base[order], w[order], key[order]
+    x, y = base.T
+    starts = np.searchsorted(key, np.arange(nx * ny + 1))
+    sums = np.zeros((nx * ny + 1, 8))  # of the cells before each
+    for c, power in enumerate((lambda: w, lambda: w * x, lambda: w * y, lambda: w * x * x, lambda: w * x * y, lambda: w * y * y, lambda: w * x * (x * x + y * y), lambda: w * y * (x * x + y * y))):
+        np.cumsum(np.bincount(key, power(), nx * ny), out=sums[1:, c])
+    del key, order
     out = np.empty_like(at)
-    step = max(1, chunk // (across * 8))
-    for start in range(0, len(at), step):
-        px, py = at[start : start + step, 0], at[start : start + step, 1]
-        k = np.floor((px - bandwidth - low[0]) / width).astype(int)[:, None] + np.arange(across)
-        who, col = np.nonzero((k >= 0) & (k <= last))
-        k = k[who, col]
-        left = low[0] + k * width - px[who]
-        near = np.maximum(np.maximum(left, -(left + width)), 0.0)
-        far = np.maximum(np.abs(left), np.abs(left + width))
-        outer, inner = np.sqrt(np.maximum(h2 - near**2, 0.0)), np.sqrt(np.maximum(h2 - far**2, 0.0))
-        place = lambda dy, side: np.searchsorted(key, k * span + np.clip(py[who] + dy - low[1], 0.0 if side == "left" else -0.5, span - 0.5), side)  # noqa: E731,B023
-        a, d = place(-outer, "left"), place(outer, "right")
-        b, c = place(-inner, "left"), place(inner, "right")
-        whole = (far < bandwidth) & (b < c)
+    square = np.floor((at - low) / side).astype(np.int64)
+    name = square[:, 0] * (int(np.abs(square).max(initial=0)) * 4 + 4) + square[:, 1]
+    asked = np.argsort(name, kind="stable")
+    begins = np.flatnonzero(np.diff(name[asked], prepend=name[asked][:1] - 1))
+    for s, e in zip(begins.tolist(), np.append(begins[1:], len(at)).tolist(), strict=True):
+        p = at[asked[s:e]]
+        (px, py), (qx, qy) = p.min(axis=0), p.max(axis=0)
+        k = np.arange(max(0, int((px - h - low[0]) // side)), min(nx - 1, int((qx + h - low[0]) // side)) + 1)
+        left = low[0] + k * side
+        near = np.maximum(np.maximum(left - qx, px - left - side), 0.0)
+        far = np.maximum(qx - left, left + side - px)
+        outer, inner = np.sqrt(np.maximum(h * h - near**2, 0.0)), np.sqrt(np.maximum(h * h - far**2, 0.0))
+        a = np.clip(np.floor((py - outer - low[1]) / side).astype(int), 0, ny)
+        d = np.clip(np.floor((qy + outer - low[1]) / side).astype(int) + 1, 0, ny)
+        b = np.ceil((qy - inner - low[1]) / side).astype(int)
+        c = np.floor((py + inner - low[1]) / side).astype(int)
+        b, c = np.clip(b, 0, ny), np.clip(c, 0, ny)
+        whole = (far < h) & (b < c)
         b, c = np.where(whole, b, d), np.where(whole, c, d)
-        m = np.zeros((len(px), 8))
-        held = sums[c] - sums[b]
-        for j in range(8):
-            m[:, j] = np.bincount(who, held[:, j], len(px))
-        p2 = px**2 + py**2
-        total = m[:, 0] * (h2 - p2) + 2 * (px * m[:, 1] + py * m[:, 2]) - m[:, 3] - m[:, 5]
-        sx = m[:, 1] * (h2 - p2) + 2 * (px * m[:, 3] + py * m[:, 4]) - m[:, 6]
-        sy = m[:, 2] * (h2 - p2) + 2 * (px * m[:, 4] + py * m[:, 5]) - m[:, 7]
+        a, b, c, d = (k * ny + v for v in (a, b, c, d))
+        m = (sums[c] - sums[b]).sum(axis=0)
+        a, b, c, d = starts[a], starts[b], starts[c], starts[d]
+        x0, y0 = p.T
+        inside = h * h - x0**2 - y0**2
+        total = m[0] * inside + 2 * (x0 * m[1] + y0 * m[2]) - m[3] - m[5]
+        sx = m[1] * inside + 2 * (x0 * m[3] + y0 * m[4]) - m[6]
+        sy = m[2] * inside + 2 * (x0 * m[4] + y0 * m[5]) - m[7]
         first, size = np.concatenate([a, c]), np.concatenate([b - a, d - c])
-        owner = np.concatenate([who, who])
-        ends = np.cumsum(size)
-        done = 0
-        while done < len(size):  # the rim, a bounded number of pairs at a time
-            upto = max(done + 1, int(np.searchsorted(ends, (ends[done - 1] if done else 0) + chunk, "right")))
-            n = size[done:upto]
-            i = np.repeat(first[done:upto] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-            o = np.repeat(owner[done:upto], n)
-            f = w[i] * np.maximum(h2 - (x[i] - px[o]) ** 2 - (y[i] - py[o]) ** 2, 0.0)
-            total += np.bincount(o, f, len(px))
-            sx += np.bincount(o, f * x[i], len(px))
-            sy += np.bincount(o, f * y[i], len(px))
-            done = upto
-        out[start : start + step] = np.column_stack([sx / total, sy / total]) + mid
+        first, size = first[size > 0], size[size > 0]
+        rim = np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
+        got = np.column_stack([total, sx, sy])
+        ask = np.column_stack([2 * x0, 2 * y0, -np.ones(len(p)), inside])
+        wide = max(1, min(4_000, chunk // 16))
+        for t in range(0, len(rim), wide):  # a bounded table of pairs at a time
+            own = rim[t : t + wide]
+            bx, by, bw = x[own], y[own], w[own]
+            points, heavy = np.vstack([bx, by, bx * bx + by * by, np.ones(len(own))]), np.column_stack([bw, bw * bx, bw * by])
+            rows = max(1, chunk // len(own))
+            for u in range(0, len(p), rows):
+                f = ask[u : u + rows] @ points
+                np.maximum(f, 0.0, out=f)
+                got[u : u + rows] += f @ heavy
+        out[asked[s:e]] = got[:, 1:] / got[:, :1] + mid
     return out
 
 
@@ -96,8 +108,9 @@ def _climbed(p: PointSet, now: DataFrame, base: DataFrame, bandwidth: float) ->
         x = kernel_means(f[["x0", "x1"]].to_numpy(float), b[["b_x0", "b_x1"]].to_numpy(float), b["w"].to_numpy(), bandwidth)
         return pd.DataFrame({"pid": f["pid"].to_numpy(), "x0": x[:, 0], "x1": x[:, 1]})
 
-    own = now.select("*", *grid.index(PointSet(now, p.d, p.units), bandwidth)).groupBy(*grid.keys(p.d))
-    return own.cogroup(base.groupBy(*grid.keys(p.d))).applyInPandas(one, "pid long, x0 double, x1 double")
+    keys = grid.keys(p.d)
+    own = now.select("*", *grid.index(PointSet(now, p.d, p.units), bandwidth)).repartition(CELL_TASKS, *keys).groupBy(*keys)  # a number of tasks that Spark does not lower
+    return own.cogroup(base.repartition(CELL_TASKS, *keys).groupBy(*keys)).applyInPandas(one, "pid long, x0 double, x1 double")
 
 
 def hill_climb(p: PointSet, bandwidth: float, rounds: int = 5) -> PointSet:

@@ -506,3 +506,13 @@ def test_kernel_means_by_brute_force(n, h, chunk):
     w = rng.integers(1, 4, n)
     k = w * np.maximum(1 - ((base[:, None] - base[None]) ** 2).sum(axis=2) / h**2, 0)
     assert np.allclose(others.kernel_means(base, base, w, h, chunk), k @ base / k.sum(axis=1)[:, None], rtol=1e-9, atol=1e-3)
+
+
+def test_kernel_means_in_small_squares():
+    """Many places in one square of a dense table, some out of reach of the table's rim, against all pairs."""
+    rng = np.random.default_rng(21)
+    base = np.floor(rng.random((60_000, 2)) * [150_000, 200_000])
+    at = np.vstack([base[:40], rng.random((60, 2)) * 500 + [75_000, 100_000], [[-30_000.0, 100_000.0], [149_999.5, 230_000.0]]])
+    w = rng.integers(1, 4, len(base))
+    k = w * np.maximum(1 - ((at[:, None] - base[None]) ** 2).sum(axis=2) / 60_000**2, 0)
+    assert np.allclose(others.kernel_means(at, base, w, 60_000, 5_000), k @ base / k.sum(axis=1)[:, None], rtol=1e-9, atol=1e-3)
